@@ -6,13 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import mixing, simhash
+from . import langid, mixing, quality, simhash
 
 Query = Callable[[SparkSession, str], DataFrame]
 
 
 def queries() -> dict[str, Query]:
     return {
+        "op1_langid": langid.op1_langid,
+        "op2_quality": quality.op2_quality,
         "op5_mixing": mixing.op5_mixing,
         "op8_simhash": simhash.op8_simhash,
     }
