@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, mixing, quality, simhash
+from . import langid, mixing, quality, simhash, tokenbin
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -15,6 +15,7 @@ def queries() -> dict[str, Query]:
     return {
         "op1_langid": langid.op1_langid,
         "op2_quality": quality.op2_quality,
+        "op3_tokenbin": tokenbin.op3_tokenbin,
         "op5_mixing": mixing.op5_mixing,
         "op8_simhash": simhash.op8_simhash,
     }
