@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, mixing, quality, simhash, tokenbin
+from . import chat, langid, mixing, quality, rules, simhash, tokenbin, warc
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -16,10 +16,12 @@ def queries() -> dict[str, Query]:
         "op1_langid": langid.op1_langid,
         "op2_quality": quality.op2_quality,
         "op3_tokenbin": tokenbin.op3_tokenbin,
+        "op4_warc": warc.op4_warc,
         "op5_mixing": mixing.op5_mixing,
+        "op6_chat": chat.op6_chat,
         "op8_simhash": simhash.op8_simhash,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_mixing": mixing.OP5_SQL}
+    return {"op4_warc": warc.OP4_SQL, "op5_mixing": mixing.OP5_SQL, "op6_chat": chat.OP6_SQL}
