@@ -19,9 +19,11 @@ first; rows that repeat an id are ordered by their ids' checksum; an empty table
 
 from __future__ import annotations
 
+import os
 import struct
 import zlib
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -35,7 +37,7 @@ from ._files import Commit, opened, qualified
 
 END_ID = 2
 ROWS_PER_SHARD = 100_000
-CACHED_WORDS = 400_000
+CACHED_WORDS = 200_000
 CACHED_LENGTH = 64
 READ_BYTES = 4 << 20
 
@@ -99,38 +101,87 @@ class Crc32c:
 
 
 class Encoder:
-    """Texts to ids with the tokenizers library; one library call for each new word of a task when ``by_word``."""
+    """Texts to ids with the tokenizers library; with ``by_word`` each new word of a task is encoded once."""
 
     def __init__(self, path: str, by_word: bool) -> None:
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         self.by_word, self.cache = by_word, {}
+        # A sign of one id that stands between words which do not hold it; such an id comes from that sign only.
+        single = ((c, self._ids(c)) for c in "|~^")
+        self.sign, self.sign_id = next(((c, i[0]) for c, i in single if len(i) == 1), (None, None))
+
+    def _ids(self, text: str) -> list[int]:
+        return self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids
+
+    def _words(self, words: list[bytes]) -> list[bytes]:
+        """Ids of each word, from library calls over many words at once."""
+        if self.sign is None:
+            return [np.array(self._ids(w.decode()), self.dtype).tobytes() for w in words]
+        found: list[bytes] = []
+        between, mark = f" {self.sign} ", self.sign.encode()
+        plain = [b"" if mark in w else w for w in words]
+        for at in range(0, len(words), 200):
+            ids = np.array(self._ids(between.join([w.decode() for w in plain[at : at + 200]])), self.dtype)
+            held, item, start = ids.tobytes(), ids.itemsize, 0
+            for cut in [*(np.flatnonzero(ids == self.sign_id) * item).tolist(), len(held)]:
+                found.append(held[start:cut])
+                start = cut + item
+        for n, w in enumerate(words):
+            if mark in w:
+                found[n] = np.array(self._ids(w.decode()), self.dtype).tobytes()
+        return found
 
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+    def _learn(self, fresh: list[bytes]) -> None:
+        """Adds words to the cache.  A point or comma after a small letter is a token of its own, so the word before it is encoded alone."""
+        cut = [w for w in fresh if w[-1:] in b".," and w[-2:-1].islower()]
+        stems = list({*fresh}.difference(cut).union(w[:-1] for w in cut).union((b".", b",")).difference(self.cache))
+        self.cache.update(zip(stems, self._words(stems)))
+        for w in cut:
+            self.cache[w] = self.cache[w[:-1]] + self.cache[w[-1:]]
 
     def __call__(self, texts: list[str]) -> list[bytes]:
         """Per text, its ids as little-endian integers of ``dtype``."""
         if not self.by_word:
-            return self._encode(texts)
-        cache = self.cache
-        if len(cache) > CACHED_WORDS:
-            cache.clear()
+            return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
         # bytes.split() cuts at ASCII white space only, which every part of the library treats as such.
-        each = [t.encode("utf-8", "replace").split() for t in texts]
-        fresh = list({w for words in each for w in words}.difference(cache))
-        long = {w: None for w in fresh if len(w) > CACHED_LENGTH}
-        for at in range(0, len(fresh), 20_000):
-            part = fresh[at : at + 20_000]
-            cache.update(zip(part, self._encode([w.decode() for w in part])))
-        found = [b"".join(map(cache.__getitem__, words)) for words in each]
-        for w in long:
-            del cache[w]
+        each = [t.encode("utf-8", "replace").translate(LOWER if self.lowers else None).split() for t in texts]
+        fresh = {w for words in each for w in words}.difference(self.cache)
+        if len(self.cache) + len(fresh) > CACHED_WORDS:
+            self.cache = {}
+            fresh = {w for words in each for w in words}
+        self._learn(list(fresh))
+        found = [b"".join(map(self.cache.__getitem__, words)) for words in each]
+        for w in [w for w in fresh if len(w) > CACHED_LENGTH]:
+            del self.cache[w]
         return found
 
+    @cached_property
+    def lowers(self) -> bool:
+        """Does the vocabulary ignore the case of ASCII letters?"""
+        return self._ids("AZ Az") == self._ids("az az")
+
+
+#: Lower-cases the 26 ASCII capitals only.
+LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
+
+
+def blocks(texts: pa.Array, size: int = 1 << 19) -> Iterator[list[str]]:
+    """The texts of an Arrow column (null: empty) in runs of about ``size`` characters."""
+    block, held = [], 0
+    for t in texts:
+        block.append(t.as_py() or "")
+        held += len(block[-1])
+        if held >= size:
+            yield block
+            block, held = [], 0
+    if block:
+        yield block
+
 
 def frame(datas: list[bytes], crc: Crc32c) -> list[bytes]:
     heads = [struct.pack("<Q", len(d)) for d in datas]
@@ -178,7 +229,7 @@ def write(docs: DataFrame, tokenizer: str, by_word: bool = True, end_id: int = E
         encoder, zip_ = Encoder(tokenizer, by_word), zstandard.ZstdCompressor(level=1)
         end = np.array([end_id], encoder.dtype).tobytes()
         for b in batches:
-            ids = [i + end for i in encoder([t.as_py() or "" for t in b.column("text")])]
+            ids = [i + end for block in blocks(b.column("text")) for i in encoder(block)]
             doc = b.column("doc_id").cast(pa.int64())
             part = np.where(doc.is_null(), 0, np.searchsorted(bounds, doc.fill_null(0).to_numpy(zero_copy_only=False), side="left"))
             held = [bytes([encoder.dtype.itemsize]) + zip_.compress(i) for i in ids]
