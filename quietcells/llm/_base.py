@@ -14,7 +14,7 @@ HEAVY = 512
 #: Heavy rows are spread over this many salts when they pass a shuffled join.
 SALTS = 4096
 #: Upper bound of one Arrow batch sent to a Python worker.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, langid, mixing, quality, rules, simhash, tokenbin, warc
+from . import chat, langid, media, mixing, quality, rules, simhash, tokenbin, warc
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -19,7 +19,9 @@ def queries() -> dict[str, Query]:
         "op4_warc": warc.op4_warc,
         "op5_mixing": mixing.op5_mixing,
         "op6_chat": chat.op6_chat,
+        "op7_media": media.op7_media,
         "op8_simhash": simhash.op8_simhash,
+        "op9_rules": rules.op9_rules,
     }
 
 
