@@ -60,6 +60,45 @@ def merging(path: str):
     return sentencepiece.SentencePieceProcessor(model_proto=proto.SerializeToString())
 
 
+class Hashed:
+    """A growing table of integers by 64-bit keys; unknown keys give 0."""
+
+    def __init__(self, bits: int = 12) -> None:
+        self.bits, self.count = bits, 0
+        self.keys, self.values = np.full(1 << bits, -1, np.int64), np.zeros(1 << bits, np.int32)
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
+    def put(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """Adds distinct keys that are not in the table."""
+        if 4 * (self.count + len(keys)) > 1 << self.bits:
+            old, held = self.keys[self.keys >= 0], self.values[self.keys >= 0]
+            self.__init__((4 * (self.count + len(keys))).bit_length() + 1)
+            self.put(old, held)
+        self.count += len(keys)
+        slot = self._slot(keys)
+        while len(keys):
+            first = np.zeros(len(keys), bool)
+            first[np.unique(slot, return_index=True)[1]] = True
+            put = first & (self.keys[slot] < 0)
+            self.keys[slot[put]], self.values[slot[put]] = keys[put], values[put]
+            keys, values, slot = keys[~put], values[~put], (slot[~put] + 1) & ((1 << self.bits) - 1)
+
+    def get(self, keys: np.ndarray) -> np.ndarray:
+        slot = self._slot(keys)
+        held = self.keys[slot]
+        out = np.where(held == keys, self.values[slot], 0)
+        on = np.flatnonzero((held != keys) & (held >= 0))
+        while len(on):
+            slot[on] = (slot[on] + 1) & ((1 << self.bits) - 1)
+            held = self.keys[slot[on]]
+            hit = held == keys[on]
+            out[on[hit]] = self.values[slot[on[hit]]]
+            on = on[~hit & (held >= 0)]
+        return out
+
+
 class Vocabulary:
     """Pieces as a trie with hashed transitions, and their scores."""
 
@@ -77,7 +116,7 @@ class Vocabulary:
         self.reached = np.zeros(len(self.pieces), bool)
         for i, ids in zip(plain.values(), sp.encode(list(plain), num_threads=1)):
             self.reached[i] = ids == [i]
-        self.pairs, self.apart = np.empty(0, np.int64), np.empty(0, bool)
+        self.pairs = Hashed()
         self.longest = max(map(len, plain), default=1)
         # Only a run of marks may hold a mark after its start: words can be told apart without the scan.
         self.words_apart = all(MARK not in p[1:] or set(p) == {MARK} for p in plain)
@@ -90,41 +129,13 @@ class Vocabulary:
         self.piece = np.full(len(nodes), -1, np.int32)
         for p, i in plain.items():
             self.piece[nodes[p]] = i
-        size = 1 << max(4, (4 * len(edges)).bit_length())
-        self.shift, self.mask = np.uint64(64 - (size.bit_length() - 1)), size - 1
-        self.keys, self.next = np.full(size, -1, np.int64), np.zeros(size, np.int32)
-        keys, to = np.fromiter(edges, np.int64, len(edges)), np.fromiter(edges.values(), np.int32, len(edges))
-        slot = self._slot(keys)
-        while len(keys):
-            free = self.keys[slot] < 0
-            first = np.zeros(len(keys), bool)
-            first[np.unique(slot, return_index=True)[1]] = True
-            put = free & first
-            self.keys[slot[put]], self.next[slot[put]] = keys[put], to[put]
-            keys, to, slot = keys[~put], to[~put], (slot[~put] + 1) & self.mask
+        self.edges = Hashed()
+        self.edges.put(np.fromiter(edges, np.int64, len(edges)), np.fromiter(edges.values(), np.int32, len(edges)))
         self.first = np.zeros(0x110000, np.int32)
         for p, n in nodes.items():
             if len(p) == 1:
                 self.first[ord(p)] = n
 
-    def _slot(self, keys: np.ndarray) -> np.ndarray:
-        return ((keys.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> self.shift).astype(np.int64)
-
-    def step(self, node: np.ndarray, char: np.ndarray) -> np.ndarray:
-        """The child of each node by a character, or 0."""
-        key = node.astype(np.int64) << 21 | char
-        slot = self._slot(key)
-        held = self.keys[slot]
-        out = np.where(held == key, self.next[slot], 0)
-        on = np.flatnonzero((held != key) & (held >= 0))
-        while len(on):
-            slot[on] = (slot[on] + 1) & self.mask
-            held = self.keys[slot[on]]
-            hit = held == key[on]
-            out[on[hit]] = self.next[slot[on[hit]]]
-            on = on[~hit & (held >= 0)]
-        return out
-
     def matches(self, codes: np.ndarray, room: np.ndarray) -> np.ndarray:
         """For every position and length 1.. (at most ``room`` characters): the piece's id, or NONE; UNKNOWN for a character that is no piece."""
         n, most = len(codes), self.longest
@@ -135,7 +146,7 @@ class Vocabulary:
             if k:
                 on = (room[at] > k) & (node > 0)
                 at, node = at[on], node[on]
-                node = self.step(node, codes[at + k])
+                node = self.edges.get(node.astype(np.int64) << 21 | codes[at + k])
                 on = node > 0
                 at, node = at[on], node[on]
                 if not len(at):
@@ -151,41 +162,31 @@ class Vocabulary:
         out = np.where(right >= 0, self.reached[np.maximum(right, 0)], True)
         both = np.flatnonzero(out & (left >= 0) & (right >= 0))
         key = left[both].astype(np.int64) << 32 | right[both]
-        at = np.searchsorted(self.pairs, key)
-        known = at < len(self.pairs)
-        known[known] = self.pairs[at[known]] == key[known]
-        if not known.all():
-            fresh = np.unique(key[~known])
+        found = self.pairs.get(key)
+        if (found == 0).any():
+            fresh = np.unique(key[found == 0])
             a, b = (fresh >> 32).tolist(), (fresh & 0xFFFFFFFF).tolist()
             ids = self.sp.encode([self.pieces[x] + self.pieces[y] for x, y in zip(a, b)], num_threads=1)
-            place = np.searchsorted(self.pairs, fresh)
-            self.pairs = np.insert(self.pairs, place, fresh)
-            self.apart = np.insert(self.apart, place, [i == [x, y] for i, x, y in zip(ids, a, b)])
-            at = np.searchsorted(self.pairs, key)
-        out[both] = self.apart[at]
+            self.pairs.put(fresh, np.array([2 if i == [x, y] else 1 for i, x, y in zip(ids, a, b)], np.int32))
+            found = self.pairs.get(key)
+        out[both] = found == 2
         return out
 
 
-def cut(text: str, most: int = CHUNK, words_apart: bool = True) -> list[str]:
-    """Chunks of a marked text: whole words (with the run of marks before them), longer ones in parts."""
-    parts = []
-    if words_apart:
-        # A word starts at the first mark of a run; runs of marks stay together with the word after them.
-        pieces = text.split(MARK)
-        words, marks = [pieces[0]] if pieces[0] else [], 1
-        for p in pieces[1:-1]:
-            if p:
-                words.append(MARK * marks + p)
-                marks = 1
-            else:
-                marks += 1
-        if len(pieces) > 1:
-            words.append(MARK * marks + pieces[-1])
-    else:
-        words = [text]
-    for w in words:
-        parts.append(w) if len(w) <= most else parts.extend((w[k : k + most] for k in range(0, len(w), most)))
-    return parts
+def words_of(text: str) -> list[str]:
+    """The words of a text, each without the mark it starts with; further marks of a run before it stay with it."""
+    words = text.split(" ")
+    if MARK not in text and "" not in words:
+        return words
+    pieces = text.replace(" ", MARK).split(MARK)
+    words, marks = [], 0
+    for p in pieces[:-1]:
+        if p:
+            words.append(MARK * marks + p)
+            marks = 0
+        else:
+            marks += 1
+    return [*words, MARK * marks + pieces[-1]]
 
 
 class Scanner:
@@ -275,9 +276,6 @@ class Encoder:
         self.chunk, self.long_chunk = chunk, max(long_chunk, 2 * self.v.longest)
         self.cache: dict[str, bytes] = {}
 
-    def marked(self, text: str) -> str:
-        return (MARK + text.replace(" ", MARK)) if text else ""
-
     def _words(self, words: list[str]) -> list[tuple[str, bytes]]:
         """Ids of chunks that are entered and left at word starts."""
         words = sorted(words, key=len)
@@ -362,15 +360,15 @@ class Encoder:
         return np.array(ids, np.int32).tobytes()
 
     def __call__(self, texts: list[str]) -> list[np.ndarray]:
-        whole = 1 << 62
-        each = [cut(self.marked(t), whole, self.v.words_apart) for t in texts]
+        # Texts of vocabularies whose pieces reach over word starts have no certain boundary.
+        each = [[] if not t else words_of(t) if self.v.words_apart else [t.replace(" ", MARK)] for t in texts]
         fresh = {w for words in each for w in words}.difference(self.cache)
         if len(self.cache) + len(fresh) > CACHED_WORDS:
             self.cache = {}
             fresh = {w for words in each for w in words}
-        self.cache.update(self._words([w for w in fresh if len(w) <= self.chunk]))
-        long = [w for w in fresh if len(w) > self.chunk]
-        self.cache.update((w, self.giant(w)) for w in long)
+        self.cache.update((w[1:], ids) for w, ids in self._words([MARK + w for w in fresh if len(w) < self.chunk]))
+        long = [w for w in fresh if len(w) >= self.chunk]
+        self.cache.update((w, self.giant(MARK + w)) for w in long)
         found = [np.frombuffer(b"".join(map(self.cache.__getitem__, words)), np.int32) for words in each]
         for w in long:
             del self.cache[w]
