@@ -204,18 +204,25 @@ def _blocks(texts: list[str], size: int = 1 << 20) -> Iterator[list[str]]:
         yield block
 
 
-def _identify(shared, spans: bool):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def identify(docs: DataFrame, model: dict, spans: bool = False, keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+    """``keep`` columns, lang_pred and score of every document; with ``spans`` also the labelled stretches (code-point offsets)."""
+    small_batches(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    kinds = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep)
+    schema = f"{kinds}, lang_pred string, score double" + (", spans array<struct<start: long, end: long, lang: string>>" if spans else "")
+    span = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("lang", pa.string())]))
+
+    def label(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, model = Words(), shared.value
         langs = model["langs"]
         for b in batches:
             preds, scores, found = [], [], []
-            for block in _blocks([t.as_py() or "" for t in b.column("text")]):
+            for block in _blocks([t.as_py() or "" for t in b.column("__text")]):
                 each = [word_scores(words, model, t) for t in block] if langs else [(np.empty(0),) * 3 for _ in block]
                 offsets = np.concatenate(([0], np.cumsum([len(s) for s, _, _ in each]))).astype(np.int64)
-                label = viterbi(np.concatenate([s for _, _, s in each]), offsets) if langs else np.empty(0, np.int16)
+                best = viterbi(np.concatenate([s for _, _, s in each]), offsets) if langs else np.empty(0, np.int16)
                 for (starts, ends, _), lo, hi in zip(each, offsets[:-1], offsets[1:]):
-                    mine = label[lo:hi]
+                    mine = best[lo:hi]
                     if not len(mine):
                         preds.append(UND), scores.append(0.0), found.append([])
                         continue
@@ -226,22 +233,12 @@ def _identify(shared, spans: bool):
                         change = np.flatnonzero(np.concatenate(([True], mine[1:] != mine[:-1])))
                         last = np.concatenate((change[1:], [len(mine)])) - 1
                         found.append([{"start": int(starts[i]), "end": int(ends[j]), "lang": langs[mine[i]]} for i, j in zip(change, last)])
-            out = [b.column("doc_id"), pa.array(preds, pa.string()), pa.array(scores, pa.float64())]
-            names = ["doc_id", "lang_pred", "score"]
+            out = [*(b.column(c) for c in keep), pa.array(preds, pa.string()), pa.array(scores, pa.float64())]
             if spans:
-                out.append(pa.array(found, pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("lang", pa.string())]))))
-                names.append("spans")
-            yield pa.RecordBatch.from_arrays(out, names)
-
-    return run
+                out.append(pa.array(found, span))
+            yield pa.RecordBatch.from_arrays(out, [*keep, "lang_pred", "score", *["spans"] * spans])
 
-
-def identify(docs: DataFrame, model: dict, spans: bool = False) -> DataFrame:
-    """doc_id, lang_pred and score of every document; with ``spans`` also the labelled stretches (code-point offsets)."""
-    small_batches(docs.sparkSession)
-    kind = docs.schema["doc_id"].dataType.simpleString()
-    schema = f"doc_id {kind}, lang_pred string, score double" + (", spans array<struct<start: long, end: long, lang: string>>" if spans else "")
-    return docs.select("doc_id", "text").mapInArrow(_identify(docs.sparkSession.sparkContext.broadcast(model), spans), schema)
+    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(label, schema)
 
 
 def op1_langid(spark: SparkSession, sf_dir: str) -> DataFrame:

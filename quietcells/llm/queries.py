@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, langid, media, mixing, quality, rules, simhash, tokenbin, warc
+from . import chat, langid, media, mixing, pieces, quality, rules, simhash, tokenbin, warc
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -22,6 +22,7 @@ def queries() -> dict[str, Query]:
         "op7_media": media.op7_media,
         "op8_simhash": simhash.op8_simhash,
         "op9_rules": rules.op9_rules,
+        "op10_pieces": pieces.op10_pieces,
     }
 
 
