@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import sys
 import tempfile
+import types
 import uuid
 from collections.abc import Sequence
 
@@ -65,3 +67,8 @@ def lookup(rows: DataFrame, facts: DataFrame, key: Sequence[str], spread: Column
     salted = hit.withColumn("__salt", F.when(F.col("__heavy").isNull(), 0).otherwise(1 + F.pmod(F.xxhash64(spread), F.lit(SALTS))).cast("int"))
     joined = salted.join(light, [*key, "__salt"], "left").withColumn("__fact", F.coalesce("__heavy", "__light"))
     return joined.select(*rows.columns, *[F.col("__fact")[c].alias(c) for c in values])
+
+
+def worker_state() -> dict:
+    """A dictionary that lives as long as the Python worker process: what one task has loaded or learned serves its later tasks."""
+    return sys.modules.setdefault("_quietcells_llm_worker", types.ModuleType("_quietcells_llm_worker")).__dict__.setdefault("held", {})

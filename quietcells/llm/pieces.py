@@ -34,7 +34,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from ._base import small_batches, table
+from ._base import small_batches, table, worker_state
 
 CHUNK = 40
 #: Chunks of longer words.
@@ -395,8 +395,11 @@ def encoded(docs: DataFrame, model: str, keep: list[str] | None = None) -> DataF
     source = docs.select(*keep, docs["text"].alias("__text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = Encoder(model)
-        decoder = Decoder(encoder.v)
+        state = worker_state()
+        if ("pieces", model) not in state:
+            encoder = Encoder(model)
+            state[("pieces", model)] = (encoder, Decoder(encoder.v))
+        encoder, decoder = state[("pieces", model)]
         for b in batches:
             texts = b.column("__text")
             lo = 0

@@ -32,12 +32,12 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._base import materialise, small_batches, table, work_path
+from ._base import materialise, small_batches, table, work_path, worker_state
 from ._files import Commit, opened, qualified
 
 END_ID = 2
 ROWS_PER_SHARD = 100_000
-CACHED_WORDS = 200_000
+CACHED_WORDS = 300_000
 CACHED_LENGTH = 64
 READ_BYTES = 4 << 20
 
@@ -110,7 +110,8 @@ class Encoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
-        self.by_word, self.cache = by_word, {}
+        # Words of the last CACHED_WORDS or more distinct ones; the older half goes when the newer one is full.
+        self.by_word, self.cache, self.older = by_word, {}, {}
         # A sign of one id that stands between words which do not hold it; such an id comes from that sign only.
         single = ((c, self._ids(c)) for c in "|~^")
         self.sign, self.sign_id = next(((c, i[0]) for c, i in single if len(i) == 1), (None, None))
@@ -152,9 +153,11 @@ class Encoder:
         each = [t.encode("utf-8", "replace").translate(LOWER if self.lowers else None).split() for t in texts]
         fresh = {w for words in each for w in words}.difference(self.cache)
         if len(self.cache) + len(fresh) > CACHED_WORDS:
-            self.cache = {}
+            self.cache, self.older = {}, self.cache
             fresh = {w for words in each for w in words}
-        self._learn(list(fresh))
+        known = fresh.intersection(self.older)
+        self.cache.update(zip(known, map(self.older.__getitem__, known)))
+        self._learn(list(fresh.difference(known)))
         found = [b"".join(map(self.cache.__getitem__, words)) for words in each]
         for w in [w for w in fresh if len(w) > CACHED_LENGTH]:
             del self.cache[w]
@@ -166,6 +169,14 @@ class Encoder:
         return self._ids("AZ Az") == self._ids("az az")
 
 
+def held_encoder(path: str, by_word: bool) -> Encoder:
+    """The worker process' encoder for a vocabulary."""
+    state, key = worker_state(), ("tokenizer", path, by_word)
+    if key not in state:
+        state[key] = Encoder(path, by_word)
+    return state[key]
+
+
 #: Lower-cases the 26 ASCII capitals only.
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
@@ -226,7 +237,7 @@ def write(docs: DataFrame, tokenizer: str, by_word: bool = True, end_id: int = E
     root = qualified(spark, work_path(spark, "tokens"))
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, zip_ = Encoder(tokenizer, by_word), zstandard.ZstdCompressor(level=1)
+        encoder, zip_ = held_encoder(tokenizer, by_word), zstandard.ZstdCompressor(level=1)
         end = np.array([end_id], encoder.dtype).tobytes()
         for b in batches:
             ids = [i + end for block in blocks(b.column("text")) for i in encoder(block)]
