@@ -31,7 +31,8 @@ class Axis:
 
     def column(self) -> Column:
         c = F.expr(self.band).cast("int")
-        return F.greatest(F.lit(0), F.least(F.lit(self.size - 1), c)) if self.outside == "clamp" else c
+        # greatest and least skip nulls, so null bands are kept null here.
+        return F.when(c.isNotNull(), F.greatest(F.lit(0), F.least(F.lit(self.size - 1), c))) if self.outside == "clamp" else c
 
 
 @dataclass(frozen=True)

@@ -171,7 +171,7 @@ def w67_tree(spark: SparkSession, sf_dir: str, split: str, grid: str = "cont", k
     return out.groupBy("method").agg(F.round(F.avg("e"), 4).alias("mean_abs_error"), F.count("*").alias("n_answers")).withColumn("split", F.lit(split)).withColumn("total_budget", F.lit(round(total, 9)))
 
 
-def w8_pdf(spark: SparkSession, draws: int = 200_000, alpha1: float = 0.15) -> DataFrame:
+def w8_pdf(spark: SparkSession, draws: int = 50_000, alpha1: float = 0.15) -> DataFrame:
     """Simulated against exact densities: largest difference and total variation for sums of 1 to 8 noises."""
     import numpy as np
 

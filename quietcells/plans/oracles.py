@@ -33,7 +33,7 @@ def cells(grid: str) -> str:
     """CTEs up to ``cells`` (cell_id, c0.., n)."""
     domain = GRIDS[grid]
     source, bands = BANDS[grid]
-    raw = ", ".join(f"greatest(0, least({a.size - 1}, CAST({b} AS INTEGER))) AS c{i}" for i, (a, b) in enumerate(zip(domain.axes, bands)))
+    raw = ", ".join(f"CASE WHEN ({b}) IS NOT NULL THEN greatest(0, least({a.size - 1}, CAST({b} AS INTEGER))) END AS c{i}" for i, (a, b) in enumerate(zip(domain.axes, bands)))
     ident = " + ".join(f"c{i} * {s}" for i, s in enumerate(domain.strides()))
     coords = ", ".join(f"((cell_id // {s}) % {n})::INTEGER AS c{i}" for i, (s, n) in enumerate(zip(domain.strides(), domain.shape)))
     present = " AND ".join(f"c{i} IS NOT NULL" for i in range(len(bands)))

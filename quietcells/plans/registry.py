@@ -280,7 +280,7 @@ def q_tree_post(spark: SparkSession, d: str, split: str) -> DataFrame:
 
 
 def q_wavelet(spark: SparkSession, d: str) -> DataFrame:
-    return wavelet.release_wavelet(grid_cells(spark, d, "cont"), 960, 0.2).select("cell_id", _r("y", 3))
+    return wavelet.release_wavelet(grid_cells(spark, d, "cont"), 960, 0.2).select("cell_id", _r("y", 6))
 
 
 def _wavelet_sql() -> str:
@@ -289,7 +289,7 @@ def _wavelet_sql() -> str:
     width = f"(CASE WHEN level = 0 THEN {float(2**levels)!r} ELSE pow(2.0, level) END)"
     return sql.with_(
         f"{sql.cells('cont')},\nspread AS ({every}),\nsums AS (SELECT level, node, sum(n * sign)::DOUBLE AS total FROM spread GROUP BY 1, 2),\nc AS (SELECT level, node, total / {width} + {sql.noise('wavelet', chr(40) + 'level || ' + chr(39) + '-' + chr(39) + ' || node' + chr(41), f'{11 / 0.2!r} / {width}')} AS c FROM sums)",
-        "SELECT cell_id, round(sum(sign * c)::DOUBLE, 3) + 0.0 AS y FROM spread JOIN c USING (level, node) GROUP BY 1",
+        "SELECT cell_id, round(sum(sign * c)::DOUBLE, 6) + 0.0 AS y FROM spread JOIN c USING (level, node) GROUP BY 1",
     )
 
 
@@ -348,7 +348,7 @@ def q_hierarchy(spark: SparkSession, d: str) -> DataFrame:
 
 
 def q_stream(spark: SparkSession, d: str) -> DataFrame:
-    return released_windows(spark, d, GRIDS["cont"]).select(F.unix_seconds("start").alias("start_s"), "cell_id", _r("y"))
+    return released_windows(spark, d, GRIDS["cont"]).select(F.unix_seconds("start").alias("start_s"), "cell_id", _r("y", 6))
 
 
 def _stream_sql() -> str:
@@ -359,7 +359,7 @@ last AS (SELECT epoch(max(ts)) - 3600 AS mark FROM events),
 closed AS (SELECT DISTINCT start_s FROM e, last WHERE start_s + 86400 <= mark),
 c AS (SELECT start_s, cell_id, count(*) AS n FROM e GROUP BY 1, 2),
 f AS (SELECT start_s, r.range AS cell_id FROM closed CROSS JOIN range(960) r)""",
-        f"SELECT start_s, cell_id, round(coalesce(n, 0) + {sql.noise('window', ident, '1 / 0.1')}, 4) + 0.0 AS y FROM f LEFT JOIN c USING (start_s, cell_id)",
+        f"SELECT start_s, cell_id, round(coalesce(n, 0) + {sql.noise('window', ident, '1 / 0.1')}, 6) + 0.0 AS y FROM f LEFT JOIN c USING (start_s, cell_id)",
     )
 
 
