@@ -20,6 +20,7 @@ first; rows that repeat an id are ordered by their ids' checksum; an empty table
 from __future__ import annotations
 
 import os
+import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -37,7 +38,7 @@ from ._files import Commit, opened, qualified
 
 END_ID = 2
 ROWS_PER_SHARD = 100_000
-CACHED_WORDS = 300_000
+CACHED_WORDS = 600_000
 CACHED_LENGTH = 64
 READ_BYTES = 4 << 20
 
@@ -100,6 +101,20 @@ class Crc32c:
         return ((c >> np.uint32(15)) | (c << np.uint32(17))) + np.uint32(MASK_DELTA)
 
 
+def _byte_signs() -> dict[int, str]:
+    """The visible sign that byte-level vocabularies use for each byte: itself where it is visible, else the next free one from 256 on."""
+    visible = {*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)}
+    free = iter(range(256, 512))
+    signs = {b: chr(b) if b in visible else chr(next(free)) for b in range(256)}
+    signs[0x20] = " "  # here it parts words
+    return signs
+
+
+BYTE_SIGNS = _byte_signs()
+#: Words of small Latin letters, the common accented ones included, as UTF-8.
+PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+").fullmatch
+
+
 class Encoder:
     """Texts to ids with the tokenizers library; with ``by_word`` each new word of a task is encoded once."""
 
@@ -137,26 +152,60 @@ class Encoder:
                 found[n] = np.array(self._ids(w.decode()), self.dtype).tobytes()
         return found
 
+    @cached_property
+    def bare(self):
+        """The vocabulary's merges without normalising and splitting, and which ids end a word; None where probes show that plain words need more."""
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        if not isinstance(self.tokenizer.pre_tokenizer, pre_tokenizers.Sequence) or not self.tokenizer.model.end_of_word_suffix:
+            return None
+        bare = Tokenizer(self.tokenizer.model)
+        bare.pre_tokenizer = pre_tokenizers.CharDelimiterSplit(" ")
+        suffix = self.tokenizer.model.end_of_word_suffix
+        self.ends = np.array([(self.tokenizer.id_to_token(i) or "").endswith(suffix) for i in range(self.tokenizer.get_vocab_size())])
+        probes = [w.encode() for w in ("the", "zyxwvut", "straße", "éàüñ", "a", "ÿøöß", "internationalization")]
+        whole = [np.array(self._ids(w.decode()), self.dtype).tobytes() for w in probes]
+        return bare if self._bare_words(bare, probes) == whole else None
+
+    def _bare_words(self, bare, words: list[bytes]) -> list[bytes]:
+        """Ids of words of small Latin letters: such words are one piece for the library's splitter and unchanged by its normaliser."""
+        found: list[bytes] = []
+        for at in range(0, len(words), 500):
+            text = b" ".join(words[at : at + 500]).decode("latin-1").translate(BYTE_SIGNS)
+            ids = np.array(bare.encode_batch_fast([text], add_special_tokens=False)[0].ids, self.dtype)
+            held, start = ids.tobytes(), 0
+            for cut in ((np.flatnonzero(self.ends[ids]) + 1) * ids.itemsize).tolist():
+                found.append(held[start:cut])
+                start = cut
+        if len(found) != len(words):
+            raise ValueError("the ends of words do not match")
+        return found
+
     def _learn(self, fresh: list[bytes]) -> None:
         """Adds words to the cache.  A point or comma after a small letter is a token of its own, so the word before it is encoded alone."""
         cut = [w for w in fresh if w[-1:] in b".," and w[-2:-1].islower()]
-        stems = list({*fresh}.difference(cut).union(w[:-1] for w in cut).union((b".", b",")).difference(self.cache))
-        self.cache.update(zip(stems, self._words(stems)))
+        stems = set(fresh).difference(cut).union(w[:-1] for w in cut).union((b".", b",")).difference(self.cache)
+        plain = [w for w in stems if PLAIN(w)] if self.bare else []
+        self.cache.update(zip(plain, self._bare_words(self.bare, plain)))
+        rest = list(stems.difference(plain))
+        self.cache.update(zip(rest, self._words(rest)))
         for w in cut:
             self.cache[w] = self.cache[w[:-1]] + self.cache[w[-1:]]
 
-    def __call__(self, texts: list[str]) -> list[bytes]:
-        """Per text, its ids as little-endian integers of ``dtype``."""
+    def __call__(self, texts: list[bytes]) -> list[bytes]:
+        """Per text (UTF-8), its ids as little-endian integers of ``dtype``."""
         if not self.by_word:
-            return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+            return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast([t.decode() for t in texts], add_special_tokens=False)]
         # bytes.split() cuts at ASCII white space only, which every part of the library treats as such.
-        each = [t.encode("utf-8", "replace").translate(LOWER if self.lowers else None).split() for t in texts]
-        fresh = {w for words in each for w in words}.difference(self.cache)
+        each = [t.translate(LOWER if self.lowers else None).split() for t in texts]
+        words_here = set().union(*each)
+        fresh = words_here.difference(self.cache)
         if len(self.cache) + len(fresh) > CACHED_WORDS:
             self.cache, self.older = {}, self.cache
-            fresh = {w for words in each for w in words}
-        known = fresh.intersection(self.older)
-        self.cache.update(zip(known, map(self.older.__getitem__, known)))
+            fresh = words_here
+        older = self.older  # looked up word by word: a set's intersection would walk the whole dictionary
+        known = [w for w in fresh if w in older] if older else []
+        self.cache.update(zip(known, map(older.__getitem__, known)))
         self._learn(list(fresh.difference(known)))
         found = [b"".join(map(self.cache.__getitem__, words)) for words in each]
         for w in [w for w in fresh if len(w) > CACHED_LENGTH]:
@@ -181,11 +230,11 @@ def held_encoder(path: str, by_word: bool) -> Encoder:
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 
 
-def blocks(texts: pa.Array, size: int = 1 << 19) -> Iterator[list[str]]:
-    """The texts of an Arrow column (null: empty) in runs of about ``size`` characters."""
+def blocks(texts: pa.Array, size: int = 1 << 19) -> Iterator[list[bytes]]:
+    """The texts of an Arrow column as UTF-8 (null: empty) in runs of about ``size`` bytes."""
     block, held = [], 0
-    for t in texts:
-        block.append(t.as_py() or "")
+    for t in texts.cast(pa.binary()):
+        block.append(t.as_py() or b"")
         held += len(block[-1])
         if held >= size:
             yield block
