@@ -8,7 +8,7 @@ side by side as lanes of array operations.
 
 Shots: consecutive frames are compared by the distance of their brightness histograms;
 a cut is set where the distance exceeds the mean plus ``CUT_SIGMAS`` standard
-deviations of the ``CUT_WINDOW`` distances before it and a floor.  Every shot is a clip
+deviations of the ``CUT_WINDOW`` distances before it that were no cuts, and a floor.  Every shot is a clip
 row with times from the frame rate.
 
 Writing: bytes are stored losslessly as quantised coefficients, JPEG's unit: 64 bytes
@@ -434,12 +434,13 @@ def shots(histograms: np.ndarray) -> list[int]:
     if not len(histograms):
         return []
     distance = np.abs(np.diff(histograms, axis=0)).sum(axis=1) / 2
-    cuts = [0]
+    cuts, quiet = [0], []
     for k, d in enumerate(distance):
-        past = distance[max(0, k - CUT_WINDOW) : k]
-        limit = max(CUT_FLOOR, past.mean() + CUT_SIGMAS * past.std()) if len(past) else CUT_FLOOR
-        if d > limit:
+        past = np.array(quiet[-CUT_WINDOW:])
+        if d > (max(CUT_FLOOR, past.mean() + CUT_SIGMAS * past.std()) if len(past) else CUT_FLOOR):
             cuts.append(k + 1)
+        else:
+            quiet.append(d)
     return cuts
 
 

@@ -197,8 +197,8 @@ def read(files: DataFrame, html: bool = True, split: int = SPLIT) -> DataFrame:
 def list_files(spark: SparkSession, root: str) -> DataFrame:
     """(uri, size) of the archives in a folder, for archives that this writer did not make."""
     system, path = opened(root := qualified(spark, root))
-    scheme = root[: len(root) - len(path.lstrip("/"))].rstrip("/") if "://" in root else ""
-    found = [(f"{scheme}/{i.path.lstrip('/')}", i.size) for i in system.get_file_info(fs.FileSelector(path, recursive=True)) if i.is_file and i.path.endswith(".warc.gz")]
+    before = root[: -len(path)] if root.endswith(path) else ""
+    found = [(before + i.path, i.size) for i in system.get_file_info(fs.FileSelector(path, recursive=True)) if i.is_file and i.path.endswith(".warc.gz")]
     return spark.createDataFrame(sorted(found), "uri string, size long")
 
 
