@@ -203,7 +203,7 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> dict:
             found = [mark(t.as_py()).astype(np.uint16).tobytes() for t in b.column("text")]
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("quality").cast(pa.int32()), pa.array(found, pa.binary())], ["doc_id", "quality", "slots"])
 
-    got = sorted((r["doc_id"], r["quality"], bytes(r["slots"])) for r in sample.mapInArrow(slots, "doc_id long, quality int, slots binary").toLocalIterator(prefetchPartitions=False))
+    got = sorted((r["doc_id"], r["quality"], bytes(r["slots"])) for r in sample.mapInArrow(slots, "doc_id long, quality int, slots binary").collect())
     sets = [np.frombuffer(b, np.uint16).astype(np.int32) for _, _, b in got]
     return fit(sets, np.array([1.0 if q == 1 else -1.0 for _, q, _ in got]))
 

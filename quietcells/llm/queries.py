@@ -22,9 +22,10 @@ def queries() -> dict[str, Query]:
         "op7_media": media.op7_media,
         "op8_simhash": simhash.op8_simhash,
         "op9_rules": rules.op9_rules,
+        "rules_base": rules.rules_base,
         "op10_pieces": pieces.op10_pieces,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_warc": warc.OP4_SQL, "op5_mixing": mixing.OP5_SQL, "op6_chat": chat.OP6_SQL}
+    return {"op4_warc": warc.OP4_SQL, "op5_mixing": mixing.OP5_SQL, "op6_chat": chat.OP6_SQL, "rules_base": rules.BASE_SQL}

@@ -216,3 +216,30 @@ def filtered(docs: DataFrame) -> DataFrame:
 
 def op9_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return verdicts(table(spark, sf_dir, "documents")).select("doc_id", *COUNTS, "base_failed", "kept")
+
+
+def rules_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The part of ``op9_rules`` that SQL can express: the statistics and the base rules."""
+    counted = with_statistics(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return counted.select("doc_id", *COUNTS, base_failed().alias("base_failed"))
+
+
+BASE_SQL = r"""
+WITH w AS (
+  SELECT doc_id, coalesce(text, '') AS text, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws,
+         list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: regexp_matches(x, '[^\x20\x09-\x0D]')) AS ls
+  FROM documents
+), t AS (
+  SELECT doc_id, i, concat_ws(' ', ws[i], ws[i + 1], ws[i + 2]) AS tri FROM w, unnest(range(1, len(ws) - 1)) u(i)
+), d AS (
+  SELECT doc_id, i, count(*) OVER (PARTITION BY doc_id, tri) AS c FROM t
+), p AS (
+  SELECT doc_id, count(DISTINCT i + k) AS n_repeat_words FROM d, range(3) r(k) WHERE c > 1 GROUP BY 1
+), s AS (
+  SELECT doc_id, len(ws)::BIGINT AS n_words, length(regexp_replace(text, '[\x20\x09-\x0D]', '', 'g'))::BIGINT AS word_chars,
+         len(regexp_extract_all(text, '[#*$%&|<>]'))::BIGINT AS n_symbols, (len(ls) - len(list_distinct(ls)))::BIGINT AS n_dup_lines,
+         coalesce(n_repeat_words, 0)::BIGINT AS n_repeat_words
+  FROM w LEFT JOIN p USING (doc_id)
+)
+SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base_failed FROM s
+"""

@@ -126,15 +126,19 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """(node, root): root is the smallest node of the component, for every node that has an edge.
 
     Alternates large-star and small-star contractions until the edges are stars; each round is durable.
+    A hub's smallest neighbour is found by partial sums and brought to its edges by ``lookup``, so that a hub's edges need not meet in one task.
     """
     edges = materialise(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "cc-0")
     before = None
     for k in range(max_rounds):
+        # Large star: a node's larger neighbours are hung on its smallest one.
         both = edges.union(edges.select("v", "u")).toDF("u", "v")
-        low = F.least("u", F.min("v").over(W.partitionBy("u")))
-        large = both.withColumn("m", low).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        lowest = F.min("v").over(W.partitionBy("u"))
-        small = large.withColumn("m", lowest)
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n_rows")).withColumn("m", F.least("u", "m"))
+        large = lookup(both, materialise(low, f"cc-{k}-low"), ["u"], F.col("v")).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
+        large = materialise(large, f"cc-{k}-large")
+        # Small star: a node and its smaller neighbours are hung on the smallest of them.
+        low = large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n_rows"))
+        small = lookup(large, materialise(low, f"cc-{k}-low2"), ["u"], F.col("v"))
         small = small.select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).distinct()
         edges = materialise(small, f"cc-{k + 1}")
         state = edges.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long")), F.sum(F.xxhash64("u", "v").bitwiseAND(F.lit((1 << 40) - 1)))).first()
