@@ -477,3 +477,26 @@ def test_pipeline(spark, odd):
 def test_manifest_of_queries():
     assert [n for n in queries() if n.startswith("op")] == ["op1_langid", "op2_quality", "op3_tokenbin", "op4_warc", "op5_mixing", "op6_chat", "op7_media", "op8_simhash", "op9_rules", "op10_pieces"]
     assert json.dumps(sorted(oracle_sql()))
+
+
+def test_colour_picture_without_restarts():
+    """Two coded units of a sampled colour picture in one run of bits: constant blocks, predicted from one another."""
+    dc, ac = (media.canonical(t) for t in media.own_tables())
+    levels = {0: [10, -20, 30, 40, 50, 60, 70, -80], 1: [5, 7], 2: [-9, 0]}
+    last, bits, at = {0: 0, 1: 0, 2: 0}, "", {0: 0, 1: 0, 2: 0}
+    for _ in range(2):
+        for part in (0, 0, 0, 0, 1, 2):
+            d = levels[part][at[part]] - last[part]
+            last[part], at[part] = levels[part][at[part]], at[part] + 1
+            n = abs(d).bit_length()
+            code, size = dc[n]
+            bits += f"{code:0{size}b}" + (f"{d if d > 0 else d + (1 << n) - 1:0{n}b}" if n else "") + f"{ac[0][0]:0{ac[0][1]}b}"
+    bits += "1" * (-len(bits) % 8)
+    scan = bytes(int(bits[i : i + 8], 2) for i in range(0, len(bits), 8)).replace(b"\xff", b"\xff\x00")
+    seg, lengths = media._segment, media.own_tables()
+    head = b"\xff\xd8" + seg(0xDB, bytes([0]) + bytes([2]) + bytes([1]) * 63) + seg(0xC4, media._dht(0, lengths[0]) + media._dht(0x10, lengths[1]))
+    frame = seg(0xC0, struct.pack(">BHHB", 8, 16, 32, 3) + bytes([1, 0x22, 0, 2, 0x11, 0, 3, 0x11, 0]))
+    picture = media.parse_picture(head + frame + seg(0xDA, bytes([3, 1, 0, 2, 0, 3, 0, 0, 63, 0])) + scan + b"\xff\xd9")
+    planes = media.Decoder().coefficients([picture])[0]
+    assert [p[:, 0].tolist() for p in planes] == list(levels.values()) and picture.grid == (2, 1)
+    assert media.samples(planes, picture, 1)[0].tolist() == np.full((8, 8), 129).tolist()
