@@ -144,7 +144,7 @@ def random_ranges(spark: SparkSession, size: int, n: int = 100, seed: int = 42)
     return q.select("query_id", F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi"))
 
 
-def w67_tree(spark: SparkSession, sf_dir: str, split: str, grid: str = "cont", k: int = 2, alpha: float = 0.2, seeds: Sequence[int] = SEEDS) -> DataFrame:
+def w67_tree(spark: SparkSession, sf_dir: str, split: str, grid: str = "cont", k: int = 2, alpha: float = 0.2, seeds: Sequence[int] = SEEDS, height_from: str = "leaf") -> DataFrame:
     """Posterior against consistency on a K-ary tree, for ranges of cells in order."""
     domain = GRIDS[grid]
     exact = settle(grid_cells(spark, sf_dir, grid), "exact")
@@ -155,13 +155,13 @@ def w67_tree(spark: SparkSession, sf_dir: str, split: str, grid: str = "cont", k
     truth = settle(true_answers(asked, exact), "truth")
     out = None
     for seed in seeds:
-        tree = settle(release_tree(exact, k, levels, alpha, split, seed), "tree")
+        tree = settle(release_tree(exact, k, levels, alpha, split, seed, height_from), "tree")
         obs = settle(node_observations(cover, tree, k, levels).withColumn("p", posterior_udf()("obs")).select("query_id", "p"), "tree-post")
         found = {
             "post": obs.groupBy("query_id").agg(F.sum("p.mean").alias("estimate")),
             "direct": cover.join(tree, ["height", "node_id"]).groupBy("query_id").agg(F.sum("y").alias("estimate")),
         }
-        for name, scales in (("consistency", None), ("consistency_weighted", [1 / a for a in level_budgets(alpha, levels, split)])):
+        for name, scales in (("consistency", None), ("consistency_weighted", [1 / a for a in level_budgets(alpha, levels, split, height_from)])):
             fitted = tree_consistency(tree, k, levels, scales)
             found[name] = cover.join(fitted, ["height", "node_id"]).groupBy("query_id").agg(F.sum("x").alias("estimate"))
         for name, frame in found.items():

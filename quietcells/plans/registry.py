@@ -436,6 +436,7 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"tree_wls_{short}", partial(q_tree_fit, split=split, weighted=True), _tree_fit_sql(split, True))
         add(f"tree_post_{short}", partial(q_tree_post, split=split))
         add(f"w{6 if split == 'equal' else 7}_tree_{short}", lambda s, d, split=split: experiments.w67_tree(s, d, split))
+    add("w7_tree_geom_root", lambda s, d: experiments.w67_tree(s, d, "geometric", height_from="root"))
     add("base_interactive", q_interactive, w(f"{sql.cells('cont')},\n{sql.asked('cont', 'cell')}", f"SELECT query_id, round(sum(n) + {sql.noise('interactive', 'query_id', '100 / 0.2')}, 4) + 0.0 AS estimate FROM asked JOIN cells USING (cell_id) GROUP BY 1"))
     add("base_wavelet", q_wavelet, _wavelet_sql())
     add("metric_mae", partial(q_metric, measure="mae"), sql.error("real", "cell", "wls", "count(*) AS n_queries, round(avg(e), 4) + 0.0 AS mean_abs_error"))
