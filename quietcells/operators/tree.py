@@ -118,18 +118,21 @@ def range_cover(ranges: DataFrame, k: int, levels: int) -> DataFrame:
     return some.select("query_id", "height", F.explode(F.sequence("s.a", "s.z")).alias("node_id"))
 
 
-def node_observations(cover: DataFrame, tree: DataFrame, k: int, levels: int) -> DataFrame:
-    """(query_id, height, node_id, obs): a node's own count, the sum of its children, and its parent less its siblings."""
+def node_observations(cover: DataFrame, tree: DataFrame, k: int, levels: int, deep: bool = True) -> DataFrame:
+    """(query_id, height, node_id, obs): a node's own count, the sums of its descendants on each level below (``deep``) or of its children only, and its parent less its siblings."""
     nodes = tree.select("height", "node_id", "y", "b")
-    sums = nodes.groupBy((F.col("height") + 1).alias("height"), F.floor(F.col("node_id") / k).cast("long").alias("node_id")).agg(F.sum("y").alias("child_y"), F.first("b").alias("child_b"))
-    own = cover.join(nodes, ["height", "node_id"]).join(sums, ["height", "node_id"], "left")
+    lowest = F.greatest(F.lit(1), F.col("height") + 1)
+    reach = nodes.where(F.col("height") < levels).select("height", "node_id", "y", "b", F.explode(F.sequence(lowest, F.lit(levels) if deep else lowest)).alias("to"))
+    step = F.get(F.array(*[F.lit(k**d).cast("long") for d in range(levels)]), F.col("to") - F.col("height"))
+    sums = reach.groupBy("to", F.floor(F.col("node_id") / step).cast("long").alias("over"), "height").agg(F.sum("y").alias("total"), F.first("b").alias("b"), F.count("*").alias("n"))
+    one = F.lit(1.0)
+    seen = F.struct((-F.col("height")).alias("order"), observation(F.col("total"), F.col("n"), F.col("b"), 0, one).alias("o"))
+    below = sums.groupBy(F.col("to").alias("height"), F.col("over").alias("node_id")).agg(F.transform(F.sort_array(F.collect_list(seen)), lambda x: x["o"]).alias("below"), F.max_by("total", "height").alias("child_y"))
+    own = cover.join(nodes, ["height", "node_id"]).join(below, ["height", "node_id"], "left")
     parent = nodes.select((F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("y").alias("parent_y"), F.col("b").alias("parent_b"))
-    family = sums.select((F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("child_y").alias("family_y"))
+    family = below.select((F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("child_y").alias("family_y"))
     held = own.withColumn("parent", F.floor(F.col("node_id") / k).cast("long")).join(parent, ["height", "parent"], "left").join(family, ["height", "parent"], "left")
-    one = F.lit(1.0)
-    seen = [
-        observation(F.col("y"), 1, F.col("b"), 0, one),
-        F.when(F.col("child_y").isNotNull(), observation(F.col("child_y"), k, F.col("child_b"), 0, one)),
-        F.when(F.col("parent_y").isNotNull(), observation(F.col("parent_y") - (F.col("family_y") - F.col("y")), k - 1, F.col("b"), 1, F.col("parent_b"))),
-    ]
-    return held.select("query_id", "height", "node_id", F.filter(F.array(*seen), lambda o: o.isNotNull()).alias("obs"))
+    first = F.array(observation(F.col("y"), 1, F.col("b"), 0, one))
+    above = F.when(F.col("parent_y").isNotNull(), F.array(observation(F.col("parent_y") - (F.col("family_y") - F.col("y")), k - 1, F.col("b"), 1, F.col("parent_b"))))
+    empty = F.array().cast(own.schema["below"].dataType)
+    return held.select("query_id", "height", "node_id", F.concat(first, F.coalesce("below", empty), F.coalesce(above, empty)).alias("obs"))

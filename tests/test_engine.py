@@ -234,8 +234,10 @@ def test_tree(spark, k, split):
     for q, lo, hi in spans:
         held = sorted(i for r in cover.where(F.col("query_id") == q).collect() for i in range(r.node_id * k ** (r.height - 1), (r.node_id + 1) * k ** (r.height - 1)))
         assert held == list(range(lo, hi + 1))
-    obs = tree.node_observations(cover, made, k, levels)
-    assert {len(r.obs) for r in obs.collect()} <= {2, 3}
+    plain = {len(r.obs) for r in tree.node_observations(cover, made, k, levels, deep=False).collect()}
+    assert plain <= {2, 3}
+    for r in tree.node_observations(cover, made, k, levels).collect():
+        assert len(r.obs) == r.height + (r.height < levels)
 
 
 def test_wavelet_without_noise(spark):
