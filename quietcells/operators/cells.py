@@ -31,8 +31,14 @@ def sparse_release(df: DataFrame, domain: Domain, alpha: float, threshold: float
     empty = domain.size - full.count()
     chance = 0.5 * np.exp(-threshold / scale)
     drawn = int(np.random.default_rng(seed).binomial(empty, chance)) if empty else 0
-    # Twice as many candidates as needed, to have enough after repeats and full cells are gone.
-    pool = spark.range(4 * drawn + 64).select("id", F.floor(uniform(seed, "ids", F.col("id")) * domain.size).cast("long").alias("cell_id"))
-    ids = pool.groupBy("cell_id").agg(F.min("id").alias("id")).join(full.select("cell_id"), "cell_id", "left_anti").orderBy("id").limit(drawn)
+    # The first ``drawn`` distinct empty ids of one sequence of uniform ids: however long the sequence must be, they are a uniform sample without repeats.
+    length = max(4 * drawn + 64, 2 * drawn * domain.size // max(1, empty))
+    while True:
+        pool = spark.range(length).select("id", F.floor(uniform(seed, "ids", F.col("id")) * domain.size).cast("long").alias("cell_id"))
+        found = pool.groupBy("cell_id").agg(F.min("id").alias("id")).join(full.select("cell_id"), "cell_id", "left_anti")
+        if not drawn or found.count() >= drawn:
+            break
+        length *= 2
+    ids = found.orderBy("id").limit(drawn)
     tail = F.lit(float(threshold)) - scale * F.log(uniform(seed, "tail", F.col("cell_id")))
     return seen.where(F.col("y") > threshold).select("cell_id", "y").unionByName(ids.select("cell_id", F.round(tail, 6).alias("y")))

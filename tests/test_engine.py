@@ -132,6 +132,17 @@ def test_sparse_release(spark, sf):
         sparse_release(table(spark, sf, "events"), GRIDS["cont"], 0.5, -1.0)
 
 
+@pytest.mark.parametrize("full", [0, 990, 999])
+def test_sparse_release_draws_all_noise_cells(spark, full):
+    """As many empty cells come out as the binomial law drew, at any density."""
+    domain = Domain((Axis.numeric("x", 0, 1, 1000),))
+    rows = spark.range(full).selectExpr("cast(id as double) x")
+    for seed in range(4):
+        want = np.random.default_rng(seed).binomial(1000 - full, 0.5)
+        got = sparse_release(rows, domain, 1.0, 0.0, seed).where(f"cell_id >= {full}")
+        assert got.count() == got.select("cell_id").distinct().count() == want
+
+
 @pytest.fixture(scope="module")
 def release(spark, sf):
     return adaptive_release(ProtectedTable(table(spark, sf, "events"), BudgetLedger("0.2")), GRIDS["cont"], Settings(xi=2.0, n_it=1))
