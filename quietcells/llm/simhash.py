@@ -160,9 +160,14 @@ def grouped(docs: DataFrame) -> DataFrame:
 
 
 def dedup(docs: DataFrame) -> DataFrame:
-    """One row of ``docs`` for each group: that with the smallest doc_id; of several with that id, one."""
+    """One row of ``docs`` for each group of close fingerprints."""
+    return one_of_each(docs, grouped(docs))
+
+
+def one_of_each(docs: DataFrame, groups: DataFrame) -> DataFrame:
+    """One row of ``docs`` for each root of ``groups``: that with the smallest doc_id; of several with that id, one."""
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "row_key")
-    best = grouped(docs).groupBy("root").agg(F.min(order).alias("best")).select("best.doc_id", "best.row_key")
+    best = groups.groupBy("root").agg(F.min(order).alias("best")).select("best.doc_id", "best.row_key")
     keep = best.select(F.coalesce("doc_id", F.lit(-1)).alias("__id"), F.col("row_key").alias("__key"))
     rows = docs.withColumn("__id", F.coalesce("doc_id", F.lit(-1))).withColumn("__key", F.xxhash64("doc_id", "text"))
     kept = rows.join(keep, ["__id", "__key"], "left_semi")

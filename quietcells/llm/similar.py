@@ -1,0 +1,124 @@
+"""Near copies of documents: 5-word shingles with a Jaccard similarity of at least 0.8.
+
+Texts with equal sets of shingles are one node.  Every node has ``SLOTS`` keys, each a
+hash of ``ROWS`` min-wise hashes of its shingles; two nodes of similarity s share at
+least one key with probability 1 - (1 - s^ROWS)^SLOTS (0.999997 at 0.8).  In lists of up
+to ``LONG`` nodes every pair is a candidate; in longer ones every node is paired with
+``HUBS`` nodes, chosen afresh for each slot, so that the number of candidates is linear.  Every
+candidate pair is verified on its texts: links are exact, only their discovery is by chance.
+
+Defined cases: null and wordless texts are one node; texts of under five words have one
+shingle, the whole sequence; a group keeps the row of its smallest id.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+from functools import lru_cache
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from . import simhash
+from ._base import lookup, materialise, small_batches
+
+SHINGLE = 5
+LEAST = 0.8
+SLOTS, ROWS = 32, 5
+LONG = 24
+HUBS = 4
+#: Shingles hashed before their minima are taken; bounds memory on very long texts.
+BLOCK = 1 << 11
+
+_draw = np.random.default_rng(20)
+FACTORS = _draw.integers(0, 1 << 63, SLOTS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+SHIFTS = _draw.integers(0, 1 << 63, SLOTS * ROWS, dtype=np.uint64)
+
+
+def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
+    """The sorted distinct XXH64 values of all ``size``-word shingles (ASCII lower case)."""
+    words = (text or "").encode("utf-8", "replace").translate(simhash.LOWER).split()
+    if not words:
+        return np.empty(0, np.uint64)
+    joined = b" ".join(words)
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-1] + 1))[: max(1, len(words) - size + 1)].tolist()
+    ends = ends[min(size, len(words)) - 1 :].tolist()
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.array([digest(joined[a:b], simhash.SEED) for a, b in zip(starts, ends)], np.uint64))
+
+
+def keys(grams: np.ndarray) -> list[int]:
+    """One signed 64-bit key a slot."""
+    low = np.full(SLOTS * ROWS, ~np.uint64(0))
+    for k in range(0, len(grams), BLOCK):
+        low = np.minimum(low, (grams[k : k + BLOCK, None] * FACTORS + SHIFTS).min(axis=0))
+    cut = low.reshape(SLOTS, ROWS)
+    return [xxhash.xxh64_intdigest(cut[s].tobytes(), s) - (1 << 63) for s in range(SLOTS)]
+
+
+def jaccard(a: np.ndarray, b: np.ndarray) -> float:
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both / (len(a) + len(b) - both) if len(a) + len(b) else 1.0
+
+
+def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        sets = [shingles(t.as_py()) for t in batch.column("text")]
+        nodes = [xxhash.xxh64_intdigest(s.tobytes()) - (1 << 63) for s in sets]
+        columns = [batch.column("doc_id"), batch.column("row_key"), pa.array(nodes, pa.int64()), pa.array([keys(s) if len(s) else [] for s in sets], pa.list_(pa.int64()))]
+        yield pa.RecordBatch.from_arrays(columns, ["doc_id", "row_key", "node", "keys"])
+
+
+def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held = lru_cache(64)(shingles)  # a hub's text comes many times
+    for batch in batches:
+        near = [jaccard(held(x.as_py()), held(y.as_py())) >= LEAST for x, y in zip(batch.column("text_a"), batch.column("text_b"))]
+        yield batch.select(["a", "b"]).filter(pa.array(near, pa.bool_()))
+
+
+def candidates(nodes: DataFrame, long_list: int = LONG) -> DataFrame:
+    """Distinct pairs (a, b), a < b, of nodes that share a key."""
+    posted = materialise(nodes.select("node", F.explode("keys").alias("key")), "similar-postings")
+    # Hubs have the smallest hashes of node and key: other slots have other hubs.
+    hubs = F.array(*[F.min(F.struct(F.xxhash64("node", "key", F.lit(i)).alias("h"), "node"))["node"] for i in range(HUBS)])
+    lists = materialise(posted.groupBy("key").agg(F.count("*").alias("n_rows"), hubs.alias("hubs")).where("n_rows > 1").withColumn("n", F.col("n_rows")), "similar-lists")
+    placed = materialise(lookup(posted, lists, ["key"], F.col("node")).where("n is not null"), "similar-placed")
+    short = placed.where(F.col("n") <= long_list).groupBy("key").agg(F.sort_array(F.collect_list("node")).alias("all"))
+    pairs = short.select(F.posexplode("all").alias("i", "a"), "all").select("a", F.explode(F.slice("all", F.col("i") + 2, F.size("all"))).alias("b"))
+    spokes = placed.where(F.col("n") > long_list).select("node", F.explode("hubs").alias("hub")).where("node <> hub")
+    stars = spokes.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
+    return pairs.union(stars).distinct()
+
+
+def _texts_of(found: DataFrame, texts: DataFrame, side: str) -> DataFrame:
+    """Adds the text of one end; texts of ends with very many pairs are broadcast."""
+    degree = found.groupBy(side).agg(F.count("*").alias("n_rows"))
+    facts = materialise(texts.withColumnRenamed("node", side).withColumnRenamed("text", f"text_{side}").join(degree, side), f"similar-texts-{side}")
+    return lookup(found, facts, [side], F.xxhash64("a", "b"))
+
+
+def grouped(docs: DataFrame) -> DataFrame:
+    """doc_id, row_key and root (smallest node of the group) of every document."""
+    small_batches(docs.sparkSession)
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    keyed = docs.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("row_key"))
+    sketches = materialise(keyed.mapInArrow(_sketch, f"doc_id {kind}, row_key long, node long, keys array<long>"), "similar-sketches")
+    nodes = materialise(sketches.groupBy("node").agg(F.first("keys").alias("keys"), F.min("row_key").alias("row_key"), F.count("*").alias("n_rows")), "similar-nodes")
+    found = materialise(candidates(nodes), "similar-candidates")
+    ends = found.select(F.col("a").alias("node")).union(found.select("b")).distinct()
+    wanted = nodes.join(ends, "node").select("node", "row_key")
+    texts = keyed.join(wanted, "row_key").dropDuplicates(["node"]).select("node", "text")
+    texts = materialise(texts, "similar-texts")
+    edges = _texts_of(_texts_of(found, texts, "a"), texts, "b").mapInArrow(_verify, "a long, b long")
+    roots = simhash.components(materialise(edges, "similar-edges"))
+    facts = nodes.select("node", "n_rows").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    return lookup(sketches.drop("keys"), materialise(facts, "similar-facts"), ["node"], F.col("row_key")).select("doc_id", "row_key", "root")
+
+
+def dedup(docs: DataFrame) -> DataFrame:
+    """One row of ``docs`` for each group of near copies."""
+    return simhash.one_of_each(docs, grouped(docs))

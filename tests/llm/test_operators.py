@@ -13,7 +13,7 @@ import pytest
 from quietcells import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from quietcells.llm import chat, langid, media, mixing, pieces, quality, rules, simhash, tokenbin, warc
+from quietcells.llm import chat, langid, media, mixing, pieces, quality, rules, similar, simhash, tokenbin, warc
 from quietcells.llm.queries import oracle_sql, queries
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -361,6 +361,25 @@ def test_dedup(spark, odd, docs):
     assert simhash.dedup(odd.limit(0)).count() == 0
 
 
+def test_near_copies(spark, odd, docs, texts):
+    """No two of the kept documents share 0.8 of their shingles, and only members of such pairs are dropped."""
+    import corpus_pipeline as p
+
+    sets = {d: frozenset(similar.shingles(t).tolist()) for d, t, _ in texts}
+    first = {}
+    for d in sorted(sets):
+        first.setdefault(sets[d], d)
+    near = [(a, b) for s, a in first.items() for t, b in first.items() if a < b and 0.8 * max(len(s), len(t)) <= min(len(s), len(t)) and len(s & t) >= 0.8 * len(s | t)]
+    assert len(near) >= 5
+    stages = dict(p.STAGES)
+    kept = {r.doc_id for r in stages["near_dedup"](spark, stages["near_copies"](spark, docs, SF), SF).collect()}
+    assert not [x for x in near if kept.issuperset(x)]
+    alone = set(first.values()) - {b for _, b in near}
+    assert {r.doc_id for r in similar.dedup(docs).collect()} == alone
+    assert similar.dedup(odd).columns == odd.columns and similar.dedup(odd).where("doc_id = 1").count() == 1
+    assert similar.dedup(odd.limit(0)).count() == 0
+
+
 # --- 9
 
 
