@@ -5,20 +5,21 @@ are transformed to a vector per document.  Per language and source, a minimum-co
 determinant estimate is found by concentration steps: start from coordinate medians and
 median absolute deviations, keep the ``CORE`` share of documents with the smallest
 distances, take their mean and covariance, and repeat.  Each step lowers the
-determinant.  A document is rejected when its squared Mahalanobis distance, corrected by
-the group's median distance, exceeds ``CUTOFF``.
+determinant.  A document is rejected when its squared Mahalanobis distance exceeds
+``CUTOFF``; before, distances are scaled so that the group's median and its number of rows
+stand where a normal sample in its varying statistics has them.
 
 DataFrame functions only.  Groups are aggregated, never gathered: medians and quantiles
 are exact over values rounded to a grid, so that their state is bounded, and Cholesky
 factors are column expressions.  A group is estimated on its own if it holds at least
-``MIN_ROWS`` rows and 1/``MAX_GROUPS`` of all rows (so there are at most ``MAX_GROUPS``
-such groups, whose parameters are broadcast); smaller ones are pooled by language, and
-small pools together.
+``MIN_ROWS`` rows, whatever the size of the table; smaller ones are pooled by language, and
+small pools together.  Parameters reach their rows by the skew-safe ``lookup``.
 
 Defined cases: a null text has no word and fails the base rules; null language and
 source are groups of their own; texts that fail the base rules are left out of the
-estimates; variances have floors (``FLOORS``), so constant statistics and groups of one
-row work; ties in distance are kept together; repeated rows count each; an empty table
+estimates; variances have floors (``FLOORS``) near rounding noise, so constant statistics
+and groups of one row work, and a value off a constant statistic is an outlier; shares up
+to ``SLACK`` count as none; ties in distance are kept together; repeated rows count each; an empty table
 gives no rows.
 """
 
@@ -27,7 +28,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._base import materialise, table
+from ._base import lookup, materialise, table
 
 SPACES = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
@@ -40,12 +41,15 @@ STEPS = 4
 MIN_ROWS = 100
 MAX_GROUPS = 4096
 GRID = 64
-#: Smallest standard deviations of the transformed statistics, in the order of ``vector``.
-FLOORS = (0.15, 0.4, 1.0, 1.0, 1.0)
+#: Smallest standard deviations of the transformed statistics, in the order of ``vector``; near rounding noise.
+FLOORS = (1e-3, 1e-3, 1e-3, 1e-3, 1e-3)
 DIMS = len(FLOORS)
-# Fixed values of the chi-square distribution with five degrees of freedom: its median, and its 0.99999 quantile.
-CHI2_MEDIAN = 4.35146
-CUTOFF = 30.856
+#: Percent of symbols, repeated lines and repeated words that are no oddity: where most documents have none, any more is an outlier.
+SLACK = (5, 10, 10)
+# Fixed values of the chi-square distribution with 1 to 5 degrees of freedom: medians and 0.999 quantiles.
+CHI2_MEDIAN = (0.45494, 1.38629, 2.36597, 3.35669, 4.35146)
+CHI2_FAR = (10.82757, 13.81551, 16.26624, 18.46683, 20.51501)
+CUTOFF = CHI2_FAR[-1]
 
 
 def with_statistics(docs: DataFrame) -> DataFrame:
@@ -89,11 +93,10 @@ def base_failed(n_words: str = "n_words", n_repeat_words: str = "n_repeat_words"
 def vector() -> list[Column]:
     """The transformed statistics: word length, shares of symbols, repeated lines and repeated words, and length, on log scales."""
     words, chars, lines = (F.greatest(F.lit(1), F.col(c)) for c in ("n_words", "word_chars", "n_lines"))
+    over = [F.greatest(F.lit(0.0), 100 * F.col(c) / of - slack) for c, of, slack in zip(("n_symbols", "n_dup_lines", "n_repeat_words"), (chars, lines, words), SLACK)]
     return [
         F.log(F.greatest(F.lit(1), F.col("word_chars")) / words),
-        F.log1p(100 * F.col("n_symbols") / chars),
-        F.log1p(100 * F.col("n_dup_lines") / lines),
-        F.log1p(100 * F.col("n_repeat_words") / words),
+        *[F.log1p(c) for c in over],
         F.log1p(F.col("n_words").cast("double")),
     ]
 
@@ -113,6 +116,10 @@ def grouped(rows: DataFrame) -> DataFrame:
     return found.withColumn("g", F.coalesce("__p", "__l", F.lit("rest"))).drop("__lang", "__pair", "__p", "__l")
 
 
+def _spread() -> Column:
+    return F.xxhash64("doc_id", *X)
+
+
 X = [f"x{j}" for j in range(DIMS)]
 
 
@@ -140,7 +147,7 @@ def distance(x: list[Column]) -> Column:
 
 def _with_distance(rows: DataFrame, params: DataFrame) -> DataFrame:
     """Rows with d2; z0.. are columns of their own, so that no substitution is written out twice."""
-    held = rows.join(F.broadcast(params), "g", "left")
+    held = materialise(lookup(rows, params, ["g"], _spread()), "rules-held")
     for i in range(DIMS):
         rest = F.col(X[i]) - F.col(f"m{i}")
         for k in range(i):
@@ -155,42 +162,51 @@ def _with_distance(rows: DataFrame, params: DataFrame) -> DataFrame:
 
 def _factor(sums: DataFrame) -> DataFrame:
     """Mean and Cholesky factor per group from counts, sums and sums of products."""
-    out = sums
+    out, varies = sums, []
     for i in range(DIMS):
         out = out.withColumn(f"m{i}", F.col(f"s{i}") / F.col("n"))
     for i in range(DIMS):
         for k in range(i + 1):
             c = F.col(f"c{i}{k}") / F.col("n") - F.col(f"m{i}") * F.col(f"m{k}")
             if i == k:
-                c = F.greatest(c, F.lit(0.0)) + FLOORS[i] ** 2
+                varies.append(F.when(c > FLOORS[i] ** 2, 1).otherwise(0))
+                c = F.greatest(c, F.lit(FLOORS[i] ** 2))
             for j in range(k):
                 c = c - F.col(f"l{i}{j}") * F.col(f"l{k}{j}")
             c = F.sqrt(F.greatest(c, F.lit(1e-9))) if i == k else c / F.col(f"l{k}{k}")
             out = out.withColumn(f"l{i}{k}", c)
-    return out.select("g", *[f"m{i}" for i in range(DIMS)], *[f"l{i}{k}" for i in range(DIMS) for k in range(i + 1)])
+    return out.withColumn("df", sum(varies, F.lit(0))).select("g", "n_rows", "df", *[f"m{i}" for i in range(DIMS)], *[f"l{i}{k}" for i in range(DIMS) for k in range(i + 1)])
 
 
 def estimates(rows: DataFrame, steps: int = STEPS) -> DataFrame:
     """Per group: mean, Cholesky factor of the covariance and the correction of distances."""
     base = rows.where(~F.col("base_failed"))
-    middle = materialise(base.groupBy("g").agg(*[_median(F.col(c)).alias(f"m{i}") for i, c in enumerate(X)]), "rules-median")
-    off = base.join(F.broadcast(middle), "g")
-    mads = off.groupBy("g").agg(*[F.first(f"m{i}").alias(f"m{i}") for i in range(DIMS)], *[_median(F.abs(F.col(c) - F.col(f"m{i}"))).alias(f"a{i}") for i, c in enumerate(X)])
+    # n_rows is the number of all rows of a group, n of those that pass the base rules.
+    sizes = rows.groupBy("g").agg(F.count("*").alias("n_rows"))
+    medians = base.groupBy("g").agg(F.count("*").alias("n"), *[_median(F.col(c)).alias(f"m{i}") for i, c in enumerate(X)])
+    middle = materialise(sizes.join(medians, "g"), "rules-median")
+    mads = lookup(base, middle, ["g"], _spread()).groupBy("g").agg(*[_median(F.abs(F.col(c) - F.col(f"m{i}"))).alias(f"a{i}") for i, c in enumerate(X)])
     start = [F.greatest(F.col(f"a{i}") * 1.4826, F.lit(FLOORS[i])).alias(f"l{i}{i}") if i == k else F.lit(0.0).alias(f"l{i}{k}") for i in range(DIMS) for k in range(i + 1)]
-    params = materialise(mads.select("g", *[f"m{i}" for i in range(DIMS)], *start), "rules-start")
+    params = materialise(middle.join(mads, "g").select("g", "n_rows", *[f"m{i}" for i in range(DIMS)], *start), "rules-start")
     for n in range(steps):
         held = _with_distance(base, params)
-        core = materialise(held.groupBy("g").agg(F.percentile("step", CORE).alias("top")), f"rules-core-{n}")
-        near = held.join(F.broadcast(core), "g").where(F.col("step") <= F.col("top"))
+        core = held.groupBy("g").agg(F.percentile("step", CORE).alias("top"))
+        core = materialise(middle.select("g", "n_rows").join(core, "g"), f"rules-core-{n}")
+        near = lookup(held.select("g", "step", "doc_id", *X), core, ["g"], _spread()).where(F.col("step") <= F.col("top"))
         sums = near.groupBy("g").agg(
             F.count("*").alias("n"),
             *[F.sum(c).alias(f"s{i}") for i, c in enumerate(X)],
             *[F.sum(F.col(X[i]) * F.col(X[k])).alias(f"c{i}{k}") for i in range(DIMS) for k in range(i + 1)],
         )
-        params = materialise(_factor(sums), f"rules-step-{n}")
-    medians = _with_distance(base, params).groupBy("g").agg(F.percentile("step", 0.5).alias("half"))
-    scale = F.greatest(F.lit(1.0), F.expm1(F.col("half") / GRID) / CHI2_MEDIAN)
-    return materialise(params.join(F.broadcast(medians), "g").withColumn("scale", scale).drop("half"), "rules-params")
+        params = materialise(_factor(middle.select("g", "n_rows").join(sums, "g")), f"rules-step-{n}")
+    halves = _with_distance(base, params).groupBy("g").agg(F.percentile("step", 0.5).alias("half"))
+    df = F.greatest(F.lit(1), F.col("df"))
+    of = lambda values: F.get(F.array(*[F.lit(v) for v in values]), df - 1)
+    # Distances of rows from an estimate out of n such rows are larger by this factor (as in Hotelling's test).
+    finite = (F.col("n") * F.col("n") - 1) / (F.col("n") * F.greatest(F.lit(1), F.col("n") - df))
+    scale = F.greatest(F.lit(1.0), F.expm1(F.col("half") / GRID) / of(CHI2_MEDIAN)) * F.greatest(F.lit(1.0), finite) * of(CHI2_FAR) / CUTOFF
+    done = params.join(halves, "g").join(middle.select("g", "n"), "g").withColumn("scale", scale).drop("half", "n")
+    return materialise(done, "rules-params")
 
 
 COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]

@@ -428,6 +428,21 @@ def test_robust_estimate(spark):
     assert np.abs(m - 5).max() < 0.5
 
 
+def test_planted_outliers_of_each_statistic(spark):
+    """Odd in one statistic only: dropped; clean rows stay."""
+    rng = np.random.default_rng(8)
+    names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines"]
+    rows = [(i, n, int(n * (5 + rng.normal(0, 0.15))), 0, 0, 0, 20) for i, n in enumerate(np.exp(rng.normal(5.6, 0.5, 1000)).astype(int).tolist())]
+    planted = [(300, 3000, 0, 0, 0, 20), (300, 1500, 300, 0, 0, 20), (300, 1500, 0, 10, 0, 20), (300, 1500, 0, 0, 120, 20), (20_000, 100_000, 0, 0, 0, 20)]
+    rows += [(1000 + i, *x) for i, x in enumerate(planted)]
+    counted = spark.createDataFrame(rows, "doc_id long, " + ", ".join(f"{c} long" for c in names))
+    counted = counted.select("*", F.lit("en").alias("lang"), F.lit("s").alias("source"), F.lit(False).alias("base_failed"), *[v.alias(c) for v, c in zip(rules.vector(), rules.X)])
+    grouped = rules.materialise(rules.grouped(counted), "t")
+    judged = rules._with_distance(grouped, rules.estimates(grouped)).where(F.col("d2") / F.col("scale") > rules.CUTOFF)
+    gone = {r.doc_id for r in judged.collect()}
+    assert {d for d in gone if d >= 1000} == set(range(1000, 1005)) and len(gone) <= 15
+
+
 # --- 10
 
 
