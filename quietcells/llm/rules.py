@@ -39,7 +39,6 @@ WINDOW = 3
 CORE = 0.75
 STEPS = 4
 MIN_ROWS = 100
-MAX_GROUPS = 4096
 GRID = 64
 #: Smallest standard deviations of the transformed statistics, in the order of ``vector``; near rounding noise.
 FLOORS = (1e-3, 1e-3, 1e-3, 1e-3, 1e-3)
@@ -108,12 +107,14 @@ def _tag(name: str) -> Column:
 def grouped(rows: DataFrame) -> DataFrame:
     """Adds ``g``, the group whose estimate a row is held against; the estimable groups are counted over rows that pass the base rules."""
     rows = rows.withColumn("__lang", _tag("lang")).withColumn("__pair", F.concat(F.length("__lang"), F.lit(":"), "__lang", _tag("source")))
-    counts = materialise(rows.where(~F.col("base_failed")).groupBy("__lang", "__pair").agg(F.count("*").alias("n")), "rules-counts")
-    least = max(MIN_ROWS, (counts.agg(F.sum("n")).first()[0] or 0) / MAX_GROUPS)
-    pairs = counts.where(F.col("n") >= least).select("__pair", F.concat(F.lit("p"), "__pair").alias("__p"))
-    pools = counts.where(F.col("n") < least).groupBy("__lang").agg(F.sum("n").alias("n")).where(F.col("n") >= least).select("__lang", F.concat(F.lit("l"), "__lang").alias("__l"))
-    found = rows.join(F.broadcast(pairs), "__pair", "left").join(F.broadcast(pools), "__lang", "left")
-    return found.withColumn("g", F.coalesce("__p", "__l", F.lit("rest"))).drop("__lang", "__pair", "__p", "__l")
+    counts = materialise(rows.groupBy("__lang", "__pair").agg(F.count("*").alias("n_rows"), F.sum((~F.col("base_failed")).cast("long")).alias("n")), "rules-counts")
+    pools = counts.where(F.col("n") < MIN_ROWS).groupBy("__lang").agg(F.sum("n").alias("pool"))
+    named = counts.join(pools, "__lang", "left").select(
+        "__pair",
+        "n_rows",
+        F.when(F.col("n") >= MIN_ROWS, F.concat(F.lit("p"), "__pair")).when(F.col("pool") >= MIN_ROWS, F.concat(F.lit("l"), "__lang")).otherwise("rest").alias("g"),
+    )
+    return lookup(rows, materialise(named, "rules-groups"), ["__pair"], _spread()).drop("__lang", "__pair")
 
 
 def _spread() -> Column:

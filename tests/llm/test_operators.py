@@ -443,6 +443,13 @@ def test_planted_outliers_of_each_statistic(spark):
     assert {d for d in gone if d >= 1000} == set(range(1000, 1005)) and len(gone) <= 15
 
 
+def test_groups_do_not_depend_on_the_table(spark):
+    """A group of enough rows keeps its own estimate however many other rows there are."""
+    rows = spark.range(500_000).selectExpr("id doc_id", "'en' lang", "if(id < 110, 'small', 'large') source", "false base_failed", *[f"0.0D {c}" for c in rules.X])
+    got = {r.g: r.n for r in rules.grouped(rows).groupBy("g").agg(F.count("*").alias("n")).collect()}
+    assert sorted(got.values()) == [110, 499_890] and all(g.startswith("p") for g in got)
+
+
 # --- 10
 
 
