@@ -4,14 +4,17 @@ Every word (a run of letters) gets a log-likelihood under each learned language
 its character trigrams.  The script of its first letter narrows the candidates to the
 languages that were seen in that script.  A Viterbi pass over the words, with a penalty
 for every change of language, labels spans; the document's language is the one whose
-spans hold most letters (ties: the smaller name), its score their share.
+spans hold most letters (ties: the smaller name), its score their share.  Letters count
+for the score only when they are recognised: their word's script is one of the
+language's, and together they are as likely as that language's training text, rather than
+another's (``limit``: half-way between the two mean log-likelihoods a letter).
 
 Trigram counts come from about ``TRAIN_DOCS`` whole documents per language, chosen by a
 hash of their id among rows that are not held out; prediction covers every row.
 
 Defined cases: null texts and texts without a letter are ``und`` with score 0; so is
 everything when no row has a language to learn from; words in a script that no learned
-language uses stay neutral; rows with a null id are held in (they can be learned from).
+language uses stay neutral, and a text of only such words has score 0; rows with a null id are held in (they can be learned from).
 """
 
 from __future__ import annotations
@@ -35,6 +38,8 @@ SMOOTH = 0.5
 SCRIPT_SHARE = 0.01
 UNLIKELY = -40.0
 UND = "und"
+#: Standard errors by which the mean log-likelihood of a short text may lie below the limit.
+SLACK = 3.0
 PIECE = 1 << 18
 
 # First and last code points of the blocks of each script.
@@ -141,8 +146,14 @@ def train(docs: DataFrame, per_language: int = TRAIN_DOCS) -> dict:
         counts[langs.index(r["lang"]), r["slot"]] = r["n"]
     grams, scripts = counts[:, :BUCKETS] + SMOOTH, counts[:, BUCKETS:]
     logp = np.log(grams / grams.sum(axis=1, keepdims=True)) if langs else grams
+    # Mean and spread of a letter's log-likelihood in its own language; the best mean that another language's letters reach.
+    share = counts[:, :BUCKETS] / np.maximum(1, counts[:, :BUCKETS].sum(axis=1, keepdims=True))
+    mean = share @ logp.T
+    own = np.diag(mean)
+    spread = np.sqrt(np.maximum(0, (share * logp**2).sum(axis=1) - own**2))
+    other = np.where(np.eye(len(langs), dtype=bool), -np.log(BUCKETS), mean).max(axis=0) if langs else own
     uses = scripts >= SCRIPT_SHARE * np.maximum(1, scripts.sum(axis=1, keepdims=True))
-    return {"langs": langs, "logp": np.ascontiguousarray(logp.T, dtype=np.float32), "uses": np.ascontiguousarray(uses.T)}
+    return {"langs": langs, "logp": np.ascontiguousarray(logp.T, dtype=np.float32), "uses": np.ascontiguousarray(uses.T), "limit": (own + np.minimum(own, other)) / 2, "spread": spread}
 
 
 def word_scores(words: Words, model: dict, text: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -164,6 +175,17 @@ def word_scores(words: Words, model: dict, text: str) -> tuple[np.ndarray, np.nd
     return tuple(np.concatenate(p) for p in zip(*parts))
 
 
+def recognised(model: dict, top: int, label: np.ndarray, length: np.ndarray, scores: np.ndarray) -> float:
+    """Share of a text's letters that are recognised as language ``top``."""
+    own = scores[:, top]
+    # A word without a candidate script scores 0 everywhere; one in a script of other languages only, less than any trigram does.
+    mine = (label == top) & scores.any(axis=1) & (own > UNLIKELY / 2 * length)
+    n = int(length[mine].sum())
+    if not n or own[mine].sum() / n < model["limit"][top] - SLACK * model["spread"][top] / np.sqrt(n):
+        return 0.0
+    return n / int(length.sum())
+
+
 def viterbi(scores: np.ndarray, offsets: np.ndarray, switch: float = SWITCH) -> np.ndarray:
     """Best language of every word; ``offsets`` bounds the words of each text.  All texts advance together, word by word."""
     n, k = scores.shape
@@ -221,14 +243,14 @@ def identify(docs: DataFrame, model: dict, spans: bool = False, keep: tuple[str,
                 each = [word_scores(words, model, t) for t in block] if langs else [(np.empty(0),) * 3 for _ in block]
                 offsets = np.concatenate(([0], np.cumsum([len(s) for s, _, _ in each]))).astype(np.int64)
                 best = viterbi(np.concatenate([s for _, _, s in each]), offsets) if langs else np.empty(0, np.int16)
-                for (starts, ends, _), lo, hi in zip(each, offsets[:-1], offsets[1:]):
+                for (starts, ends, s), lo, hi in zip(each, offsets[:-1], offsets[1:]):
                     mine = best[lo:hi]
                     if not len(mine):
                         preds.append(UND), scores.append(0.0), found.append([])
                         continue
                     letters = np.bincount(mine, weights=ends - starts, minlength=len(langs))
                     top = int(letters.argmax())
-                    preds.append(langs[top]), scores.append(float(letters[top] / letters.sum()))
+                    preds.append(langs[top]), scores.append(recognised(model, top, mine, ends - starts, s))
                     if spans:
                         change = np.flatnonzero(np.concatenate(([True], mine[1:] != mine[:-1])))
                         last = np.concatenate((change[1:], [len(mine)])) - 1

@@ -95,6 +95,22 @@ def test_langid_edges(spark, odd):
     assert {r.lang_pred for r in langid.identify(odd, langid.train(odd.limit(0))).collect()} == {"und"}
 
 
+def test_language_stage_drops_unlearned_scripts_and_languages(spark, docs):
+    import corpus_pipeline as p
+
+    other = [
+        "שלום עולם זה מסמך שלם בעברית " * 20,
+        "ภาษาไทยเป็นภาษาที่มีความสวยงาม " * 20,
+        "这是一个完全用中文写的文件 " * 20,
+        "Ogni mattina il vecchio pescatore scendeva lungo la spiaggia e guardava le onde che si rompevano sugli scogli, mentre gli uccelli volavano verso l'orizzonte. " * 5,
+        "Vanhan kaupungin kadut olivat hiljaisia, ja lumi peitti kattojen punaiset tiilet ennen kuin aurinko ehti nousta metsien takaa. " * 5,
+    ]
+    rows = spark.createDataFrame([(-1 - i, t, "en", "z", len(t)) for i, t in enumerate(other)], SCHEMA)
+    kept = {r.doc_id for r in p.language_id(spark, docs.union(rows), SF).collect()}
+    assert not [d for d in kept if d < 0]
+    assert len(kept) > 0.99 * docs.count()
+
+
 # --- 2
 
 
