@@ -10,17 +10,20 @@ Documents go to shards by ranges of ``doc_id`` and are sorted inside, so the sha
 order hold ascending ids.  Token ids are compressed while they are shuffled.
 
 Texts are encoded by the tokenizers library.  For vocabularies whose pre-tokenizer
-drops white space (``by_word``) the library encodes each distinct word of a task once
-and the ids of a text are put together from its words; other vocabularies get whole texts.
+drops white space (``by_word``) the library encodes each distinct word once and the ids
+of a text are put together from its words, by Arrow and numpy; other vocabularies, and
+texts that may hold the string of a special token, get whole texts.
 
 Defined cases: a null text is an empty one and has the end id alone; null ids come
-first; rows that repeat an id are ordered by their ids' checksum; an empty table writes no shard.
+first; rows that repeat an id are ordered by their ids' checksum, and an id with many rows
+is dealt over several shards by it (rows that agree in both are ties, in any order); a very
+long text is one record, so it must fit into a task; columns other than doc_id and text
+are not read, whatever their names; an empty table writes no shard.
 """
 
 from __future__ import annotations
 
 import os
-import re
 import struct
 import zlib
 from collections.abc import Iterator
@@ -28,6 +31,7 @@ from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -38,9 +42,13 @@ from ._files import Commit, opened, qualified
 
 END_ID = 2
 ROWS_PER_SHARD = 100_000
-CACHED_WORDS = 600_000
+#: Bytes of words and their ids that a worker remembers, twice; WORD_BYTES is what Python adds to each.
+CACHED_BYTES = 64 << 20
+WORD_BYTES = 180
 CACHED_LENGTH = 64
 READ_BYTES = 4 << 20
+#: Bytes of ids that are framed at once.
+FRAMED_BYTES = 4 << 20
 
 # Fixed values of CRC-32C and of the masking of record checksums.
 CRC32C_POLYNOMIAL = 0x82F63B78
@@ -111,22 +119,23 @@ def _byte_signs() -> dict[int, str]:
 
 
 BYTE_SIGNS = _byte_signs()
-#: Words of small Latin letters, the common accented ones included, as UTF-8.
-PLAIN = re.compile(rb"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+").fullmatch
+#: Small Latin letters, the common accented ones included; and the ASCII signs, of which the library's splitter makes a part of their own after letters.
+LETTERS = "a-z\u00df-\u00f6\u00f8-\u00ff"
+SIGNS = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 
 
 class Encoder:
-    """Texts to ids with the tokenizers library; with ``by_word`` each new word of a task is encoded once."""
+    """Texts to ids with the tokenizers library; with ``by_word`` each new word of a worker is encoded once."""
 
     def __init__(self, path: str, by_word: bool) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # the task has one core
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
-        # Words of the last CACHED_WORDS or more distinct ones; the older half goes when the newer one is full.
-        self.by_word, self.cache, self.older = by_word, {}, {}
+        # Words of the last CACHED_BYTES or more; the older half goes when the newer one is full.
+        self.by_word, self.cache, self.older, self.held = by_word, {}, {}, 0
+        self.special = [t.content.lower() for t in self.tokenizer.get_added_tokens_decoder().values()]
         # A sign of one id that stands between words which do not hold it; such an id comes from that sign only.
         single = ((c, self._ids(c)) for c in "|~^")
         self.sign, self.sign_id = next(((c, i[0]) for c, i in single if len(i) == 1), (None, None))
@@ -134,22 +143,22 @@ class Encoder:
     def _ids(self, text: str) -> list[int]:
         return self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids
 
-    def _words(self, words: list[bytes]) -> list[bytes]:
+    def _words(self, words: list[str]) -> list[bytes]:
         """Ids of each word, from library calls over many words at once."""
         if self.sign is None:
-            return [np.array(self._ids(w.decode()), self.dtype).tobytes() for w in words]
+            return [np.array(self._ids(w), self.dtype).tobytes() for w in words]
         found: list[bytes] = []
-        between, mark = f" {self.sign} ", self.sign.encode()
-        plain = [b"" if mark in w else w for w in words]
+        between = f" {self.sign} "
+        plain = ["" if self.sign in w else w for w in words]
         for at in range(0, len(words), 200):
-            ids = np.array(self._ids(between.join([w.decode() for w in plain[at : at + 200]])), self.dtype)
+            ids = np.array(self._ids(between.join(plain[at : at + 200])), self.dtype)
             held, item, start = ids.tobytes(), ids.itemsize, 0
             for cut in [*(np.flatnonzero(ids == self.sign_id) * item).tolist(), len(held)]:
                 found.append(held[start:cut])
                 start = cut + item
         for n, w in enumerate(words):
-            if mark in w:
-                found[n] = np.array(self._ids(w.decode()), self.dtype).tobytes()
+            if self.sign in w:
+                found[n] = np.array(self._ids(w), self.dtype).tobytes()
         return found
 
     @cached_property
@@ -163,15 +172,16 @@ class Encoder:
         bare.pre_tokenizer = pre_tokenizers.CharDelimiterSplit(" ")
         suffix = self.tokenizer.model.end_of_word_suffix
         self.ends = np.array([(self.tokenizer.id_to_token(i) or "").endswith(suffix) for i in range(self.tokenizer.get_vocab_size())])
-        probes = [w.encode() for w in ("the", "zyxwvut", "straße", "éàüñ", "a", "ÿøöß", "internationalization")]
-        whole = [np.array(self._ids(w.decode()), self.dtype).tobytes() for w in probes]
-        return bare if self._bare_words(bare, probes) == whole else None
+        probes = ["the", "zyxwvut", "straße", "éàüñ", "a", "ÿøöß", "internationalization"]
+        whole = [np.array(self._ids(w), self.dtype).tobytes() for w in probes]
+        apart = all(self._ids(f"abc{c}! é{c}") == self._ids(f"abc {c}! é {c}") for c in SIGNS)
+        return bare if apart and self._bare_words(bare, probes) == whole else None
 
-    def _bare_words(self, bare, words: list[bytes]) -> list[bytes]:
+    def _bare_words(self, bare, words: list[str]) -> list[bytes]:
         """Ids of words of small Latin letters: such words are one piece for the library's splitter and unchanged by its normaliser."""
         found: list[bytes] = []
         for at in range(0, len(words), 500):
-            text = b" ".join(words[at : at + 500]).decode("latin-1").translate(BYTE_SIGNS)
+            text = " ".join(words[at : at + 500]).encode().decode("latin-1").translate(BYTE_SIGNS)
             ids = np.array(bare.encode_batch_fast([text], add_special_tokens=False)[0].ids, self.dtype)
             held, start = ids.tobytes(), 0
             for cut in ((np.flatnonzero(self.ends[ids]) + 1) * ids.itemsize).tolist():
@@ -181,35 +191,78 @@ class Encoder:
             raise ValueError("the ends of words do not match")
         return found
 
-    def _learn(self, fresh: list[bytes]) -> None:
-        """Adds words to the cache.  A point or comma after a small letter is a token of its own, so the word before it is encoded alone."""
-        cut = [w for w in fresh if w[-1:] in b".," and w[-2:-1].islower()]
-        stems = set(fresh).difference(cut).union(w[:-1] for w in cut).union((b".", b",")).difference(self.cache)
-        plain = [w for w in stems if PLAIN(w)] if self.bare else []
-        self.cache.update(zip(plain, self._bare_words(self.bare, plain)))
-        rest = list(stems.difference(plain))
-        self.cache.update(zip(rest, self._words(rest)))
-        for w in cut:
-            self.cache[w] = self.cache[w[:-1]] + self.cache[w[-1:]]
-
-    def __call__(self, texts: list[bytes]) -> list[bytes]:
-        """Per text (UTF-8), its ids as little-endian integers of ``dtype``."""
+    def _known(self, words: list[str]) -> list[bytes | None]:
+        """Ids of the words that are remembered."""
+        found = list(map(self.cache.get, words))
+        if self.older:
+            lost = [k for k, v in enumerate(found) if v is None]
+            again = [(k, v) for k, v in zip(lost, map(self.older.get, [words[k] for k in lost])) if v is not None]
+            for k, v in again:
+                found[k] = v
+            self._remember([words[k] for k, _ in again], [v for _, v in again])
+        return found
+
+    def _remember(self, words: list[str], ids: list[bytes]) -> None:
+        if self.held > CACHED_BYTES:
+            self.cache, self.older, self.held = {}, self.cache, 0
+        self.cache.update(zip(words, ids))
+        self.held += len("".join(words)) + len(b"".join(ids)) + WORD_BYTES * len(words)
+
+    def _learned(self, fresh: list[str]) -> list[bytes]:
+        """Ids of words that are not remembered."""
+        plain = np.zeros(len(fresh), bool)
+        if self.bare:
+            plain = pc.match_substring_regex(pa.array(fresh, pa.string()), f"^[{LETTERS}]+$").to_numpy(zero_copy_only=False)
+        found: list[bytes] = [b""] * len(fresh)
+        for at, encode in ((np.flatnonzero(plain), lambda some: self._bare_words(self.bare, some)), (np.flatnonzero(~plain), self._words)):
+            some = [fresh[k] for k in at.tolist()]
+            for k, ids in zip(at.tolist(), encode(some) if some else ()):
+                found[k] = ids
+        short = [k for k, w in enumerate(fresh) if len(w) <= CACHED_LENGTH]
+        self._remember([fresh[k] for k in short], [found[k] for k in short])
+        return found
+
+    def _parts(self, words: pa.Array) -> tuple[pa.Array, np.ndarray]:
+        """Distinct parts, and the two of each word: plain letters and the signs after them, or the whole word and nothing."""
+        if not self.bare:
+            none = pa.array([""] * len(words), words.type)
+            parts = pa.concat_arrays([words, none]).dictionary_encode()
+        else:
+            stem = pc.ascii_rtrim(words, characters=SIGNS)
+            plain = pc.match_substring_regex(stem, f"^[{LETTERS}]+$")
+            tail = pc.replace_substring_regex(words, f"^[{LETTERS}]+", "")
+            parts = pa.concat_arrays([pc.if_else(plain, stem, words), pc.if_else(plain, tail, "")]).dictionary_encode()
+        return parts.dictionary, parts.indices.to_numpy(zero_copy_only=False).reshape(2, len(words))
+
+    def _whole(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def __call__(self, texts: pa.Array) -> list[bytes]:
+        """Per text (null: empty), its ids as little-endian integers of ``dtype``."""
+        texts = pc.fill_null(texts, "")
         if not self.by_word:
-            return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast([t.decode() for t in texts], add_special_tokens=False)]
-        # bytes.split() cuts at ASCII white space only, which every part of the library treats as such.
-        each = [t.translate(LOWER if self.lowers else None).split() for t in texts]
-        words_here = set().union(*each)
-        fresh = words_here.difference(self.cache)
-        if len(self.cache) + len(fresh) > CACHED_WORDS:
-            self.cache, self.older = {}, self.cache
-            fresh = words_here
-        older = self.older  # looked up word by word: a set's intersection would walk the whole dictionary
-        known = [w for w in fresh if w in older] if older else []
-        self.cache.update(zip(known, map(older.__getitem__, known)))
-        self._learn(list(fresh.difference(known)))
-        found = [b"".join(map(self.cache.__getitem__, words)) for words in each]
-        for w in [w for w in fresh if len(w) > CACHED_LENGTH]:
-            del self.cache[w]
+            return self._whole(texts.to_pylist())
+        odd = np.zeros(len(texts), bool)
+        for token in self.special:
+            odd |= pc.match_substring(texts, token, ignore_case=True).to_numpy(zero_copy_only=False)
+        # Only ASCII white space cuts here, which every part of the library treats as such.
+        lists = pc.ascii_split_whitespace(pc.ascii_lower(texts) if self.lowers else texts)
+        words = lists.flatten().dictionary_encode()
+        distinct, pair = self._parts(words.dictionary)
+        each = distinct.to_numpy(zero_copy_only=False).tolist()
+        held = self._known(each)
+        fresh = [k for k, i in enumerate(held) if i is None]
+        for k, i in zip(fresh, self._learned([each[k] for k in fresh]) if fresh else ()):
+            held[k] = i
+        # Ids of the distinct parts, of the distinct words, of all words.
+        item = self.dtype.itemsize
+        size = np.fromiter(map(len, held), np.int32, len(held)) // np.int32(item)
+        pool, ends = gathered(np.frombuffer(b"".join(held), self.dtype), size, pair.T.ravel())
+        pool, ends = gathered(pool, np.diff(ends[::2]), words.indices.to_numpy(zero_copy_only=False))
+        flat, ends = pool.tobytes(), ends.astype(np.int64)[lists.offsets.to_numpy() - lists.offsets[0].as_py()] * item
+        found = [flat[a:b] for a, b in zip(ends[:-1].tolist(), ends[1:].tolist())]
+        for k in np.flatnonzero(odd).tolist():
+            found[k] = self._whole([texts[k].as_py()])[0]
         return found
 
     @cached_property
@@ -218,6 +271,19 @@ class Encoder:
         return self._ids("AZ Az") == self._ids("az az")
 
 
+def gathered(pool: np.ndarray, size: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The stretches ``at`` of a pool that is cut into stretches of ``size``, one after the other, and where each starts and ends.
+
+    A text has less than 2**31 bytes, so its ids can be counted in 32 bits.
+    """
+    first = np.cumsum(size, dtype=np.int32) - size
+    n = size[at]
+    ends = np.concatenate((np.zeros(1, np.int32), np.cumsum(n, dtype=np.int32)))
+    step = np.repeat(first[at] - ends[:-1], n)
+    step += np.arange(len(step), dtype=np.int32)
+    return pool[step], ends
+
+
 def held_encoder(path: str, by_word: bool) -> Encoder:
     """The worker process' encoder for a vocabulary."""
     state, key = worker_state(), ("tokenizer", path, by_word)
@@ -226,21 +292,13 @@ def held_encoder(path: str, by_word: bool) -> Encoder:
     return state[key]
 
 
-#: Lower-cases the 26 ASCII capitals only.
-LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
-
-
-def blocks(texts: pa.Array, size: int = 1 << 19) -> Iterator[list[bytes]]:
-    """The texts of an Arrow column as UTF-8 (null: empty) in runs of about ``size`` bytes."""
-    block, held = [], 0
-    for t in texts.cast(pa.binary()):
-        block.append(t.as_py() or b"")
-        held += len(block[-1])
-        if held >= size:
-            yield block
-            block, held = [], 0
-    if block:
-        yield block
+def blocks(texts: pa.Array, size: int = 4 << 20) -> Iterator[pa.Array]:
+    """The texts of an Arrow column in runs of about ``size`` bytes."""
+    lengths = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)
+    run = np.cumsum(lengths) // size
+    cuts = [0, *(np.flatnonzero(np.diff(run)) + 1).tolist(), len(texts)]
+    for a, b in zip(cuts, cuts[1:]):
+        yield texts.slice(a, b - a)
 
 
 def frame(datas: list[bytes], crc: Crc32c) -> list[bytes]:
@@ -270,8 +328,33 @@ def unpack(data: bytes) -> tuple[int | None, np.ndarray]:
     return (None if null else doc_id), np.frombuffer(data, f"<u{width}", offset=16)
 
 
-def _uncompressed(held: bytes) -> bytes:
-    return zstandard.ZstdDecompressor().decompress(held)
+def _uncompressed(rows: Iterator[tuple[int | None, bytes]]) -> Iterator[list[tuple[int | None, int, bytes]]]:
+    """(doc_id, width, ids) of compressed rows, in runs of about FRAMED_BYTES: copies compress very well, so a small batch may hold a lot."""
+    unzip, run, held = zstandard.ZstdDecompressor(), [], 0
+    for doc_id, h in rows:
+        run.append((doc_id, h[0], unzip.decompress(h[1:])))
+        held += len(run[-1][2])
+        if held >= FRAMED_BYTES:
+            yield run
+            run, held = [], 0
+    if run:
+        yield run
+
+
+def placed(docs: DataFrame, shards: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """How rows are dealt over shards: the distinct upper bounds of doc_id, the first shard of each range, and the shards of null ids.
+
+    An id that fills several quantiles is a range of its own, dealt over as many shards by the rows' checksums.
+    """
+    at = [k / shards for k in range(1, shards)]
+    found = docs.agg(F.percentile_approx("doc_id", at or [0.5], 10 * shards).alias("b"), F.count("*").alias("n"), F.count("doc_id").alias("ids")).first()
+    bounds = np.array(found["b"] or [], np.int64)
+    none = -(-shards * (found["n"] - found["ids"]) // max(1, found["n"]))
+    values, times = np.unique(bounds, return_counts=True)
+    # A bound that comes once ends a range; one that comes often is preceded by the range of the ids below it.
+    ends = [(int(v) - (step == 0 and t > 1), int(t) if step else 1) for v, t in zip(values, times) for step in ((0, 1) if t > 1 else (0,))]
+    width = np.array([w for _, w in ends] + [1], np.int64)
+    return np.array([e for e, _ in ends], np.int64), np.concatenate(([0], np.cumsum(width))), int(none)
 
 
 def write(docs: DataFrame, tokenizer: str, by_word: bool = True, end_id: int = END_ID) -> tuple[str, DataFrame]:
@@ -280,38 +363,40 @@ def write(docs: DataFrame, tokenizer: str, by_word: bool = True, end_id: int = E
     small_batches(spark)
     n = docs.count()
     shards = max(int(spark.conf.get("spark.sql.shuffle.partitions")), n // ROWS_PER_SHARD + 1)
-    at = [k / shards for k in range(1, shards)]
-    bounds = (docs.agg(F.percentile_approx("doc_id", at, 10 * shards).alias("b")).first()["b"] if at else None) or []
-    bounds = np.unique(np.array(bounds, np.int64))
+    bounds, first, none = placed(docs, shards)
+    shards = none + int(first[-1])
     root = qualified(spark, work_path(spark, "tokens"))
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder, zip_ = held_encoder(tokenizer, by_word), zstandard.ZstdCompressor(level=1)
-        end = np.array([end_id], encoder.dtype).tobytes()
+        end, mark = np.array([end_id], encoder.dtype).tobytes(), bytes([encoder.dtype.itemsize])
         for b in batches:
-            ids = [i + end for block in blocks(b.column("text")) for i in encoder(block)]
-            doc = b.column("doc_id").cast(pa.int64())
-            part = np.where(doc.is_null(), 0, np.searchsorted(bounds, doc.fill_null(0).to_numpy(zero_copy_only=False), side="left"))
-            held = [bytes([encoder.dtype.itemsize]) + zip_.compress(i) for i in ids]
-            yield pa.RecordBatch.from_arrays([doc, pa.array(part.astype(np.int32)), pa.array(list(map(zlib.crc32, ids)), pa.int64()), pa.array(held, pa.binary())], ["doc_id", "part", "crc", "held"])
+            at = 0
+            for block in blocks(b.column("text")):
+                ids = [i + end for i in encoder(block)]
+                doc = b.column("doc_id").slice(at, len(block)).cast(pa.int64())
+                at += len(block)
+                crc = np.fromiter(map(zlib.crc32, ids), np.int64, len(ids))
+                part = np.searchsorted(bounds, doc.fill_null(0).to_numpy(zero_copy_only=False), side="left")
+                part = none + first[part] + ((first[part + 1] - first[part]) * crc >> 32)
+                part = np.where(doc.is_null(), none * crc >> 32, part)
+                held = [mark + zip_.compress(i) for i in ids]
+                yield pa.RecordBatch.from_arrays([doc, pa.array(part.astype(np.int32)), pa.array(crc), pa.array(held, pa.binary())], ["doc_id", "part", "crc", "held"])
 
     def store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         crc, task, out, start = Crc32c(), TaskContext.get(), None, 0
         shard = task.partitionId()
-        for b in batches:
-            if not b.num_rows:
-                continue
+        rows = ((d.as_py(), h.as_py()) for b in batches for d, h in zip(b.column("doc_id"), b.column("held")))
+        for run in _uncompressed(rows):
             if out is None:
                 out = Commit(f"{root}/shard-{shard:08d}.rec", task.taskAttemptId())
-            rows = [(d.as_py(), h.as_py()) for d, h in zip(b.column("doc_id"), b.column("held"))]
-            ids = [_uncompressed(h[1:]) for _, h in rows]
-            records = frame([pack(d, i, h[0]) for (d, h), i in zip(rows, ids)], crc)
-            tokens = np.array([len(i) // h[0] for (_, h), i in zip(rows, ids)], np.int64)
+            records = frame([pack(d, ids, width) for d, width, ids in run], crc)
+            tokens = np.array([len(ids) // width for _, width, ids in run], np.int64)
             sizes = np.fromiter(map(len, records), np.int64, len(records))
             at = out.write(b"".join(records)) + np.cumsum(sizes) - sizes
             starts = start + np.cumsum(tokens) - tokens
             start += int(tokens.sum())
-            yield pa.RecordBatch.from_arrays([pa.array([shard] * len(rows), pa.int32()), b.column("doc_id"), *map(pa.array, (at, sizes, starts, tokens))], ["shard", "doc_id", "offset", "length", "start", "n_tokens"])
+            yield pa.RecordBatch.from_arrays([pa.array([shard] * len(run), pa.int32()), pa.array([d for d, _, _ in run], pa.int64()), *map(pa.array, (at, sizes, starts, tokens))], ["shard", "doc_id", "offset", "length", "start", "n_tokens"])
         if out is not None:
             out.done()
 

@@ -8,6 +8,7 @@ import zlib
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pyarrow.parquet as pq
 import pytest
 from quietcells import _tokenizer_assets
@@ -164,7 +165,6 @@ def test_token_records(spark, odd, docs, texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(WORDS)
-    t.encode_special_tokens = True
     want = {d: e.ids + [2] for (d, _, _), e in zip(texts, t.encode_batch([x for _, x, _ in texts], add_special_tokens=False))}
     assert {d: list(r.ids) for d, r in back.items()} == want
     start = 0
@@ -180,9 +180,34 @@ def test_token_records(spark, odd, docs, texts):
 
 def test_words_encode_like_whole_texts(texts):
     odd = ["a b   c", "\x1cfoo\x1d bar", "ΑΣ ΟΔΟΣ σ", "é ́x", "<|endoftext|> a<|startoftext|>b", "don't THEY'LL.", "x\x85y", "日本 語 😀", "ﬁ İstanbul ß ÿ Ÿ", "", "a|b | c", "1234 5.6, x. ...", "é É"]
+    odd += ["<|EndOfText|> <| x", "abc.,% de!' fg''s it's's xyz'", None, " lead", "trail \n"]
     a, b = tokenbin.Encoder(WORDS, True), tokenbin.Encoder(WORDS, False)
-    some = [t.encode() for t in odd + [t for _, t, _ in texts[:150]]]
+    some = pa.array(odd + [t for _, t, _ in texts[:150]])
     assert a(some) == b(some)
+    assert a(some.slice(3, 8)) == b(some)[3:11]
+    from tokenizers import Tokenizer
+
+    plain = Tokenizer.from_file(WORDS).encode("hello <|endoftext|> world", add_special_tokens=False).ids
+    assert np.frombuffer(a(pa.array(["hello <|endoftext|> world"]))[0], a.dtype).tolist() == plain and 49407 in plain
+
+
+def test_words_encode_alike_when_the_cache_is_small(texts, monkeypatch):
+    some = pa.array([t for _, t, _ in texts[:60]])
+    want = tokenbin.Encoder(WORDS, False)(some)
+    monkeypatch.setattr(tokenbin, "CACHED_BYTES", 20_000)
+    a = tokenbin.Encoder(WORDS, True)
+    assert [x for block in tokenbin.blocks(some, 5_000) for x in a(block)] == want
+
+
+def test_an_id_of_many_rows_is_dealt_over_shards(spark):
+    rows = [(7, f"word{i} {i}") for i in range(400)] + [(None, f"none {i}") for i in range(200)] + [(i, "x " * 20_000) for i in range(100)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    root, index = tokenbin.write(docs, WORDS)
+    assert index.where("doc_id = 7").select("shard").distinct().count() > 1 and index.where("doc_id is null").select("shard").distinct().count() > 1
+    got = tokenbin.read(root, index).collect()
+    assert len(got) == len(rows)
+    order = [r.doc_id if r.doc_id is not None else -1 for r in sorted(got, key=lambda r: (r.shard, r.start))]
+    assert order == sorted(order)
 
 
 def test_broken_records_are_noticed():
