@@ -24,11 +24,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or a new local one where it is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder that driver and executors share: ``spark.checkpoint.dir``; a new local one only where that is unset and Spark runs in one process."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        if spark.sparkContext.getCheckpointDir() is None:
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="quietcells-"))
+        if not spark.sparkContext.master.startswith("local[") and spark.sparkContext.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="quietcells-"))
         root = spark.sparkContext.getCheckpointDir()
     return root.rstrip("/")
 
@@ -45,6 +46,14 @@ def materialise(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def aliased(docs: DataFrame, **more: Column) -> tuple[DataFrame, list[Column]]:
+    """``docs`` under column names that clash with nothing, with ``more`` columns; and the columns that give the old names back."""
+    names = {c: f"__doc_{i}" for i, c in enumerate(docs.columns)}
+    quoted = {c: "`" + c.replace("`", "``") + "`" for c in names}
+    held = docs.select(*[F.col(quoted[c]).alias(a) for c, a in names.items()], *[m.alias(k) for k, m in more.items()])
+    return held, [F.col(a).alias(c) for c, a in names.items()]
+
+
 def small_batches(spark: SparkSession) -> None:
     """Bound Arrow batches by bytes, so that long texts do not multiply a batch's memory."""
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))

@@ -12,9 +12,13 @@ another's (``limit``: half-way between the two mean log-likelihoods a letter).
 Trigram counts come from about ``TRAIN_DOCS`` whole documents per language, chosen by a
 hash of their id among rows that are not held out; prediction covers every row.
 
-Defined cases: null texts and texts without a letter are ``und`` with score 0; so is
-everything when no row has a language to learn from; words in a script that no learned
-language uses stay neutral, and a text of only such words has score 0; rows with a null id are held in (they can be learned from).
+Defined cases: null texts, empty texts and texts without a letter are ``und`` with score 0;
+so is everything when no row has a language to learn from, as in an empty table; words in a
+script that no learned language uses stay neutral, and a text of only such words has score
+0; rows with a null id are held in (they can be learned from); equal texts get equal
+results, and repeated rows are learned from as often as they come; very long texts are
+split into pieces between words, a word longer than a piece inside; columns to carry may
+have any names but those of the results.
 """
 
 from __future__ import annotations
@@ -29,8 +33,9 @@ from pyspark.sql import functions as F
 from ._base import small_batches, table
 
 BUCKETS = 1 << 16
-#: Expected bound of training documents per language.
+#: Expected bound of training documents per language, and the number of languages, the most frequent ones, that are learned.
 TRAIN_DOCS = 600
+TRAIN_LANGS = 256
 #: Cost, in nats, of changing the language between two words.
 SWITCH = 12.0
 SMOOTH = 0.5
@@ -132,10 +137,10 @@ def held_out(doc_id: Column) -> Column:
 
 
 def train(docs: DataFrame, per_language: int = TRAIN_DOCS) -> dict:
-    """Log-probabilities of trigram buckets and the scripts of each language; (languages x 65,536) counts reach the driver at most."""
+    """Log-probabilities of trigram buckets and the scripts of each language; (``TRAIN_LANGS`` x 65,536) counts reach the driver at most."""
     small_batches(docs.sparkSession)
     usable = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out(F.col("doc_id")))
-    sizes = usable.groupBy("lang").agg(F.count("*").alias("n"))
+    sizes = usable.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(TRAIN_LANGS)
     share = F.least(F.lit(1.0), F.lit(float(per_language)) / F.col("n"))
     sizes = F.broadcast(sizes.select("lang", (share * (1 << 30)).cast("long").alias("__top")))  # one row per language
     sample = usable.select("doc_id", "text", "lang").join(sizes, "lang").where(F.pmod(F.xxhash64("doc_id", F.lit("lang")), F.lit(1 << 30)) < F.col("__top"))

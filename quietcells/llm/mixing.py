@@ -7,8 +7,12 @@ whole epochs as the budget holds.  Buckets hold about sqrt(rows) rows, so both l
 stay far below a task's memory at any input size, a hot source included.
 
 Defined cases: null text has size 0; a null source is a source of its own, last in
-order; a null ``doc_id`` hashes as the word null; repeated rows share a key and keep
-one share each; a source without words has target 0; an empty table gives an empty mix.
+order; a null ``doc_id`` hashes as the word null; keys come from the id and the text, so that
+rows of one id are spread over the buckets, and only rows that repeat both share a key
+(a tie, in order of size) and keep one share each; a source without words has target 0; a
+very long text is one row; columns other than doc_id, source and text are only carried,
+whatever their names; an empty table gives an empty mix.  There is one row of budgets for
+each source, and they are ordered in one task.
 """
 
 from __future__ import annotations
@@ -19,7 +23,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ._base import lookup, materialise, table
+from ._base import aliased, lookup, materialise, table
 
 WORD = r"[^\x20\x09-\x0D]+"
 WEIGHTS = (3, 1, 2)
@@ -32,8 +36,8 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def random_key(doc_id: Column, seed: str = SEED) -> Column:
-    return F.md5(F.concat(F.lit(f"{seed}|"), F.coalesce(doc_id.cast("string"), F.lit("null"))))
+def random_key(seed: str = SEED) -> Column:
+    return F.md5(F.concat(F.lit(f"{seed}|"), F.coalesce(F.col("doc_id").cast("string"), F.lit("null")), F.lit("|"), F.md5(F.coalesce("text", F.lit("")))))
 
 
 def sized(docs: DataFrame, seed: str = SEED) -> DataFrame:
@@ -42,7 +46,7 @@ def sized(docs: DataFrame, seed: str = SEED) -> DataFrame:
         "doc_id",
         F.concat(F.when(F.col("source").isNull(), "1").otherwise("0"), F.coalesce("source", F.lit(""))).alias("src"),
         word_count(F.col("text")).alias("size"),
-        random_key(F.col("doc_id"), seed).alias("rkey"),
+        random_key(seed).alias("rkey"),
     )
 
 
@@ -107,15 +111,11 @@ def mixed_rows(docs: DataFrame, seed: str = SEED, **options) -> DataFrame:
     per = cut.withColumn("epochs", epochs).withColumn("rest", goal - epochs * F.col("source_size"))
     last = F.max(F.when((F.col("before") < F.col("rest")) & (F.col("size") > 0), F.col("rkey")))
     facts = materialise(per.groupBy("src").agg(F.count("*").alias("n_rows"), F.max("epochs").alias("epochs"), F.coalesce(last, F.lit("")).alias("last")), "mix-cuts")
-    clash = {c: f"__doc_{i}" for i, c in enumerate(docs.columns)}
-    rows = docs.select(
-        *[F.col(f"`{c}`").alias(a) for c, a in clash.items()],
-        F.concat(F.when(F.col("source").isNull(), "1").otherwise("0"), F.coalesce("source", F.lit(""))).alias("src"),
-        random_key(F.col("doc_id"), seed).alias("rkey"),
-    )
-    found = lookup(rows, facts, ["src"], F.col("rkey"))
+    src = F.concat(F.when(F.col("source").isNull(), "1").otherwise("0"), F.coalesce("source", F.lit("")))
+    held, back = aliased(docs, src=src, rkey=random_key(seed))
+    found = lookup(held, facts, ["src"], F.col("rkey"))
     copies = (F.col("epochs") + F.when(F.col("rkey") <= F.col("last"), 1).otherwise(0)).cast("int")
-    return found.withColumn("__copy", F.explode(F.array_repeat(F.lit(1), copies))).select(*[F.col(a).alias(c) for c, a in clash.items()])
+    return found.withColumn("__copy", F.explode(F.array_repeat(F.lit(1), copies))).select(back)
 
 
 def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -126,7 +126,7 @@ OP5_SQL = r"""
 WITH s AS (
   SELECT doc_id, (CASE WHEN source IS NULL THEN '1' ELSE '0' END) || coalesce(source, '') AS src,
          coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0)::BIGINT AS size,
-         md5('mix|' || coalesce(doc_id::VARCHAR, 'null')) AS rkey
+         md5('mix|' || coalesce(doc_id::VARCHAR, 'null') || '|' || md5(coalesce(text, ''))) AS rkey
   FROM documents
 ), p AS (
   SELECT src, sum(size)::BIGINT AS source_size,

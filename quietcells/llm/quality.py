@@ -13,7 +13,10 @@ the id (rows, not prefixes: whole texts are used); scoring covers every row.
 
 Defined cases: null and empty texts have no indicator and get the score of the
 intercept; rows without a label, or whose label is null, are scored but not learned
-from; a one-class or empty training set gives the share of label 1 (0.5 when empty).
+from; a one-class training set, or one of fewer than ten rows, gives the share of label 1
+(smoothed; 0.5 when empty); an id with several labels has the largest, an id with several rows
+is learned from once; equal texts get equal scores; a very long text is read in pieces; columns
+other than doc_id and text are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -203,7 +206,8 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> dict:
             found = [mark(t.as_py()).astype(np.uint16).tobytes() for t in b.column("text")]
             yield pa.RecordBatch.from_arrays([b.column("doc_id").cast(pa.int64()), b.column("quality").cast(pa.int32()), pa.array(found, pa.binary())], ["doc_id", "quality", "slots"])
 
-    got = sorted((r["doc_id"], r["quality"], bytes(r["slots"])) for r in sample.mapInArrow(slots, "doc_id long, quality int, slots binary").collect())
+    marked = sample.mapInArrow(slots, "doc_id long, quality int, slots binary").groupBy("doc_id").agg(F.max("quality").alias("quality"), F.min("slots").alias("slots"))
+    got = sorted((r["doc_id"], r["quality"], bytes(r["slots"])) for r in marked.where("doc_id is not null").collect())
     sets = [np.frombuffer(b, np.uint16).astype(np.int32) for _, _, b in got]
     return fit(sets, np.array([1.0 if q == 1 else -1.0 for _, q, _ in got]))
 

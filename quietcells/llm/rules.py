@@ -1,25 +1,30 @@
 """Quality rules: base statistics of every text and robust multivariate outliers.
 
 The statistics (words, characters, symbols, repeated lines, words in repeated windows)
-are transformed to a vector per document.  Per language and source, a minimum-covariance-
-determinant estimate is found by concentration steps: start from coordinate medians and
-median absolute deviations, keep the ``CORE`` share of documents with the smallest
-distances, take their mean and covariance, and repeat.  Each step lowers the
-determinant.  A document is rejected when its squared Mahalanobis distance exceeds
-``CUTOFF``; before, distances are scaled so that the group's median and its number of rows
-stand where a normal sample in its varying statistics has them.
+are transformed to a vector per document.  Per language and source, the minimum-
+covariance-determinant estimate is searched for from ``STARTS`` starts: coordinate medians
+with median absolute deviations, and the moments of small random subsets.  From each,
+concentration steps keep the ``CORE`` share of documents with the smallest distances and
+take their mean and covariance, until no group's determinant falls any more; of each
+group's results the one with the smallest determinant stays.  A document is rejected
+when its squared Mahalanobis distance exceeds ``CUTOFF``; before, distances are scaled so
+that the group's median and its number of rows stand where a normal sample in its varying
+statistics has them.
 
 DataFrame functions only.  Groups are aggregated, never gathered: medians and quantiles
 are exact over values rounded to a grid, so that their state is bounded, and Cholesky
-factors are column expressions.  A group is estimated on its own if it holds at least
-``MIN_ROWS`` rows, whatever the size of the table; smaller ones are pooled by language, and
-small pools together.  Parameters reach their rows by the skew-safe ``lookup``.
+factors are column expressions.  All starts of all groups advance in the same jobs.  A
+group is estimated on its own if it holds at least ``MIN_ROWS`` rows, whatever the size of
+the table; smaller ones are pooled by language, and small pools together.  Parameters
+reach their rows by the skew-safe ``lookup``.
 
 Defined cases: a null text has no word and fails the base rules; null language and
 source are groups of their own; texts that fail the base rules are left out of the
 estimates; variances have floors (``FLOORS``) near rounding noise, so constant statistics
 and groups of one row work, and a value off a constant statistic is an outlier; shares up
-to ``SLACK`` count as none; ties in distance are kept together; repeated rows count each; an empty table
+to ``SLACK`` count as none; ties in distance are kept together; repeated rows count each
+and share a verdict; a very long text is one row, so it must fit into a task; columns other
+than doc_id, text, lang and source are only carried, whatever their names; an empty table
 gives no rows.
 """
 
@@ -28,7 +33,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ._base import lookup, materialise, table
+from ._base import aliased, lookup, materialise, table
 
 SPACES = " \t\n\x0b\x0c\r"
 SYMBOLS = "#*$%&|<>"
@@ -37,7 +42,12 @@ MAX_REPEAT_PERCENT = 50
 WINDOW = 3
 
 CORE = 0.75
-STEPS = 4
+STARTS = 3
+#: Expected rows of a random start.
+SUBSET = 40
+#: Concentration ends when no logarithm of a determinant changed by more than SETTLED, or after MOST_STEPS.
+SETTLED = 0.01
+MOST_STEPS = 20
 MIN_ROWS = 100
 GRID = 64
 #: Smallest standard deviations of the transformed statistics, in the order of ``vector``; near rounding noise.
@@ -132,38 +142,30 @@ def _median(c: Column, q: float = 0.5) -> Column:
     return F.percentile(_on_grid(c), q)
 
 
-def distance(x: list[Column]) -> Column:
-    """Squared Mahalanobis distance from the mean m* by forward substitution with the Cholesky factor l**."""
-    z: list[Column] = []
-    for i in range(DIMS):
-        rest = x[i] - F.col(f"m{i}")
-        for k in range(i):
-            rest = rest - F.col(f"l{i}{k}") * z[k]
-        z.append(rest / F.col(f"l{i}{i}"))
-    total = z[0] * z[0]
-    for c in z[1:]:
-        total = total + c * c
-    return total
-
-
 def _with_distance(rows: DataFrame, params: DataFrame) -> DataFrame:
-    """Rows with d2; z0.. are columns of their own, so that no substitution is written out twice."""
-    held = materialise(lookup(rows, params, ["g"], _spread()), "rules-held")
-    for i in range(DIMS):
-        rest = F.col(X[i]) - F.col(f"m{i}")
-        for k in range(i):
-            rest = rest - F.col(f"l{i}{k}") * F.col(f"z{k}")
-        held = held.withColumn(f"z{i}", rest / F.col(f"l{i}{i}"))
-    total = F.lit(0.0)
-    for i in range(DIMS):
-        total = total + F.col(f"z{i}") * F.col(f"z{i}")
+    """Rows with d2, the squared Mahalanobis distance: w** whitens the deviations from m*."""
+    held = lookup(rows, params, ["g"], _spread())
+    z = [sum((F.col(f"w{i}{k}") * (F.col(X[k]) - F.col(f"m{k}")) for k in range(i + 1)), F.lit(0.0)) for i in range(DIMS)]
     # Distances lie on a logarithmic grid of bounded size.
-    return held.withColumn("d2", total).withColumn("step", F.floor(F.log1p(F.least(total, F.lit(1e12))) * GRID))
+    held = held.withColumn("d2", sum((F.pow(c, F.lit(2.0)) for c in z), F.lit(0.0)))
+    return held.withColumn("step", F.floor(F.log1p(F.least(F.col("d2"), F.lit(1e12))) * GRID))
+
+
+def _moments(rows: DataFrame) -> DataFrame:
+    """Counts, sums and sums of products per group."""
+    return rows.groupBy("g").agg(
+        F.count("*").alias("n"),
+        *[F.sum(c).alias(f"s{i}") for i, c in enumerate(X)],
+        *[F.sum(F.col(X[i]) * F.col(X[k])).alias(f"c{i}{k}") for i in range(DIMS) for k in range(i + 1)],
+    )
+
+
+PARAMS = ["df", "logdet", *[f"m{i}" for i in range(DIMS)], *[f"w{i}{k}" for i in range(DIMS) for k in range(i + 1)]]
 
 
 def _factor(sums: DataFrame) -> DataFrame:
-    """Mean and Cholesky factor per group from counts, sums and sums of products."""
-    out, varies = sums, []
+    """Mean, inverse Cholesky factor and determinant per group (g, n_rows) from its moments; floors take effect only where a variance lies below them."""
+    out, varies, logdet = sums, [], F.lit(0.0)
     for i in range(DIMS):
         out = out.withColumn(f"m{i}", F.col(f"s{i}") / F.col("n"))
     for i in range(DIMS):
@@ -176,30 +178,51 @@ def _factor(sums: DataFrame) -> DataFrame:
                 c = c - F.col(f"l{i}{j}") * F.col(f"l{k}{j}")
             c = F.sqrt(F.greatest(c, F.lit(1e-9))) if i == k else c / F.col(f"l{k}{k}")
             out = out.withColumn(f"l{i}{k}", c)
-    return out.withColumn("df", sum(varies, F.lit(0))).select("g", "n_rows", "df", *[f"m{i}" for i in range(DIMS)], *[f"l{i}{k}" for i in range(DIMS) for k in range(i + 1)])
+        logdet = logdet + 2 * F.log(F.col(f"l{i}{i}"))
+        for k in range(i + 1):
+            inverse = F.lit(1.0) if i == k else -sum((F.col(f"l{i}{j}") * F.col(f"w{j}{k}") for j in range(k, i)), F.lit(0.0))
+            out = out.withColumn(f"w{i}{k}", inverse / F.col(f"l{i}{i}"))
+    return out.withColumn("df", sum(varies, F.lit(0))).withColumn("logdet", logdet).select("g", "n_rows", *PARAMS)
+
+
+def _starts(base: DataFrame, middle: DataFrame) -> DataFrame:
+    """Parameters of every start of every group; g is the start's number before the group's name."""
+    mads = lookup(base, middle, ["g"], _spread()).groupBy("g").agg(*[_median(F.abs(F.col(c) - F.col(f"m{i}"))).alias(f"a{i}") for i, c in enumerate(X)])
+    scale = [(F.lit(1.0) / F.greatest(F.col(f"a{i}") * 1.4826, F.lit(FLOORS[i]))).alias(f"w{i}{i}") if i == k else F.lit(0.0).alias(f"w{i}{k}") for i in range(DIMS) for k in range(i + 1)]
+    plain = middle.join(mads, "g").select(_tried("g", F.lit(0)).alias("g"), "n_rows", F.lit(DIMS).alias("df"), F.lit(float("inf")).alias("logdet"), *[f"m{i}" for i in range(DIMS)], *scale)
+    known = lookup(base, middle.select("g", "n_rows", "n"), ["g"], _spread())
+    drawn = known.withColumn("start", F.explode(F.array(*[F.lit(k) for k in range(1, STARTS)])))
+    drawn = drawn.where(F.pmod(F.xxhash64("start", _spread()), F.lit(1 << 30)) * F.col("n") < F.lit(SUBSET << 30)).withColumn("g", _tried("g", F.col("start")))
+    sizes = middle.select(F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(1, STARTS)])).alias("g"), "n_rows")
+    return plain.unionByName(_factor(_moments(drawn).join(sizes, "g")))
+
 
+def _tried(group: str, start: Column) -> Column:
+    return F.concat(start.cast("string"), F.lit("#"), F.col(group))
 
-def estimates(rows: DataFrame, steps: int = STEPS) -> DataFrame:
-    """Per group: mean, Cholesky factor of the covariance and the correction of distances."""
-    base = rows.where(~F.col("base_failed"))
+
+def estimates(rows: DataFrame, most_steps: int = MOST_STEPS) -> DataFrame:
+    """Per group: mean, inverse Cholesky factor of the covariance, its determinant and the correction of distances."""
+    base = rows.where(~F.col("base_failed")).select("g", "doc_id", *X)
     # n_rows is the number of all rows of a group, n of those that pass the base rules.
     sizes = rows.groupBy("g").agg(F.count("*").alias("n_rows"))
     medians = base.groupBy("g").agg(F.count("*").alias("n"), *[_median(F.col(c)).alias(f"m{i}") for i, c in enumerate(X)])
     middle = materialise(sizes.join(medians, "g"), "rules-median")
-    mads = lookup(base, middle, ["g"], _spread()).groupBy("g").agg(*[_median(F.abs(F.col(c) - F.col(f"m{i}"))).alias(f"a{i}") for i, c in enumerate(X)])
-    start = [F.greatest(F.col(f"a{i}") * 1.4826, F.lit(FLOORS[i])).alias(f"l{i}{i}") if i == k else F.lit(0.0).alias(f"l{i}{k}") for i in range(DIMS) for k in range(i + 1)]
-    params = materialise(middle.join(mads, "g").select("g", "n_rows", *[f"m{i}" for i in range(DIMS)], *start), "rules-start")
-    for n in range(steps):
-        held = _with_distance(base, params)
-        core = held.groupBy("g").agg(F.percentile("step", CORE).alias("top"))
-        core = materialise(middle.select("g", "n_rows").join(core, "g"), f"rules-core-{n}")
-        near = lookup(held.select("g", "step", "doc_id", *X), core, ["g"], _spread()).where(F.col("step") <= F.col("top"))
-        sums = near.groupBy("g").agg(
-            F.count("*").alias("n"),
-            *[F.sum(c).alias(f"s{i}") for i, c in enumerate(X)],
-            *[F.sum(F.col(X[i]) * F.col(X[k])).alias(f"c{i}{k}") for i in range(DIMS) for k in range(i + 1)],
-        )
-        params = materialise(_factor(middle.select("g", "n_rows").join(sums, "g")), f"rules-step-{n}")
+    params = materialise(_starts(base, middle), "rules-starts")
+    tries = base.withColumn("g", F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(STARTS)])))
+    for n in range(most_steps):
+        near = _with_distance(tries, params).select("g", "step", "doc_id", *X)
+        core = near.groupBy("g").agg(F.percentile("step", CORE).alias("top"))
+        core = materialise(params.select("g", "n_rows").join(core, "g"), f"rules-core-{n}")
+        kept = lookup(near, core, ["g"], _spread()).where(F.col("step") <= F.col("top"))
+        before, params = params, materialise(_factor(params.select("g", "n_rows").join(_moments(kept), "g")), f"rules-step-{n}")
+        change = F.max(F.abs(F.col("logdet") - F.col("was")))
+        if (params.join(before.select("g", F.col("logdet").alias("was")), "g").agg(change).first()[0] or 0.0) <= SETTLED:
+            break
+    group = F.substring_index("g", "#", 1)
+    best = F.min_by(F.struct("n_rows", *PARAMS), F.struct(F.round("logdet", 6), group))
+    params = params.groupBy(F.expr("substr(g, length(substring_index(g, '#', 1)) + 2)").alias("g")).agg(best.alias("best")).select("g", "best.*")
+    params = materialise(params, "rules-best")
     halves = _with_distance(base, params).groupBy("g").agg(F.percentile("step", 0.5).alias("half"))
     df = F.greatest(F.lit(1), F.col("df"))
     of = lambda values: F.get(F.array(*[F.lit(v) for v in values]), df - 1)
@@ -226,9 +249,9 @@ def verdicts(docs: DataFrame) -> DataFrame:
 
 def filtered(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that the rules keep."""
-    keep = verdicts(docs).where("kept").select(F.coalesce("doc_id", F.lit(-1)).alias("__id"), F.col("row_key").alias("__key")).distinct()
-    rows = docs.withColumn("__id", F.coalesce("doc_id", F.lit(-1))).withColumn("__key", F.xxhash64("doc_id", "text"))
-    return rows.join(keep, ["__id", "__key"], "left_semi").select(docs.columns)
+    keep = verdicts(docs).where("kept").select(F.coalesce("doc_id", F.lit(-1)).alias("id"), F.col("row_key").alias("key")).distinct()
+    held, back = aliased(docs, id=F.coalesce("doc_id", F.lit(-1)), key=F.xxhash64("doc_id", "text"))
+    return held.join(keep, ["id", "key"], "left_semi").select(back)
 
 
 def op9_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -16,9 +16,15 @@ linked to the smallest fingerprint at each of them, which is linear in their num
 Components are found over distinct fingerprints by alternating star contractions, in
 rounds written to the shared folder; nothing is collected.
 
+Texts that share 0.8 of their 5-word shingles, rather than close fingerprints, are the
+subject of ``widehash``, which uses the same kind of index.
+
 Defined cases: null and wordless texts have fingerprint zero and link like any other;
-texts of one or two words have one shingle, the whole sequence; exact copies share a
-fingerprint; a component whose documents all have null ids has a null component id.
+texts of one or two words have one shingle, the whole sequence; a very long text must fit
+into a task; exact copies and repeated rows share a fingerprint; a component whose documents
+all have null ids has a null component id; ties for a kept row go to the smallest id, then
+to any one of its equal texts; columns other than doc_id and text are only carried, whatever
+their names; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -30,10 +36,9 @@ import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ._base import lookup, materialise, small_batches, table
+from ._base import aliased, lookup, materialise, small_batches, table
 
 SHINGLE = 3
 SEED = 42
@@ -105,9 +110,8 @@ def links(nodes: DataFrame, radius: int = RADIUS, long_list: int = LONG) -> Data
         raise ValueError("the index is laid out for a radius of two bits")
     posted = _postings(nodes)
     # Counting first keeps long lists out of the gathering below: a list is gathered only when it is short.
-    lists = materialise(posted.groupBy("slot", "key").agg(F.count("*").alias("n")).where("n > 1"), "simhash-lists")
-    placed = posted.join(lists, ["slot", "key"])
-    placed = materialise(placed, "simhash-postings")
+    lists = materialise(posted.groupBy("slot", "key").agg(F.count("*").alias("n_rows")).where("n_rows > 1").withColumn("n", F.col("n_rows")), "simhash-lists")
+    placed = materialise(lookup(posted, lists, ["slot", "key"], F.col("fp")).where("n is not null"), "simhash-postings")
     short = placed.where(F.col("n") <= long_list).groupBy("slot", "key").agg(F.sort_array(F.collect_list("fp")).alias("fps"))
     pairs = (
         short.select(F.posexplode("fps").alias("i", "a"), "fps")
@@ -153,9 +157,9 @@ def grouped(docs: DataFrame) -> DataFrame:
     prints = materialise(fingerprints(docs), "simhash-fp")
     nodes = materialise(prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"), F.count("*").alias("n_rows")), "simhash-nodes")
     found = components(links(nodes.select("fp")))
-    rooted = nodes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    facts = materialise(rooted.join(least, "root").select("fp", "n_rows", "root", "component_id"), "simhash-facts")
+    rooted = materialise(nodes.join(found.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "simhash-rooted")
+    least = materialise(rooted.groupBy("root").agg(F.min("first_id").alias("component_id"), F.count("*").alias("n_rows")), "simhash-least")
+    facts = materialise(lookup(rooted, least, ["root"], F.col("fp")).select("fp", "n_rows", "root", "component_id"), "simhash-facts")
     return lookup(prints, facts, ["fp"], F.col("row_key"))
 
 
@@ -168,11 +172,10 @@ def one_of_each(docs: DataFrame, groups: DataFrame) -> DataFrame:
     """One row of ``docs`` for each root of ``groups``: that with the smallest doc_id; of several with that id, one."""
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "row_key")
     best = groups.groupBy("root").agg(F.min(order).alias("best")).select("best.doc_id", "best.row_key")
-    keep = best.select(F.coalesce("doc_id", F.lit(-1)).alias("__id"), F.col("row_key").alias("__key"))
-    rows = docs.withColumn("__id", F.coalesce("doc_id", F.lit(-1))).withColumn("__key", F.xxhash64("doc_id", "text"))
-    kept = rows.join(keep, ["__id", "__key"], "left_semi")
-    once = W.partitionBy("__id", "__key").orderBy("__id")
-    return kept.withColumn("__n", F.row_number().over(once)).where("__n = 1").select(docs.columns)
+    keep = best.select(F.coalesce("doc_id", F.lit(-1)).alias("id"), F.col("row_key").alias("key"))
+    held, back = aliased(docs, id=F.coalesce("doc_id", F.lit(-1)), key=F.xxhash64("doc_id", "text"))
+    # Repeated rows are dropped by partial aggregation, before they meet in a task.
+    return held.join(keep, ["id", "key"], "left_semi").dropDuplicates(["id", "key"]).select(back)
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -14,7 +14,7 @@ import pytest
 from quietcells import _tokenizer_assets
 from pyspark.sql import functions as F
 
-from quietcells.llm import chat, langid, media, mixing, pieces, quality, rules, similar, simhash, tokenbin, warc
+from quietcells.llm import chat, langid, media, mixing, pieces, quality, rules, simhash, tokenbin, warc, widehash
 from quietcells.llm.queries import oracle_sql, queries
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long"
@@ -402,23 +402,57 @@ def test_dedup(spark, odd, docs):
     assert simhash.dedup(odd.limit(0)).count() == 0
 
 
+def near_pairs(rows: list[tuple[int, str | None]], least: float = 0.8) -> tuple[dict, list]:
+    """Brute force: the smallest id of each set of shingles, and the pairs of different sets that reach the similarity."""
+    sets = {d: frozenset(widehash.shingles(t).tolist()) for d, t in rows}
+    first: dict = {}
+    for d in sorted(sets):
+        first.setdefault(sets[d], d)
+    return first, [(a, b) for s, a in first.items() for t, b in first.items() if a < b and least * max(len(s), len(t)) <= min(len(s), len(t)) and len(s & t) >= least * len(s | t)]
+
+
+def test_wide_fingerprints():
+    """Equal positional bytes are as frequent as the Jaccard similarity says."""
+    rng = np.random.default_rng(11)
+    for share in (0.5, 0.8, 0.95):
+        both = rng.integers(0, 1 << 63, int(2000 * share)).astype(np.uint64)
+        a, b = (np.unique(np.concatenate((both, rng.integers(0, 1 << 63, (2000 - len(both)) // 2).astype(np.uint64)))) for _ in "ab")
+        x, y = (np.frombuffer(widehash.fingerprint(s), np.uint8) for s in (a, b))
+        assert (x == y).mean() == pytest.approx(widehash.jaccard(a, b), abs=0.13)
+    assert widehash.fingerprint(np.empty(0, np.uint64)) == b""
+
+
 def test_near_copies(spark, odd, docs, texts):
     """No two of the kept documents share 0.8 of their shingles, and only members of such pairs are dropped."""
     import corpus_pipeline as p
 
-    sets = {d: frozenset(similar.shingles(t).tolist()) for d, t, _ in texts}
-    first = {}
-    for d in sorted(sets):
-        first.setdefault(sets[d], d)
-    near = [(a, b) for s, a in first.items() for t, b in first.items() if a < b and 0.8 * max(len(s), len(t)) <= min(len(s), len(t)) and len(s & t) >= 0.8 * len(s | t)]
+    first, near = near_pairs([(d, t) for d, t, _ in texts])
     assert len(near) >= 5
-    stages = dict(p.STAGES)
-    kept = {r.doc_id for r in stages["near_dedup"](spark, stages["near_copies"](spark, docs, SF), SF).collect()}
-    assert not [x for x in near if kept.issuperset(x)]
-    alone = set(first.values()) - {b for _, b in near}
-    assert {r.doc_id for r in similar.dedup(docs).collect()} == alone
-    assert similar.dedup(odd).columns == odd.columns and similar.dedup(odd).where("doc_id = 1").count() == 1
-    assert similar.dedup(odd.limit(0)).count() == 0
+    kept = {r.doc_id for r in dict(p.STAGES)["near_dedup"](spark, docs, SF).collect()}
+    assert kept == set(first.values()) - {b for _, b in near}
+    some = widehash.dedup(odd)
+    assert some.columns == odd.columns and some.where("doc_id = 1").count() == 1
+    assert widehash.dedup(odd.limit(0)).count() == 0
+
+
+@pytest.mark.parametrize("long_list", [1, 24])
+def test_a_large_group_of_near_copies(spark, long_list):
+    """Edited copies of a few texts, in long posting lists: one of each group stays, clean texts stay."""
+    rng = np.random.default_rng(12)
+    words = [f"w{i}" for i in range(3000)]
+    rows = []
+    for g in range(3):
+        base = rng.choice(words, 300)
+        for k in range(70):
+            copy = base.copy()
+            copy[rng.integers(0, 300, rng.integers(0, 4))] = "edit"
+            rows.append((1000 * g + k, " ".join(copy)))
+    rows += [(9000 + i, " ".join(rng.choice(words, 120))) for i in range(60)]
+    found = widehash.grouped(spark.createDataFrame(rows, "doc_id long, text string"), long_list=long_list).collect()
+    roots: dict = {}
+    for r in found:
+        roots.setdefault(r.root, set()).add(r.doc_id if r.doc_id >= 9000 else r.doc_id // 1000)
+    assert all(len(v) == 1 for v in roots.values()) and len(roots) == 63
 
 
 # --- 9
@@ -447,26 +481,75 @@ def test_rule_counts(spark, docs, texts, odd):
     assert rules.verdicts(odd.limit(0)).count() == 0 and rules.filtered(odd).columns == odd.columns
 
 
+def concentrated(x: np.ndarray, rng: np.random.Generator, starts: int) -> tuple[float, np.ndarray, np.ndarray]:
+    """Brute force: the smallest determinant over many starts, each concentrated until it settles."""
+    floor = np.diag(np.array(rules.FLOORS) ** 2)
+
+    def moments(some):
+        cov = np.cov(some.T, bias=True)
+        return some.mean(axis=0), cov + np.diag(np.maximum(0, np.diag(floor) - np.diag(cov)))
+
+    best = None
+    for k in range(starts):
+        if k:
+            m, cov = moments(x[rng.choice(len(x), min(len(x), 40), replace=False)])
+        else:
+            m = np.median(x, axis=0)
+            cov = np.diag(np.maximum(1.4826 * np.median(np.abs(x - m), axis=0), rules.FLOORS) ** 2)
+        for _ in range(40):
+            d2 = np.einsum("ij,jk,ik->i", x - m, np.linalg.pinv(cov), x - m)
+            m, cov = moments(x[d2 <= np.percentile(d2, 100 * rules.CORE)])
+        det = np.linalg.slogdet(cov)[1]
+        if best is None or det < best[0]:
+            best = det, m, cov
+    return best
+
+
 def test_robust_estimate(spark):
-    """Concentration steps against a plain computation, with a fifth of gross outliers."""
+    """The estimate against brute force, with a fifth of gross outliers that lie together."""
     rng = np.random.default_rng(6)
-    x = rng.normal(0, 1, (400, rules.DIMS)) * 2 + 5
-    x[:80] += 40
+    x = rng.normal(0, 1, (400, rules.DIMS)) @ rng.normal(0, 1, (rules.DIMS, rules.DIMS)) + 5
+    x[:80] = rng.normal(0, 0.2, (80, rules.DIMS)) + 25
     rows = spark.createDataFrame([(i, "en", "s", False, *map(float, v)) for i, v in enumerate(x)], "doc_id long, lang string, source string, base_failed boolean, " + ", ".join(f"{c} double" for c in rules.X))
     p = rules.estimates(rules.grouped(rows)).collect()
     assert len(p) == 1
-    grid = lambda v: np.floor(v * 64 + 0.5) / 64
-    med = np.median(grid(x), axis=0)
-    cov = np.diag(np.maximum(1.4826 * np.median(grid(np.abs(x - med)), axis=0), rules.FLOORS) ** 2)
-    m = med
-    for _ in range(rules.STEPS):
-        d2 = np.einsum("ij,jk,ik->i", x - m, np.linalg.inv(cov), x - m)
-        step = np.floor(np.log1p(d2) * 64)
-        core = x[step <= np.percentile(step, 75)]
-        m, cov = core.mean(axis=0), np.cov(core.T, bias=True) + np.diag(np.array(rules.FLOORS) ** 2)
-    assert [p[0][f"m{i}"] for i in range(rules.DIMS)] == pytest.approx(m.tolist(), rel=1e-6)
-    assert p[0]["l00"] ** 2 == pytest.approx(cov[0, 0], rel=1e-6)
-    assert np.abs(m - 5).max() < 0.5
+    det, m, cov = concentrated(x, rng, 60)
+    assert p[0]["logdet"] < det + 0.1
+    assert np.abs(np.array([p[0][f"m{i}"] for i in range(rules.DIMS)]) - m).max() < 0.3 and np.abs(m - 5).max() < 1
+
+
+def test_rule_verdicts_against_brute_force(spark, docs, texts):
+    """``kept`` of the whole query, from plain counts, plain groups and a plain search."""
+    rng = np.random.default_rng(3)
+    meta = {r.doc_id: (r.lang, r.source) for r in docs.select("doc_id", "lang", "source").collect()}
+    vectors, failed = {}, set()
+    for d, t, _ in texts:
+        n, chars, symbols, dup, again = slow_counts(t)
+        lines = len([x for x in (t or "").split("\n") if x.strip(" \t\x0b\x0c\r")])
+        over = [max(0.0, 100 * c / max(1, of) - s) for c, of, s in zip((symbols, dup, again), (chars, lines, n), rules.SLACK)]
+        vectors[d] = [np.log(max(1, chars) / max(1, n)), *np.log1p(over), np.log1p(n)]
+        if n < 50 or 100 * again > 50 * n:
+            failed.add(d)
+    pairs: dict = {}
+    for d in vectors:
+        if d not in failed:
+            pairs.setdefault(meta[d], []).append(d)
+    groups: dict = {}
+    for (lang, source), members in pairs.items():
+        pool = sum(len(v) for (other, _), v in pairs.items() if other == lang and len(v) < rules.MIN_ROWS)
+        key = (lang, source) if len(members) >= rules.MIN_ROWS else (lang,) if pool >= rules.MIN_ROWS else ()
+        groups.setdefault(key, []).extend(members)
+    want = dict.fromkeys(failed, False)
+    for members in groups.values():
+        x = np.array([vectors[d] for d in members])
+        _, m, cov = concentrated(x, rng, 30)
+        d2 = np.einsum("ij,jk,ik->i", x - m, np.linalg.pinv(cov), x - m)
+        df, n = max(1, int((np.diag(cov) > 1.0001 * np.array(rules.FLOORS) ** 2).sum())), len(x)
+        scale = max(1.0, np.median(d2) / rules.CHI2_MEDIAN[df - 1]) * max(1.0, (n * n - 1) / (n * max(1, n - df)))
+        want.update(zip(members, (d2 / scale <= rules.CHI2_FAR[df - 1]).tolist()))
+    got = {r.doc_id: r.kept for r in queries()["op9_rules"](spark, SF).collect()}
+    assert got.keys() == want.keys()
+    assert sum(got[d] != want[d] for d in want) <= 0.01 * len(want)
 
 
 def test_planted_outliers_of_each_statistic(spark):
@@ -546,14 +629,18 @@ def test_pipeline(spark, odd):
         docs = p.materialise(stage(spark, docs, SF), "t")
         assert docs.columns == ["doc_id", "text", "lang", "source", "n_chars"]
         if name == "near_dedup":
-            prints = {r.doc_id: r.fp for r in simhash.grouped(before).collect()}
-            assert {r.doc_id for r in docs.collect()} == set(brute_groups(prints).values())
+            first, near = near_pairs([(r.doc_id, r.text) for r in before.collect()])
+            assert {r.doc_id for r in docs.collect()} == set(first.values()) - {b for _, b in near}
         before = docs
     assert found.groupBy("doc_id").count().exceptAll(docs.groupBy("doc_id").count()).count() == 0
     for name, stage in p.STAGES:
-        stage(spark, odd, SF).count()
-        stage(spark, odd.limit(0), SF).count()
-        stage(spark, odd.withColumns({"bucket": F.lit(1), "size": F.lit(2), "g": F.lit(3), "src": F.lit("x"), "fp": F.lit(4)}), SF).count()
+        assert stage(spark, odd.limit(0), SF).count() == 0
+        names = "bucket size g src fp score lang_pred spans ids exact n_pieces row_key kept id key print node root n_rows n d2 step distance target rkey epochs last __text __copy __id __key".split()
+        clashing = odd.withColumns({c: F.lit(f"own {c}") for c in names})
+        found = stage(spark, clashing, SF)
+        found.collect()
+        own = [c for c in names if name != "encode_pieces" or c not in ("ids", "exact", "n_pieces")]
+        assert found.where(F.greatest(*[(F.col(c) != f"own {c}").cast("int") for c in own]) > 0).count() == 0
 
 
 def test_manifest_of_queries():
