@@ -59,15 +59,16 @@ def small_batches(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
 
 
-def lookup(rows: DataFrame, facts: DataFrame, key: Sequence[str], spread: Column) -> DataFrame:
+def lookup(rows: DataFrame, facts: DataFrame, key: Sequence[str], spread: Column, total: int | None = None) -> DataFrame:
     """Left-join ``facts`` (one row per key, with ``n_rows`` = its rows, materialised) onto ``rows``.
 
     Fewer than ``HEAVY`` keys can own over 1/HEAVY of the rows each: those facts are
     broadcast (a proven bound) and their rows are salted through the shuffled join that
     serves all other keys.  ``spread`` is any expression that differs between rows.
-    Key columns must not be null.
+    Key columns must not be null.  ``total`` is the sum of ``n_rows`` where the caller knows it.
     """
-    total = facts.agg(F.sum("n_rows")).first()[0] or 0
+    if total is None:
+        total = facts.agg(F.sum("n_rows")).first()[0] or 0
     values = [c for c in facts.columns if c not in key and c != "n_rows"]
     held = F.struct(*[F.col(c) for c in values]) if values else F.lit(True)
     heavy = facts.where(F.col("n_rows") * HEAVY > total).select(*key, held.alias("__heavy"))

@@ -6,7 +6,8 @@ covariance-determinant estimate is searched for from ``STARTS`` starts: coordina
 with median absolute deviations, and the moments of small random subsets.  From each,
 concentration steps keep the ``CORE`` share of documents with the smallest distances and
 take their mean and covariance, until no group's determinant falls any more; of each
-group's results the one with the smallest determinant stays.  A document is rejected
+group's results the one with the smallest determinant stays.  A step is one pass: moments
+are summed up by group and by distance on a grid, and the nearest sums make the core.  A document is rejected
 when its squared Mahalanobis distance exceeds ``CUTOFF``; before, distances are scaled so
 that the group's median and its number of rows stand where a normal sample in its varying
 statistics has them.
@@ -31,6 +32,7 @@ gives no rows.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ._base import aliased, lookup, materialise, table
@@ -45,9 +47,9 @@ CORE = 0.75
 STARTS = 3
 #: Expected rows of a random start.
 SUBSET = 40
-#: Concentration ends when no logarithm of a determinant changed by more than SETTLED, or after MOST_STEPS.
+#: Concentration ends when the logarithm of no determinant fell by more than SETTLED, at the latest after MOST_STEPS.
 SETTLED = 0.01
-MOST_STEPS = 20
+MOST_STEPS = 30
 MIN_ROWS = 100
 GRID = 64
 #: Smallest standard deviations of the transformed statistics, in the order of ``vector``; near rounding noise.
@@ -142,24 +144,38 @@ def _median(c: Column, q: float = 0.5) -> Column:
     return F.percentile(_on_grid(c), q)
 
 
-def _with_distance(rows: DataFrame, params: DataFrame) -> DataFrame:
+def _with_distance(rows: DataFrame, params: DataFrame, total: int | None = None) -> DataFrame:
     """Rows with d2, the squared Mahalanobis distance: w** whitens the deviations from m*."""
-    held = lookup(rows, params, ["g"], _spread())
+    held = lookup(rows, params, ["g"], _spread(), total)
     z = [sum((F.col(f"w{i}{k}") * (F.col(X[k]) - F.col(f"m{k}")) for k in range(i + 1)), F.lit(0.0)) for i in range(DIMS)]
     # Distances lie on a logarithmic grid of bounded size.
     held = held.withColumn("d2", sum((F.pow(c, F.lit(2.0)) for c in z), F.lit(0.0)))
     return held.withColumn("step", F.floor(F.log1p(F.least(F.col("d2"), F.lit(1e12))) * GRID))
 
 
-def _moments(rows: DataFrame) -> DataFrame:
+MOMENTS = ["n", *[f"s{i}" for i in range(DIMS)], *[f"c{i}{k}" for i in range(DIMS) for k in range(i + 1)]]
+
+
+def _moments(rows: DataFrame, *by: str) -> DataFrame:
     """Counts, sums and sums of products per group."""
-    return rows.groupBy("g").agg(
+    return rows.groupBy(*by).agg(
         F.count("*").alias("n"),
         *[F.sum(c).alias(f"s{i}") for i, c in enumerate(X)],
         *[F.sum(F.col(X[i]) * F.col(X[k])).alias(f"c{i}{k}") for i in range(DIMS) for k in range(i + 1)],
     )
 
 
+def _concentrated(rows: DataFrame, params: DataFrame, total: int) -> DataFrame:
+    """Parameters of the core that the given parameters choose in each group."""
+    # At most one row for each group and step of the distance grid, however many rows there are.
+    bins = _moments(_with_distance(rows, params, total).where(F.col("step").isNotNull()), "g", "step")
+    whole = W.partitionBy("g")
+    nearer = F.coalesce(F.sum("n").over(whole.orderBy("step").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
+    core = bins.withColumn("nearer", nearer).withColumn("all", F.sum("n").over(whole)).where(F.col("nearer") < CORE * F.col("all"))
+    sums = core.groupBy("g").agg(*[F.sum(c).alias(c) for c in MOMENTS])
+    return _factor(params.select("g", "n_rows").join(sums, "g"))
+
+
 PARAMS = ["df", "logdet", *[f"m{i}" for i in range(DIMS)], *[f"w{i}{k}" for i in range(DIMS) for k in range(i + 1)]]
 
 
@@ -194,7 +210,8 @@ def _starts(base: DataFrame, middle: DataFrame) -> DataFrame:
     drawn = known.withColumn("start", F.explode(F.array(*[F.lit(k) for k in range(1, STARTS)])))
     drawn = drawn.where(F.pmod(F.xxhash64("start", _spread()), F.lit(1 << 30)) * F.col("n") < F.lit(SUBSET << 30)).withColumn("g", _tried("g", F.col("start")))
     sizes = middle.select(F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(1, STARTS)])).alias("g"), "n_rows")
-    return plain.unionByName(_factor(_moments(drawn).join(sizes, "g")))
+    # What a start begins with is no core yet, so its determinant does not count.
+    return plain.unionByName(_factor(_moments(drawn, "g").join(sizes, "g")).withColumn("logdet", F.lit(float("inf"))))
 
 
 def _tried(group: str, start: Column) -> Column:
@@ -208,21 +225,19 @@ def estimates(rows: DataFrame, most_steps: int = MOST_STEPS) -> DataFrame:
     sizes = rows.groupBy("g").agg(F.count("*").alias("n_rows"))
     medians = base.groupBy("g").agg(F.count("*").alias("n"), *[_median(F.col(c)).alias(f"m{i}") for i, c in enumerate(X)])
     middle = materialise(sizes.join(medians, "g"), "rules-median")
-    params = materialise(_starts(base, middle), "rules-starts")
+    best = params = materialise(_starts(base, middle), "rules-starts")
     tries = base.withColumn("g", F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(STARTS)])))
+    total = params.agg(F.sum("n_rows")).first()[0] or 0
+    least = lambda rows: rows.groupBy("g").agg(F.min_by(F.struct("n_rows", *PARAMS), "logdet").alias("p")).select("g", "p.*")
     for n in range(most_steps):
-        near = _with_distance(tries, params).select("g", "step", "doc_id", *X)
-        core = near.groupBy("g").agg(F.percentile("step", CORE).alias("top"))
-        core = materialise(params.select("g", "n_rows").join(core, "g"), f"rules-core-{n}")
-        kept = lookup(near, core, ["g"], _spread()).where(F.col("step") <= F.col("top"))
-        before, params = params, materialise(_factor(params.select("g", "n_rows").join(_moments(kept), "g")), f"rules-step-{n}")
-        change = F.max(F.abs(F.col("logdet") - F.col("was")))
-        if (params.join(before.select("g", F.col("logdet").alias("was")), "g").agg(change).first()[0] or 0.0) <= SETTLED:
+        params = materialise(_concentrated(tries, params, total), f"rules-step-{n}")
+        fell = best.select("g", F.col("logdet").alias("was")).join(params, "g").agg(F.max(F.col("was") - F.col("logdet"))).first()[0]
+        best = materialise(least(best.unionByName(params)), f"rules-least-{n}")
+        if fell is None or fell <= SETTLED:
             break
-    group = F.substring_index("g", "#", 1)
-    best = F.min_by(F.struct("n_rows", *PARAMS), F.struct(F.round("logdet", 6), group))
-    params = params.groupBy(F.expr("substr(g, length(substring_index(g, '#', 1)) + 2)").alias("g")).agg(best.alias("best")).select("g", "best.*")
-    params = materialise(params, "rules-best")
+    name = F.expr("substr(g, length(substring_index(g, '#', 1)) + 2)")
+    chosen = F.min_by(F.struct("n_rows", *PARAMS), F.struct(F.round("logdet", 6), F.substring_index("g", "#", 1)))
+    params = materialise(best.groupBy(name.alias("name")).agg(chosen.alias("p")).select(F.col("name").alias("g"), "p.*"), "rules-best")
     halves = _with_distance(base, params).groupBy("g").agg(F.percentile("step", 0.5).alias("half"))
     df = F.greatest(F.lit(1), F.col("df"))
     of = lambda values: F.get(F.array(*[F.lit(v) for v in values]), df - 1)

@@ -16,7 +16,9 @@ smallest page_id are all responses; no pages make no archive and no rows.
 
 from __future__ import annotations
 
+import base64
 import hashlib
+import re
 import urllib.parse
 import zlib
 from collections.abc import Iterator
@@ -147,7 +149,28 @@ def records(file: pa.NativeFile, start: int, end: int) -> Iterator[tuple[int, di
 
 
 def _number(name: str | None) -> int | None:
-    return int(name.removeprefix("<urn:page:").removesuffix(">")) if name else None
+    """The page id in a record id of this writer; other writers' ids hold none."""
+    number = (name or "").removeprefix("<urn:page:").removesuffix(">")
+    return int(number) if re.fullmatch(r"-?[0-9]{1,18}", number) else None
+
+
+def _checked(told: str, payload: bytes) -> bool:
+    """Does a payload match a digest label?  Labels of unknown algorithms and encodings are not held against it."""
+    name, _, value = told.partition(":")
+    try:
+        digest = hashlib.new(name.strip().lower().replace("-", ""), payload)
+    except ValueError:
+        return True
+    value = value.strip()
+    if len(value) == 2 * digest.digest_size:
+        return value.lower() == digest.hexdigest()
+    return len(value.rstrip("=")) != -(-digest.digest_size * 8 // 5) or value.rstrip("=").upper() == base64.b32encode(digest.digest()).decode().rstrip("=")
+
+
+def _payload(block: bytes) -> bytes:
+    """The body of an HTTP response, its transfer encodings left as they are; a block without HTTP headers is its own payload."""
+    head, mark, body = block.partition(b"\r\n\r\n")
+    return body if mark and head.startswith(b"HTTP/") else block
 
 
 def splits(files: DataFrame, size: int = SPLIT) -> DataFrame:
@@ -169,19 +192,19 @@ def read(files: DataFrame, html: bool = True, split: int = SPLIT) -> DataFrame:
                     for _, headers, block in records(file, part["start"], part["end"]):
                         if headers.get("warc-type") not in ("response", "revisit"):
                             continue
-                        payload = block.partition(b"\r\n\r\n")[2]
-                        told = headers.get("warc-payload-digest", "").removeprefix("sha256:")
-                        digest, size, refers = told, len(payload), None
-                        if headers["warc-type"] == "revisit":
-                            size, refers = int(headers["warc-refers-to-payload-length"]), _number(headers.get("warc-refers-to"))
+                        payload, told = _payload(block), headers.get("warc-payload-digest", "")
+                        revisit = headers["warc-type"] == "revisit"
+                        if revisit:
+                            length = headers.get("warc-refers-to-payload-length", "")
+                            digest, size, refers = told.removeprefix("sha256:") or None, int(length) if length.isdigit() else None, _number(headers.get("warc-refers-to"))
                         else:
-                            digest = hashlib.sha256(payload).hexdigest()
-                            if told and told != digest:
+                            digest, size, refers = hashlib.sha256(payload).hexdigest(), len(payload), None
+                            if told and not _checked(told, payload):
                                 raise ValueError(f"the payload of a record in {part['uri']} does not match its digest")
                         url = headers.get("warc-target-uri")
                         rows.append({"page_id": _number(headers.get("warc-record-id")), "url": None if url is None else urllib.parse.unquote(url), "record_type": headers["warc-type"], "refers_to": refers, "payload_bytes": size, "payload_digest": digest})
                         if html:
-                            rows[-1]["html"] = None if refers is not None else payload.decode("utf-8", "replace")
+                            rows[-1]["html"] = None if revisit else payload.decode("utf-8", "replace")
                         held += len(payload) if html else 0
                         if len(rows) >= 5000 or held > 1 << 23:
                             yield pa.RecordBatch.from_pylist(rows, schema)

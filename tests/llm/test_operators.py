@@ -242,6 +242,29 @@ def test_warc_splits_and_damage(spark, tmp_path):
     assert warc.read(warc.write(pages.limit(0), str(tmp_path / "none"))).count() == 0
 
 
+def test_warc_of_another_writer(spark, tmp_path):
+    """Record ids without a number, other digests, revisits and blocks without this writer's headers."""
+    import base64
+
+    body = "<p>grüße</p>".encode()
+    http = b"HTTP/1.1 200 OK\r\nContent-Type: text/html\r\n\r\n" + body
+    sha1 = base64.b32encode(hashlib.sha1(body).digest()).decode()
+
+    def made(kind, block, *headers):
+        head = ["WARC/1.0", f"WARC-Type: {kind}", "WARC-Record-ID: <urn:uuid:1f0d3c5e-0000-4000-8000-000000000001>", "WARC-Target-URI: http://x/", *headers, f"Content-Length: {len(block)}"]
+        return gzip.compress("\r\n".join(head).encode() + b"\r\n\r\n" + block + b"\r\n\r\n")
+
+    (tmp_path / "a.warc.gz").write_bytes(
+        made("warcinfo", b"software: x\r\n") + made("request", b"GET / HTTP/1.1\r\n\r\n") + made("response", http, f"WARC-Payload-Digest: sha1:{sha1}")
+        + made("revisit", b"HTTP/1.1 304 Not Modified\r\n\r\n", f"WARC-Payload-Digest: sha1:{sha1}", "WARC-Refers-To: <urn:uuid:1f0d3c5e-0000-4000-8000-000000000002>") + made("response", b"plain", "WARC-Payload-Digest: x99:?")
+    )
+    got = sorted((r.record_type, r.html or "", r.page_id, r.refers_to, r.payload_bytes, r.payload_digest) for r in warc.read(warc.list_files(spark, str(tmp_path)), split=100).collect())
+    assert got == [("response", "<p>grüße</p>", None, None, len(body), hashlib.sha256(body).hexdigest()), ("response", "plain", None, None, 5, hashlib.sha256(b"plain").hexdigest()), ("revisit", "", None, None, None, f"sha1:{sha1}")]
+    (tmp_path / "a.warc.gz").write_bytes(made("response", http, f"WARC-Payload-Digest: sha1:{sha1[::-1]}"))
+    with pytest.raises(Exception, match="digest"):
+        warc.read(warc.list_files(spark, str(tmp_path))).collect()
+
+
 # --- 5
 
 
@@ -577,27 +600,74 @@ def test_groups_do_not_depend_on_the_table(spark):
 # --- 10
 
 
+def piece_lists(encoder, some):
+    flat, ends = encoder(pa.array(some))
+    return [flat[a:b].tolist() for a, b in zip(ends[:-1], ends[1:])]
+
+
+ODD_TEXTS = ["", "a", "  a  b ", "漢字 😀\n\t x", " " * 600, "\n" * 100, "$#" * 300, "▁x ▁▁y", "\na\n\n b \n", "\x02a \x02 b", "a\x02b\nc", "week> abc###.,% É!! x.y 'tis don't", "\n", " \n", "a ", " a", "▁", "tab\there", "k>k.>k", "xyz'##\n##abc"]
+
+
 def test_pieces_are_the_librarys(texts):
     import sentencepiece
 
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
     encoder = pieces.Encoder(PIECES)
     decoder = pieces.Decoder(encoder.v)
-    some = [t for _, t, _ in texts[:120]] + ["", "a", "  a  b ", "漢字 😀\n\t x", " " * 600, "\n" * 100, "$#" * 300, "▁x ▁▁y"]
-    got = encoder(some)
-    assert [g.tolist() for g in got] == [sp.encode(t) for t in some]
-    assert [decoder(g) for g in got[:-1]] == some[:-1]
+    some = [t for _, t, _ in texts[:120]] + ODD_TEXTS
+    got = piece_lists(encoder, some)
+    assert got == [sp.encode(t) for t in some]
+    assert [decoder(np.array(g, np.int32)).decode() for g, t in zip(got, some) if "▁" not in t] == [t for t in some if "▁" not in t]
+    assert piece_lists(encoder, pa.array(some).slice(100, 30)) == got[100:130] and piece_lists(encoder, ["a b", None]) == [sp.encode("a b"), []]
+
+
+def test_pieces_are_alike_when_the_cache_is_small(texts, monkeypatch):
+    some = [t for _, t, _ in texts[:40]]
+    want = piece_lists(pieces.Encoder(PIECES), some)
+    monkeypatch.setattr(pieces, "CACHED_BYTES", 20_000)
+    encoder = pieces.Encoder(PIECES)
+    assert [x for t in some for x in piece_lists(encoder, [t])] == want
 
 
-@pytest.mark.parametrize("long_chunk", [32, 50, 256])
-def test_giant_words(long_chunk):
+@pytest.mark.parametrize("step", [32, 50, 256])
+def test_giant_words(step):
     import sentencepiece
 
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
-    encoder = pieces.Encoder(PIECES, long_chunk=long_chunk)
+    encoder = pieces.Encoder(PIECES, step=step)
     rng = np.random.default_rng(8)
-    some = ["ab" * 50, "the" * 200 + "éè" * 60, "abcdefghijklmnopqrstuvwxyz" * 30 + "漢" * 50, "a" * 700, "".join(rng.choice(list("etaoinshr"), 900)), "x" * (long_chunk * 2), "=" * 300]
-    assert [g.tolist() for g in encoder(some)] == [sp.encode(t) for t in some]
+    some = ["ab" * 50, "the" * 200 + "éè" * 60, "abcdefghijklmnopqrstuvwxyz" * 30 + "漢" * 50, "a" * 700, "".join(rng.choice(list("etaoinshr"), 900)), "x" * (step * 2), "=" * 300, "-" * 1000 + "=" * 777]
+    assert piece_lists(encoder, some) == [sp.encode(t) for t in some]
+
+
+def test_a_million_unbroken_characters():
+    import time
+
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
+    encoder = pieces.Encoder(PIECES)
+    rng = np.random.default_rng(9)
+    some = ["-" * 1_000_000, "".join(rng.choice(list("etaoinshrdlu"), 300_000))]
+    began = time.time()
+    got = piece_lists(encoder, some)
+    assert time.time() - began < 60
+    assert got == [sp.encode(t) for t in some]
+
+
+def test_long_texts_over_many_tasks(spark, texts, monkeypatch):
+    """Chunks as rows, their matrices combined, each backtraced from its two states."""
+    import sentencepiece
+
+    monkeypatch.setattr(pieces, "GIANT", 700)
+    monkeypatch.setattr(pieces, "SPAN", 300)
+    sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
+    rng = np.random.default_rng(10)
+    some = [t for _, t, _ in texts[:60]] + ODD_TEXTS + ["word " * 2000, "=" * 3000, "".join(rng.choice(list("etaoinshr "), 4000)), "abc\n" * 500, " " * 1500, "漢字" * 700, "".join(rng.choice(list("etaoin"), 2500)), "\x02\x02 a" * 300, None]
+    docs = spark.createDataFrame(list(enumerate(some)), "doc_id long, text string").withColumn("ids", F.lit("clash"))
+    got = {r.doc_id: r for r in pieces.encoded(docs, PIECES).collect()}
+    assert {d: list(r.ids) for d, r in got.items()} == {d: sp.encode(t) if t else [] for d, t in enumerate(some)}
+    assert all(r.exact == ("▁" not in (some[d] or "")) and r.n_pieces == len(r.ids) for d, r in got.items())
 
 
 def test_max_plus_prefixes():
