@@ -9,8 +9,8 @@ of the sentencepiece library.  (Summing the file's scores instead gives other id
 A text is cut into chunks.  A chunk's transfer matrix holds, for every boundary state it
 can be entered in and left in (the piece that ends at or reaches over the boundary), the
 best score in between.  Matrices are combined by max-plus products, which are
-associative: prefix and suffix products give the state at every boundary, after which
-every chunk is backtraced on its own.
+associative, so steps make a chunk's matrix and chunks a text's; products from both ends
+give the state at every boundary, after which every chunk is backtraced on its own.
 
 Texts of more than ``GIANT`` bytes are spread over the cluster: their chunks of about
 ``SPAN`` characters are rows, one pass over them makes the matrices, the small matrices of a
@@ -337,7 +337,7 @@ class Scanner:
 
     def total(self, matrices: list[np.ndarray]) -> np.ndarray:
         while len(matrices) > 1:  # neighbours in pairs
-            pairs = [self.product(a[None], b[None])[0] for a, b in zip(matrices[::2], matrices[1::2])]
+            pairs = [self.product(a, b) for a, b in zip(matrices[::2], matrices[1::2])]
             matrices = pairs + matrices[len(pairs) * 2 :]
         return matrices[0]
 
@@ -361,30 +361,24 @@ class Scanner:
 
     @staticmethod
     def product(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        """Max-plus product of stacks of matrices."""
-        return (a[:, :, :, None] + b[:, None, :, :]).max(axis=2)
+        """Max-plus product of two matrices."""
+        if not (a[np.isfinite(a)].any() or b[np.isfinite(b)].any()):
+            # Scores of zero and minus infinity only: a path exists or does not.
+            ways = np.isfinite(a).astype(np.float32) @ np.isfinite(b).astype(np.float32)
+            return np.where(ways > 0, np.float32(0), np.float32(-np.inf))
+        return (a[:, :, None] + b[None, :, :]).max(axis=1)
 
-    @classmethod
-    def boundary_states(cls, matrices: list[np.ndarray]) -> list[int]:
+    @staticmethod
+    def boundary_states(matrices: list[np.ndarray]) -> list[int]:
         """The state at each boundary of a run of chunks on the best path; the first and the last boundary have one state."""
-        wide = max(max(m.shape) for m in matrices)
-        padded = np.full((len(matrices), wide, wide), -np.inf, np.float32)
-        for k, m in enumerate(matrices):
-            padded[k, : m.shape[0], : m.shape[1]] = m
-        before, after = cls._prefixes(padded), cls._prefixes(padded[::-1].transpose(0, 2, 1))[::-1]
-        through = before[:-1, 0, :] + after[1:, 0, :]
-        return [0, *through.argmax(axis=1).tolist(), 0]
-
-    @classmethod
-    def _prefixes(cls, m: np.ndarray) -> np.ndarray:
-        """All prefix products, by doubling."""
-        out, step = m.copy(), 1
-        while step < len(out):
-            for lo in range(len(out) - step, 0, -64):  # from the end, in blocks, so that products use the step's inputs
-                a = slice(max(0, lo - 64), lo)
-                out[a.start + step : a.stop + step] = cls.product(out[a], out[a.start + step : a.stop + step])
-            step *= 2
-        return out
+        after = [np.zeros(1, np.float32)]
+        for m in reversed(matrices[1:]):
+            after.append((m + after[-1][None, :]).max(axis=1))
+        path, before = [0], np.zeros(1, np.float32)
+        for m, rest in zip(matrices[:-1], reversed(after)):
+            before = (before[:, None] + m).max(axis=0)
+            path.append(int((before + rest).argmax()))
+        return [*path, 0]
 
     def trace(self, last: np.ndarray, back: np.ndarray, entry: int, end: int, chunk: str) -> list[int]:
         """Ids of a lane's pieces, backwards from ``end``; unknown characters become bytes."""

@@ -670,14 +670,16 @@ def test_long_texts_over_many_tasks(spark, texts, monkeypatch):
     assert all(r.exact == ("▁" not in (some[d] or "")) and r.n_pieces == len(r.ids) for d, r in got.items())
 
 
-def test_max_plus_prefixes():
+def test_max_plus_products():
     rng = np.random.default_rng(9)
-    m = rng.normal(0, 1, (70, 4, 4)).astype(np.float32)
-    got = pieces.Scanner(None)._prefixes(m)
-    want = m[0]
-    for k in range(1, 70):
-        want = (want[:, :, None] + m[k][None, :, :]).max(axis=1)
-        assert got[k] == pytest.approx(want, abs=1e-3)
+    sizes = [1, *rng.integers(1, 5, 11), 1]
+    m = [rng.normal(0, 1, (a, b)).astype(np.float32) for a, b in zip(sizes, sizes[1:])]
+    scanner = pieces.Scanner(None)
+    best = max((sum(x[p[k], p[k + 1]] for k, x in enumerate(m)), p) for p in np.ndindex(*sizes))
+    assert scanner.total(m)[0, 0] == pytest.approx(best[0], abs=1e-4)
+    assert scanner.boundary_states(m) == list(best[1])
+    paths = [np.where(x > 0.3, np.float32(0), np.float32(-np.inf)) for x in m]
+    assert scanner.total(paths)[0, 0] == (0 if any(all(x[p[k], p[k + 1]] == 0 for k, x in enumerate(paths)) for p in np.ndindex(*sizes)) else -np.inf)
 
 
 def test_pieces_edges(spark, odd):
