@@ -18,7 +18,9 @@ steps are 1, and every block is a restart interval.  Frames have up to
 
 Defined cases: a null text is an empty one, stored as one block of zero bytes; equal
 texts have equal containers; a broken container or picture raises a ``ValueError`` that
-says what is wrong; an empty table gives no rows.
+says what is wrong; a very long text is one container, so it must fit into a task; ties in a
+frame's distance to the threshold are no cuts; columns other than doc_id and text are not
+read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -33,7 +35,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from ._base import small_batches, table
+from ._base import materialise, small_batches, table
 
 BLOCK = 64
 BLOCKS_WIDE = 8
@@ -467,9 +469,12 @@ def stored(texts: list[bytes], encoder: Encoder) -> list[bytes]:
 
 def decoded(media: list[bytes], decoder: Decoder) -> list[tuple[Clip, bytes, np.ndarray]]:
     """Per container: its clip, the bytes kept as coefficients, and the histograms of its frames."""
-    clips = [parse(m) for m in media]
-    pictures = [parse_picture(f) for c in clips for f in c.frames]
-    planes = decoder.coefficients(pictures)
+    try:
+        clips = [parse(m) for m in media]
+        pictures = [parse_picture(f) for c in clips for f in c.frames]
+        planes = decoder.coefficients(pictures)
+    except (struct.error, IndexError) as e:
+        raise ValueError("a container or picture ends too early") from e
     shown = np.array([histogram(samples(p, pic)) for p, pic in zip(planes, pictures)]).reshape(-1, BINS)
     out, at = [], 0
     for c in clips:
@@ -559,4 +564,5 @@ def digests(rows: DataFrame) -> DataFrame:
 
 
 def op7_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return digests(with_media(table(spark, sf_dir, "documents")))
+    """The containers are written to the shared folder, compressed, and their features come from what is read back."""
+    return digests(materialise(with_media(table(spark, sf_dir, "documents")), "media", "zstd"))

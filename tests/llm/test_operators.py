@@ -324,7 +324,7 @@ def test_media_without_index_and_broken():
     cut = made[:4] + struct.pack("<I", at - 8) + made[8:at]
     assert media.parse(cut).frames == media.parse(made).frames and len(media.parse(made).frames) > 1
     for bad in (b"", b"RIFF" + made[4:100], made[:300]):
-        with pytest.raises((ValueError, struct.error)):
+        with pytest.raises(ValueError):
             media.decoded([bad], media.Decoder())
 
 
@@ -353,6 +353,21 @@ def test_media_queries(spark, odd):
     assert media.digests(media.with_media(odd.limit(0))).count() == 0
 
 
+def test_media_query_rows(spark, texts):
+    """Every column of the query against the texts and a container made apart."""
+    got = {r.doc_id: r for r in queries()["op7_media"](spark, SF).collect()}
+    assert got.keys() == {d for d, _, _ in texts}
+    encoder, decoder = media.Encoder(), media.Decoder()
+    for n, (d, t, _) in enumerate(texts):
+        r, payload = got[d], media.padded((t or "").encode())
+        assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) == (len((t or "").encode()), len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-64:]))
+        if n % 25 == 0:
+            made = media.stored([payload], encoder)[0]
+            clip, _, shown = media.decoded([made], decoder)[0]
+            assert (r.media_bytes, r.media_sha256) == (len(made), hashlib.sha256(made).hexdigest())
+            assert r.feature.startswith(f"frames={len(clip.frames)};shots=0") and r.feature.count(",") >= media.BINS - 1
+
+
 # --- 8
 
 
