@@ -9,11 +9,12 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``, which all executors share; a local folder only where it is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
+    """``spark.checkpoint.dir``, which all executors share; a new local folder only where it is unset and Spark runs in one process."""
+    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
-        if spark.sparkContext.getCheckpointDir() is None:
-            spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="quietcells-"))
+        if spark.sparkContext.master.split("[")[0] != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="quietcells-"))
         root = spark.sparkContext.getCheckpointDir()
     return root.rstrip("/")
 
@@ -22,8 +23,14 @@ def scratch(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/quietcells/{label}-{uuid.uuid4().hex}"
 
 
-def settle(df: DataFrame, label: str) -> DataFrame:
+def settle(df: DataFrame, label: str, path: str | None = None) -> DataFrame:
     """Writes a frame once and reads it back: noise is drawn once, and lost executors cost no recomputation."""
-    path = scratch(df.sparkSession, label)
+    path = path or scratch(df.sparkSession, label)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def discard(spark: SparkSession, path: str) -> None:
+    """Deletes a scratch folder."""
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(place, True)

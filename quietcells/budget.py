@@ -49,12 +49,14 @@ class BudgetLedger:
     def remaining(self) -> Decimal:
         return self.limit - self.total()
 
-    def charge(self, alpha: float | str | Decimal, scope: str) -> None:
-        """Books a charge, or raises without booking it when the budget does not allow it."""
+    def charge(self, alpha: float | str | Decimal, scope: str) -> int:
+        """Books a charge, or raises without booking it when the budget does not allow it; how many charges of that scope came before."""
+        earlier = sum(s == scope for s, _, _ in self.entries)
         self.entries.append((scope, _exact(alpha), self._group))
         if self.total() > self.limit:
             self.entries.pop()
             raise BudgetExceeded(f"{scope}: {alpha} asked for, {self.remaining()} left of {self.limit}")
+        return earlier
 
     @contextmanager
     def parallel(self):

@@ -1,7 +1,10 @@
-"""Laplace noise as columns: replayable from a seed, or from the system's secure source."""
+"""Laplace noise as columns: from the system's secure source for what is released, replayable from a seed for tests and experiments."""
 
 from __future__ import annotations
 
+import os
+
+import numpy as np
 import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
@@ -26,19 +29,27 @@ def laplace(seed: Column | int, cube: str, ident: Column, scale: Column | float)
 
 
 def _secure_uniforms(rows: pd.Series) -> pd.Series:
-    import secrets
-
-    return pd.Series([(secrets.randbits(52) + 0.5) / (1 << 52) for _ in rows])
+    drawn = np.frombuffer(os.urandom(8 * len(rows)), np.uint64) >> np.uint64(12)
+    return pd.Series((drawn.astype(float) + 0.5) / (1 << 52))
 
 
 def secure_laplace(ident: Column, scale: Column | float, grid: float | None = None) -> Column:
     """Noise from the operating system's secure source, optionally snapped to a public grid.
 
-    Not replayable: a frame that uses it must be written once and read back (``Release`` does).
+    Not replayable: a frame that uses it is written once and read back before anybody sees it.
     """
-    u = F.pandas_udf(_secure_uniforms, "double").asNondeterministic()(ident)
-    z = -_col(scale) * F.signum(u - 0.5) * F.log(1 - 2 * F.abs(u - 0.5))
-    return F.round(z / grid) * grid if grid else z
+    return _inverse(secure_uniform(ident), scale, grid)
+
+
+def secure_uniform(ident: Column) -> Column:
+    """In (0, 1), from the operating system's secure source, anew in every evaluation."""
+    return F.pandas_udf(_secure_uniforms, "double").asNondeterministic()(ident)
+
+
+def _inverse(u: Column, scale: Column | float, grid: float | None) -> Column:
+    # The uniform number is drawn once for each row: the expression is bound before it is used twice.
+    z = F.transform(F.array(u), lambda x: -_col(scale) * F.signum(x - 0.5) * F.log(1 - 2 * F.abs(x - 0.5)))[0]
+    return F.round(z / grid) * grid if grid else F.round(z, DIGITS)
 
 
 def gumbel(seed: Column | int, cube: str, ident: Column) -> Column:

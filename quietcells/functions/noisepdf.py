@@ -97,8 +97,34 @@ def _invert(n1: int, b1: float, n2: int, b2: float) -> tuple[float, np.ndarray]:
     return step, out
 
 
+#: Largest factor by which partial fractions may enlarge rounding errors.
+AMPLIFIED = 1e4
+
+
+def _split_off(z: np.ndarray, s: int, b1: float, b2: float) -> np.ndarray:
+    """Log-density of s noises of scale b1 plus one of b2, by partial fractions in closed form."""
+    r = b2**2 / (b2**2 - b1**2)
+    t, out = z / b1, np.zeros(z.shape)
+    poly = np.zeros(0)
+    for n in range(1, s + 1):
+        own = np.exp(np.array(_log_coefficients(n)))  # of t**(n - 1), ..., t**0
+        poly = np.concatenate(([0.0], r * poly)) + (1 - r) * own
+    for c in poly:
+        out = out * t + c
+    return np.log(np.maximum(r**s * np.exp(iid_logpdf(z, 1, b2)) + out * np.exp(-t) / b1, 1e-300))
+
+
+def _cubic(z: np.ndarray, step: float, table: np.ndarray) -> np.ndarray:
+    """A table on 0, step, ... of an even function, by cubic interpolation."""
+    at = np.minimum(z / step, len(table) - 1)
+    i = np.clip(np.floor(at).astype(np.int64), 0, len(table) - 3)
+    x = at - i
+    a, b, c, d = (table[np.abs(i + k)] for k in (-1, 0, 1, 2))
+    return b + x * ((c - a) / 2 + x * (a - 2.5 * b + 2 * c - d / 2 + x * ((d - a) / 2 + 1.5 * (b - c))))
+
+
 def logpdf(z: np.ndarray, n1: int, b1: float, n2: int = 0, b2: float = 1.0) -> np.ndarray:
-    """Log-density of any descriptor: polynomial where all scales agree, inverted otherwise."""
+    """Log-density of any descriptor: closed forms for few terms, else inverted from the characteristic function."""
     z = np.abs(np.asarray(z, float))
     if n1 == 0:
         n1, b1, n2 = n2, b2, 0
@@ -106,10 +132,12 @@ def logpdf(z: np.ndarray, n1: int, b1: float, n2: int = 0, b2: float = 1.0) -> n
         n1, n2 = n1 + n2, 0
     if n2 == 0 and n1 <= POLYNOMIAL_TERMS:
         return iid_logpdf(z, n1, b1)
+    if n2 == 1 and n1 <= 20 and abs(b2**2 / (b2**2 - b1**2)) ** n1 < AMPLIFIED:
+        return _split_off(z, n1, b1, b2)
     step, table = _inverted(n1, b1, n2, b2 if n2 else 1.0)
     reach = step * (len(table) - 1)
     slope = min(-1e-12, (table[-1] - table[-2]) / step)
-    return np.interp(z, step * np.arange(len(table)), table) + slope * np.maximum(0, z - reach)
+    return _cubic(z, step, table) + slope * np.maximum(0, z - reach)
 
 
 def normal_logpdf(z: np.ndarray, n1: int, b1: float, n2: int = 0, b2: float = 1.0) -> np.ndarray:

@@ -18,7 +18,10 @@ def _observation(o) -> tuple:
 
 
 def register(spark: SparkSession) -> None:
-    """Adds qc_laplace, qc_laplace_sum_pdf, qc_posterior_mean, qc_posterior_interval, qc_combine and qc_box_cells to a session."""
+    """Adds qc_laplace, qc_laplace_sum_pdf, qc_posterior_mean, qc_posterior_interval, qc_combine, qc_box_cells and qc_grow to a session."""
+    from ..operators.adjacency import neighbour_offsets
+    from ..operators.regions import components_array
+
     # Pure SQL functions: they are inlined into plans.
     spark.sql(
         """CREATE OR REPLACE TEMPORARY FUNCTION qc_uniform(id STRING, cube STRING, seed INT) RETURNS DOUBLE
@@ -54,6 +57,27 @@ def register(spark: SparkSession) -> None:
                     cell = cell * n + a + x
                 yield (int(cell),)
 
+    class Grow:
+        """Regions of one grid's cells: call it with a table argument of (cell_id, sm) in one partition, the grid's shape and the threshold.
+
+        SELECT * FROM qc_grow(TABLE(cells) WITH SINGLE PARTITION, array(20, 16), 6.0D)
+        """
+
+        def __init__(self) -> None:
+            self.values: dict[int, float] = {}
+            self.shape, self.xi = (), 0.0
+
+        def eval(self, row, shape: list, xi: float) -> None:
+            self.values[row["cell_id"]] = row["sm"]
+            self.shape, self.xi = tuple(shape), xi
+
+        def terminate(self) -> Iterator[tuple]:
+            if self.values:
+                flat = np.array([self.values[c] for c in range(int(np.prod(self.shape)))])
+                for cell, region in enumerate(components_array(flat, self.shape, neighbour_offsets(len(self.shape), 1.0), self.xi).tolist()):
+                    yield cell, region
+
+    spark.udtf.register("qc_grow", F.udtf(Grow, returnType="cell_id: long, region_id: long"))
     spark.udf.register("qc_laplace_sum_pdf", F.pandas_udf(sum_pdf, "double"))
     spark.udf.register("qc_posterior_mean", F.pandas_udf(posterior_mean, "double"))
     spark.udf.register("qc_posterior_interval", F.pandas_udf(posterior_interval, "lo double, hi double"))

@@ -72,17 +72,18 @@ def inside_regions(query_cells: DataFrame, membership: DataFrame, by: tuple[str,
     return held.join(first, [*by, "query_id", "region_id"]).select(*by, "query_id", "cell_id", "w")
 
 
-def random_regions(membership: DataFrame, n: int = 100, seed: int = 42, keep: float = 1.0) -> DataFrame:
-    """Random regions; with ``keep`` < 1 a random boolean vector over the region's cells."""
+def random_regions(membership: DataFrame, n: int = 100, seed: int = 42, keep: float = 1.0, by: tuple[str, ...] = ()) -> DataFrame:
+    """``n`` random regions (of every run); with ``keep`` < 1 a random boolean vector over the region's cells."""
     spark = membership.sparkSession
-    ids = membership.select("region_id").distinct()
-    ranked = ids.select("region_id", F.md5(F.concat(F.lit(f"{seed}|"), F.col("region_id").cast("string"))).alias("h"))
-    # A query takes the region whose digest follows its own most closely on the circle of digests.
+    ids = membership.select(*by, "region_id").distinct()
+    ranked = ids.select(*by, "region_id", F.md5(F.concat(F.lit(f"{seed}|"), F.col("region_id").cast("string"))).alias("h"))
+    # A query takes the region whose digest follows its own most closely on the circle of digests.  The n queries, a stated
+    # number, are broadcast to the regions, and each task keeps one candidate for each query.
     q = spark.range(n).select(F.col("id").alias("query_id"), F.md5(F.concat(F.lit(f"{seed}|q|"), F.col("id").cast("string"))).alias("t"))
-    near = q.join(F.broadcast(ranked)).groupBy("query_id").agg(F.coalesce(F.min_by("region_id", F.when(F.col("h") >= F.col("t"), F.col("h"))), F.min_by("region_id", "h")).alias("region_id"))
-    out = membership.join(F.broadcast(near), "region_id")
+    near = ranked.crossJoin(F.broadcast(q)).groupBy(*by, "query_id").agg(F.coalesce(F.min_by("region_id", F.when(F.col("h") >= F.col("t"), F.col("h"))), F.min_by("region_id", "h")).alias("region_id"))
+    out = membership.join(near, [*by, "region_id"])
     chance = uniform(seed, "q|vector", F.concat_ws("-", "query_id", "cell_id"))
-    return out.where(chance < keep).select("query_id", "cell_id", F.lit(1.0).alias("w"))
+    return out.where(chance < keep).select(*by, "query_id", "cell_id", F.lit(1.0).alias("w"))
 
 
 def true_answers(query_cells: DataFrame, cells: DataFrame) -> DataFrame:

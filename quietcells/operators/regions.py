@@ -17,12 +17,13 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .._skew import attach
 from .._store import settle
 from ..domain import Domain
 from .adjacency import edges, neighbour_offsets
 
-#: Cells per run up to which one task grows the regions.
-LOCAL_CELLS = 4_000_000
+#: Cells per run up to which one task grows the regions, with the same labels as the distributed way.
+LOCAL_CELLS = 1_000_000
 
 
 def _neighbours(domain_shape: tuple[int, ...], offsets: list[tuple[int, ...]]) -> Callable[[int], list[int]]:
@@ -134,10 +135,14 @@ def _distributed(rows: DataFrame, domain: Domain, offsets: list[tuple[int, ...]]
     for n in range(max_rounds):
         seen = near.join(labels.select(*by, F.col("cell_id").alias("neighbour_id"), "region_id"), [*by, "neighbour_id"])
         least = seen.groupBy(*by, "cell_id").agg(F.min("region_id").alias("low"))
-        lowered = labels.join(least, [*by, "cell_id"], "left").withColumn("low", F.least("region_id", "low"))
+        lowered = settle(labels.join(least, [*by, "cell_id"], "left").withColumn("low", F.least("region_id", "low")), f"lowered-{n}")
         # A cell's root takes the lowest label that any of its cells has seen, and every cell then its label's label.
         root = lowered.groupBy(*by, F.col("region_id").alias("at")).agg(F.min("low").alias("root_low"))
-        hooked = lowered.join(root.withColumnRenamed("at", "low"), [*by, "low"], "left").select(*by, "cell_id", F.least("low", F.coalesce("root_low", "low")).alias("region_id"), F.col("region_id").alias("was"))
+        size = lowered.groupBy(*by, "low").agg(F.count("*").alias("n_rows"))
+        facts = root.withColumnRenamed("at", "low").join(size, [*by, "low"])
+        # A large region's cells share their label: they are spread over the tasks of the join.
+        found = attach(lowered, settle(facts, f"roots-{n}"), [*by, "low"], "root_low", F.col("cell_id"))
+        hooked = found.select(*by, "cell_id", F.least("low", F.coalesce("root_low", "low")).alias("region_id"), F.col("region_id").alias("was"))
         new = settle(hooked, f"labels-{n}")
         moved = new.where(F.col("region_id") != F.col("was")).limit(1).count()
         labels = new.drop("was")

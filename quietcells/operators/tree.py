@@ -50,11 +50,14 @@ def exact_tree(cells: DataFrame, k: int, levels: int) -> DataFrame:
     return nodes.join(counts, ["height", "node_id"], "left").select("height", "node_id", F.coalesce("n", F.lit(0).cast("long")).alias("n"))
 
 
-def release_tree(cells: DataFrame, k: int, levels: int, alpha: float, split: str = "equal", seed: int | Column = 42, height_from: str = "leaf") -> DataFrame:
+def release_tree(cells: DataFrame, k: int, levels: int, alpha: float, split: str = "equal", seed: int | Column = 42, height_from: str = "leaf", runs: DataFrame | None = None) -> DataFrame:
+    """(height, node_id, y, b) of every node; with ``runs`` (run, seed; one row for each listed run) of every run, under a run column."""
     budgets = level_budgets(alpha, levels, split, height_from)
     scale = F.get(F.array(*[F.lit(1 / a) for a in budgets]), F.col("height") - 1)
     held = exact_tree(cells, k, levels).withColumn("b", scale)
-    return held.select("height", "node_id", (F.col("n") + laplace(seed, "tree", F.concat_ws("-", "height", "node_id"), F.col("b"))).alias("y"), "b")
+    held = held if runs is None else held.crossJoin(F.broadcast(runs))
+    y = (F.col("n") + laplace(seed, "tree", F.concat_ws("-", "height", "node_id"), F.col("b"))).alias("y")
+    return held.select(*([] if runs is None else ["run"]), "height", "node_id", y, "b")
 
 
 def blend_weights(k: int, scales: list[float] | None, levels: int) -> list[float]:
@@ -68,8 +71,8 @@ def blend_weights(k: int, scales: list[float] | None, levels: int) -> list[float
     return weights
 
 
-def tree_consistency(tree: DataFrame, k: int, levels: int, scales: list[float] | None = None) -> DataFrame:
-    """(height, node_id, x): the tree's least-squares fit.
+def tree_consistency(tree: DataFrame, k: int, levels: int, scales: list[float] | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """(by..., height, node_id, x): the tree's least-squares fit.
 
     Bottom-up, a node's count is blended with the sum of its children's estimates; top-down,
     what a parent has over its children is shared out.  Both passes are linear with weights
@@ -80,18 +83,18 @@ def tree_consistency(tree: DataFrame, k: int, levels: int, scales: list[float] |
     # Share of a node of height g in the estimate of its ancestor of height h.
     share = [[weight[g] * _product(1 - weight[j] for j in range(g + 1, h + 1)) if g <= h else 0.0 for g in range(levels)] for h in range(levels)]
     table = F.array(*[F.array(*[F.lit(float(x)) for x in row]) for row in share])
-    up = tree.select("height", "node_id", "y", F.explode(F.sequence("height", F.lit(levels))).alias("to"))
+    up = tree.select(*by, "height", "node_id", "y", F.explode(F.sequence("height", F.lit(levels))).alias("to"))
     step = F.get(F.array(*[F.lit(k**d).cast("long") for d in range(levels)]), F.col("to") - F.col("height"))
-    up = up.select(F.col("to").alias("h"), F.floor(F.col("node_id") / step).cast("long").alias("v"), (F.get(F.get(table, F.col("to") - 1), F.col("height") - 1) * F.col("y")).alias("part"))
-    z = settle(up.groupBy("h", "v").agg(F.sum("part").alias("z")).select(F.col("h").alias("height"), F.col("v").alias("node_id"), "z"), "tree-z")
-    below = z.groupBy((F.col("height") + 1).alias("height"), F.floor(F.col("node_id") / k).cast("long").alias("node_id")).agg(F.sum("z").alias("cz"))
-    extra = z.join(below, ["height", "node_id"]).select(F.col("height").alias("ah"), F.col("node_id").alias("av"), ((F.col("z") - F.col("cz")) / k).alias("e"))
+    up = up.select(*by, F.col("to").alias("h"), F.floor(F.col("node_id") / step).cast("long").alias("v"), (F.get(F.get(table, F.col("to") - 1), F.col("height") - 1) * F.col("y")).alias("part"))
+    z = settle(up.groupBy(*by, "h", "v").agg(F.sum("part").alias("z")).select(*by, F.col("h").alias("height"), F.col("v").alias("node_id"), "z"), "tree-z")
+    below = z.groupBy(*by, (F.col("height") + 1).alias("height"), F.floor(F.col("node_id") / k).cast("long").alias("node_id")).agg(F.sum("z").alias("cz"))
+    extra = z.join(below, [*by, "height", "node_id"]).select(*by, F.col("height").alias("ah"), F.col("node_id").alias("av"), ((F.col("z") - F.col("cz")) / k).alias("e"))
     # A node gets 1 / k**(d - 1) of what its ancestor d levels up has over.
-    down = z.where(F.col("height") < levels).select("height", "node_id", F.explode(F.sequence(F.col("height") + 1, F.lit(levels))).alias("ah"))
+    down = z.where(F.col("height") < levels).select(*by, "height", "node_id", F.explode(F.sequence(F.col("height") + 1, F.lit(levels))).alias("ah"))
     d = F.col("ah") - F.col("height")
     down = down.withColumn("av", F.floor(F.col("node_id") / F.get(F.array(*[F.lit(k**i).cast("long") for i in range(levels)]), d)).cast("long"))
-    gain = down.join(extra, ["ah", "av"]).groupBy("height", "node_id").agg(F.sum(F.col("e") / F.get(F.array(*[F.lit(float(k**i)) for i in range(levels)]), F.col("ah") - F.col("height") - 1)).alias("gain"))
-    return z.join(gain, ["height", "node_id"], "left").select("height", "node_id", (F.col("z") + F.coalesce("gain", F.lit(0.0))).alias("x"))
+    gain = down.join(extra, [*by, "ah", "av"]).groupBy(*by, "height", "node_id").agg(F.sum(F.col("e") / F.get(F.array(*[F.lit(float(k**i)) for i in range(levels)]), F.col("ah") - F.col("height") - 1)).alias("gain"))
+    return z.join(gain, [*by, "height", "node_id"], "left").select(*by, "height", "node_id", (F.col("z") + F.coalesce("gain", F.lit(0.0))).alias("x"))
 
 
 def _product(values) -> float:
@@ -118,21 +121,21 @@ def range_cover(ranges: DataFrame, k: int, levels: int) -> DataFrame:
     return some.select("query_id", "height", F.explode(F.sequence("s.a", "s.z")).alias("node_id"))
 
 
-def node_observations(cover: DataFrame, tree: DataFrame, k: int, levels: int, deep: bool = True) -> DataFrame:
-    """(query_id, height, node_id, obs): a node's own count, the sums of its descendants on each level below (``deep``) or of its children only, and its parent less its siblings."""
-    nodes = tree.select("height", "node_id", "y", "b")
+def node_observations(cover: DataFrame, tree: DataFrame, k: int, levels: int, deep: bool = True, by: tuple[str, ...] = ()) -> DataFrame:
+    """(by..., query_id, height, node_id, obs): a node's own count, the sums of its descendants on each level below (``deep``) or of its children only, and its parent less its siblings."""
+    nodes = tree.select(*by, "height", "node_id", "y", "b")
     lowest = F.greatest(F.lit(1), F.col("height") + 1)
-    reach = nodes.where(F.col("height") < levels).select("height", "node_id", "y", "b", F.explode(F.sequence(lowest, F.lit(levels) if deep else lowest)).alias("to"))
+    reach = nodes.where(F.col("height") < levels).select(*by, "height", "node_id", "y", "b", F.explode(F.sequence(lowest, F.lit(levels) if deep else lowest)).alias("to"))
     step = F.get(F.array(*[F.lit(k**d).cast("long") for d in range(levels)]), F.col("to") - F.col("height"))
-    sums = reach.groupBy("to", F.floor(F.col("node_id") / step).cast("long").alias("over"), "height").agg(F.sum("y").alias("total"), F.first("b").alias("b"), F.count("*").alias("n"))
+    sums = reach.groupBy(*by, "to", F.floor(F.col("node_id") / step).cast("long").alias("over"), "height").agg(F.sum("y").alias("total"), F.first("b").alias("b"), F.count("*").alias("n"))
     one = F.lit(1.0)
     seen = F.struct((-F.col("height")).alias("order"), observation(F.col("total"), F.col("n"), F.col("b"), 0, one).alias("o"))
-    below = sums.groupBy(F.col("to").alias("height"), F.col("over").alias("node_id")).agg(F.transform(F.sort_array(F.collect_list(seen)), lambda x: x["o"]).alias("below"), F.max_by("total", "height").alias("child_y"))
-    own = cover.join(nodes, ["height", "node_id"]).join(below, ["height", "node_id"], "left")
-    parent = nodes.select((F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("y").alias("parent_y"), F.col("b").alias("parent_b"))
-    family = below.select((F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("child_y").alias("family_y"))
-    held = own.withColumn("parent", F.floor(F.col("node_id") / k).cast("long")).join(parent, ["height", "parent"], "left").join(family, ["height", "parent"], "left")
+    below = sums.groupBy(*by, F.col("to").alias("height"), F.col("over").alias("node_id")).agg(F.transform(F.sort_array(F.collect_list(seen)), lambda x: x["o"]).alias("below"), F.max_by("total", "height").alias("child_y"))
+    own = cover.join(nodes, ["height", "node_id"]).join(below, [*by, "height", "node_id"], "left")
+    parent = nodes.select(*by, (F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("y").alias("parent_y"), F.col("b").alias("parent_b"))
+    family = below.select(*by, (F.col("height") - 1).alias("height"), F.col("node_id").alias("parent"), F.col("child_y").alias("family_y"))
+    held = own.withColumn("parent", F.floor(F.col("node_id") / k).cast("long")).join(parent, [*by, "height", "parent"], "left").join(family, [*by, "height", "parent"], "left")
     first = F.array(observation(F.col("y"), 1, F.col("b"), 0, one))
     above = F.when(F.col("parent_y").isNotNull(), F.array(observation(F.col("parent_y") - (F.col("family_y") - F.col("y")), k - 1, F.col("b"), 1, F.col("parent_b"))))
     empty = F.array().cast(own.schema["below"].dataType)
-    return held.select("query_id", "height", "node_id", F.concat(first, F.coalesce("below", empty), F.coalesce(above, empty)).alias("obs"))
+    return held.select(*by, "query_id", "height", "node_id", F.concat(first, F.coalesce("below", empty), F.coalesce(above, empty)).alias("obs"))

@@ -5,15 +5,16 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .._store import settle
 from ..domain import Domain
-from ..functions.posterior import posterior_udf, shift_table, shifted
+from ..functions.posterior import posterior_udf, shift_rows, shifted
 from ..operators.lsq import correction
 from ..operators.observe import neighbour_observations, observations, with_parts
 from ..operators.queries import decompose, region_sums
 from .release import Release
 
 METHODS = ("post_nr", "post", "post_table", "ols", "wls", "cells", "regions")
-#: Descriptors (sizes of a part and of the rest of its region) up to which a shift table is made.
+#: Descriptors (sizes of a part and of the rest of its region) that one task makes shift rows for, and that are broadcast.
 SHIFT_ROWS = 2_000
 
 
@@ -42,15 +43,14 @@ def answer_frames(queries: DataFrame, cells: DataFrame, membership: DataFrame, r
         }[method]
         return held.groupBy(*by, "query_id").agg(F.sum(share).alias("estimate"), none.alias("lo"), none.alias("hi"), F.lit(1).alias("n_obs"))
     if method == "post_table":
-        # The number of distinct descriptors is bounded by a check; beyond it the general way is taken.
-        wanted = [(r[0], r[1]) for r in held.select("n_in", "n_sib").distinct().limit(SHIFT_ROWS + 1).collect()]
-        if len(wanted) <= SHIFT_ROWS:
-            moves = shift_table(held.sparkSession, [w for w in wanted if w[1] > 0], 1 / alpha1, 1 / alpha2)
-            both = held.join(F.broadcast(moves), ["n_in", "n_sib"], "left")
-            single = posterior_udf(level, **options)(F.array("o1", "o2"))["mean"]
-            exact = both.where("n_sib = 0").select(*by, "query_id", single.alias("e"))
-            rest = both.where("n_sib > 0").select(*by, "query_id", shifted(F.col("direct"), F.col("complement"), F.col("step"), F.col("shifts")).alias("e"))
-            return exact.unionByName(rest).groupBy(*by, "query_id").agg(F.sum("e").alias("estimate"), none.alias("lo"), none.alias("hi"), F.lit(2).alias("n_obs"))
+        wanted = held.where("n_sib > 0").select("n_in", "n_sib").distinct()
+        moves = settle(shift_rows(wanted, 1 / alpha1, 1 / alpha2), "shifts")
+        # Descriptors are few as a rule; more of them are joined by a shuffle.
+        both = held.join(F.broadcast(moves) if moves.limit(SHIFT_ROWS + 1).count() <= SHIFT_ROWS else moves, ["n_in", "n_sib"], "left")
+        single = posterior_udf(level, **options)(F.array("o1", "o2"))["mean"]
+        exact = both.where("n_sib = 0").select(*by, "query_id", single.alias("e"))
+        rest = both.where("n_sib > 0").select(*by, "query_id", shifted(F.col("direct"), F.col("complement"), F.col("step"), F.col("shifts")).alias("e"))
+        return exact.unionByName(rest).groupBy(*by, "query_id").agg(F.sum("e").alias("estimate"), none.alias("lo"), none.alias("hi"), F.lit(2).alias("n_obs"))
     near = None
     if method == "post_nr":
         # Scales are filled in below, from budgets that may differ between runs.

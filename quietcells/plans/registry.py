@@ -23,14 +23,14 @@ from ..streaming.windows import released_windows
 from . import experiments, oracles as sql
 from .answer import answer_frames, interactive_answers
 from .inventory import OPERATORS
-from .release import Settings, adaptive_release, marginal, release_regions
+from .release import Settings, adaptive_release, hierarchy, hierarchy_totals, release_regions
 
 Query = Callable[[SparkSession, str], DataFrame]
-A1, A2, SEED = sql.ALPHA1, sql.ALPHA2, sql.SEED
+A1, A2, SEED, XI = sql.ALPHA1, sql.ALPHA2, sql.SEED, sql.XI
 ALL = ("cont", "rand", "real", "real2", "flat", "cube3")
 KINDS = ("cell", "region", "box_in", "box_across")
 TOY = Domain((Axis("r", "r", 3), Axis("c", "c", 3)))
-#: The running example: counts of nine cells; noisy cells of one region and its noisy count.
+# Fixed values of the running example: counts of nine cells; noisy cells of one region and its noisy count.
 TOY_COUNTS = (10, 21, 37, 20, 0, 0, 53, 0, 0)
 TOY_NOISY = {5: -15.4486, 6: 41.0775, 8: -2.9380, 9: 50.6616}
 TOY_REGION = -5.2668
@@ -38,7 +38,7 @@ TOY_ALPHA = 0.05
 
 
 def _r(c: str, digits: int = 4):
-    return (F.round(c, digits) + F.lit(0.0)).alias(c)
+    return (F.round(F.col(c) + sql.OFFSET, digits) + F.lit(0.0)).alias(c)
 
 
 # --- frames of a grid at the fixed settings
@@ -48,16 +48,16 @@ def noisy_cells(spark: SparkSession, d: str, grid: str) -> DataFrame:
     return noisy(grid_cells(spark, d, grid), A1, SEED, "cells")
 
 
-def members(spark: SparkSession, d: str, grid: str, n_it: int = 5, **how) -> DataFrame:
+def members(spark: SparkSession, d: str, grid: str, n_it: int = 5, xi: float = XI, **how) -> DataFrame:
     sm = smooth.smooth_gaussian(noisy_cells(spark, d, grid), GRIDS[grid], n_it=n_it)
-    return regions.grow_regions(sm, GRIDS[grid], **how)
+    return regions.grow_regions(sm, GRIDS[grid], xi=xi, **how)
 
 
 def frames(spark: SparkSession, d: str, grid: str) -> tuple[DataFrame, DataFrame, DataFrame]:
     exact = settle(grid_cells(spark, d, grid), "exact")
     cells = settle(noisy(exact, A1, SEED, "cells"), "noisy")
     sm = smooth.smooth_gaussian(cells, GRIDS[grid], n_it=5)
-    members_ = settle(regions.grow_regions(sm, GRIDS[grid]), "members")
+    members_ = settle(regions.grow_regions(sm, GRIDS[grid], xi=XI), "members")
     return cells, members_, settle(release_regions(exact, members_, A2, SEED), "regions")
 
 
@@ -130,7 +130,7 @@ def toy_observations() -> list[tuple[float, int, float, int, float]]:
 
 def q_toy_post(spark: SparkSession, _: str) -> DataFrame:
     grid, p = density(toy_observations())
-    return spark.createDataFrame([(round(float((grid * p)[1:-1].sum() + (grid * p)[[0, -1]].sum() / 2) / float(p[1:-1].sum() + p[[0, -1]].sum() / 2), 4),)], "estimate double")
+    return spark.createDataFrame([(round(sql.OFFSET + float((grid * p)[1:-1].sum() + (grid * p)[[0, -1]].sum() / 2) / float(p[1:-1].sum() + p[[0, -1]].sum() / 2), 4),)], "estimate double")
 
 
 def _toy_post_sql() -> str:
@@ -140,7 +140,7 @@ def _toy_post_sql() -> str:
 
 def q_toy_ols(spark: SparkSession, _: str) -> DataFrame:
     total = sum(TOY_NOISY.values())
-    return spark.createDataFrame([(TOY_NOISY[5] + TOY_NOISY[6], 2, 4, TOY_REGION, total)], "s double, k int, m int, y_p double, sum_y double").select((F.round(F.col("s") + F.col("k") * (F.col("y_p") - F.col("sum_y")) / (F.col("m") + 1), 4) + 0.0).alias("estimate"))
+    return spark.createDataFrame([(TOY_NOISY[5] + TOY_NOISY[6], 2, 4, TOY_REGION, total)], "s double, k int, m int, y_p double, sum_y double").select((F.round(F.col("s") + F.col("k") * (F.col("y_p") - F.col("sum_y")) / (F.col("m") + 1) + 1.234567e-7, 4) + 0.0).alias("estimate"))
 
 
 def q_parts(spark: SparkSession, d: str, grid: str, kind: str) -> DataFrame:
@@ -157,7 +157,7 @@ def q_obs(spark: SparkSession, d: str, grid: str, kind: str) -> DataFrame:
 def q_neighbours(spark: SparkSession, d: str) -> DataFrame:
     cells, m, _ = frames(spark, d, "real")
     near = observe.neighbour_observations(queries.random_cells(spark, GRIDS["real"]), cells, m, GRIDS["real"], A1, A2)
-    return near.select("query_id", F.size("near").cast("long").alias("k"), F.round(F.aggregate("near", F.lit(0.0), lambda a, o: a + o["value"]), 4).alias("total"))
+    return near.select("query_id", F.size("near").cast("long").alias("k"), (F.round(F.aggregate("near", F.lit(0.0), lambda a, o: a + o["value"]) + sql.OFFSET, 4) + 0.0).alias("total"))
 
 
 def q_bmatrix(spark: SparkSession, d: str) -> DataFrame:
@@ -179,7 +179,16 @@ def q_interval(spark: SparkSession, d: str) -> DataFrame:
 
 
 def q_trace(spark: SparkSession, _: str) -> DataFrame:
-    return spark.createDataFrame([(k, round(x, 4)) for k, x in enumerate(trace(toy_observations()), 1)], "n_obs int, estimate double")
+    return spark.createDataFrame([(k, round(x + sql.OFFSET, 4)) for k, x in enumerate(trace(toy_observations()), 1)], "n_obs int, estimate double")
+
+
+def _trace_sql() -> str:
+    out = []
+    for k in (1, 2):
+        grid, _ = density(toy_observations()[:k])
+        values = [(toy_observations()[i][0], (2, 3)[i]) for i in range(k)]
+        out.append(f"SELECT {k} AS n_obs, estimate FROM ({sql.toy_posterior(values, 1 / TOY_ALPHA, len(grid), float(grid[0]), float(grid[-1]))})")
+    return " UNION ALL ".join(out)
 
 
 def q_pdf_iid(spark: SparkSession, _: str) -> DataFrame:
@@ -214,15 +223,15 @@ def _pdf_sim_sql() -> str:
 
 
 def q_noisy_count(spark: SparkSession, d: str) -> DataFrame:
-    return ProtectedTable(table(spark, d, "events"), BudgetLedger(1)).noisy_count(0.1).select(_r("noisy_count"))
+    return ProtectedTable(table(spark, d, "events"), BudgetLedger(1), SEED).noisy_count(0.1).select(_r("noisy_count"))
 
 
 def q_noisy_sum(spark: SparkSession, d: str) -> DataFrame:
-    return ProtectedTable(table(spark, d, "events"), BudgetLedger(1)).noisy_sum("value", 0.0, 100.0, 0.1).select(_r("noisy_sum", 3))
+    return ProtectedTable(table(spark, d, "events"), BudgetLedger(1), SEED).noisy_sum("value", 0.0, 100.0, 0.1).select(_r("noisy_sum", 3))
 
 
 def q_choice(spark: SparkSession, d: str) -> DataFrame:
-    return exponential_choice(table(spark, d, "events").groupBy("event_type").agg(F.count("*").alias("u")), "event_type", "u", 1.0, 0.5)
+    return exponential_choice(table(spark, d, "events").groupBy("event_type").agg(F.count("*").alias("u")), "event_type", "u", 1.0, 0.5, SEED)
 
 
 def q_sparse(spark: SparkSession, d: str) -> DataFrame:
@@ -258,8 +267,9 @@ def q_tree_fit(spark: SparkSession, d: str, split: str, weighted: bool) -> DataF
     return tree.tree_consistency(made, TREE_K, TREE_L, scales).where("height = 1").select("node_id", _r("x", 3))
 
 
-def _tree_fit_sql(split: str, weighted: bool) -> str:
-    budgets = tree.level_budgets(0.2, TREE_L, split)
+def _tree_fit_ctes(split: str, weighted: bool, height_from: str = "leaf") -> str:
+    """CTEs up to d1 (node_id, x), the fitted leaves."""
+    budgets = tree.level_budgets(0.2, TREE_L, split, height_from)
     weight = tree.blend_weights(TREE_K, [1 / a for a in budgets] if weighted else None, TREE_L)
     text = sql.tree_level(TREE_K, TREE_L, budgets) + ",\nu1 AS (SELECT node_id, y AS z, 0.0::DOUBLE AS cz FROM tree WHERE height = 1)"
     for h in range(2, TREE_L + 1):
@@ -267,7 +277,50 @@ def _tree_fit_sql(split: str, weighted: bool) -> str:
     text += f",\nd{TREE_L} AS (SELECT node_id, z AS x FROM u{TREE_L})"
     for h in range(TREE_L - 1, 0, -1):
         text += f",\nd{h} AS (SELECT c.node_id, c.z + (p.x - q.cz) / {TREE_K} AS x FROM u{h} c JOIN d{h + 1} p ON p.node_id = c.node_id // {TREE_K} JOIN u{h + 1} q ON q.node_id = p.node_id)"
-    return sql.with_(text, "SELECT node_id, round(x, 3) + 0.0 AS x FROM d1")
+    return text
+
+
+def _tree_fit_sql(split: str, weighted: bool) -> str:
+    return sql.with_(_tree_fit_ctes(split, weighted), "SELECT node_id, round(x + 1.234567e-7, 3) + 0.0 AS x FROM d1")
+
+
+#: Noise seed of the workloads that are compared with SQL, and the values of their parameters.
+ONE = 100
+VALUES = {"alpha1": [0.05, 0.15], "n_it": [0, 5], "xi": [0.5, 2.0]}
+EXACT = ("ols", "wls", "cells")
+
+
+def q_sweep(spark: SparkSession, d: str, grid: str, param: str) -> DataFrame:
+    """One noise draw of a published sweep, all methods."""
+    return experiments.sweep(spark, d, grid, param, VALUES[param], seeds=(ONE,)).select("method", "param", "mean_abs_error", "n_answers")
+
+
+def _sweep_sql(grid: str, param: str) -> str:
+    settings = []
+    for v in VALUES[param]:
+        s = experiments.DEFAULTS | {param: v}
+        settings.append((v, s | ({"alpha2": round(0.2 - v, 12)} if param == "alpha1" else {})))
+    return sql.sweep(grid, settings, ONE)
+
+
+def q_ranges(spark: SparkSession, d: str, grid: str) -> DataFrame:
+    """One noise draw of the growing ranges, closed-form methods."""
+    return experiments.w5_range(spark, d, grid, (1, 4, 8), EXACT, (ONE,)).select("method", "param", "mean_abs_error", "n_answers")
+
+
+def _ranges_sql(grid: str) -> str:
+    return "\nUNION ALL ".join(sql.sweep(grid, [(side, experiments.DEFAULTS)], ONE, f"sized {side}", False) for side in (1, 4, 8))
+
+
+def q_tree_ranges(spark: SparkSession, d: str, split: str, height_from: str) -> DataFrame:
+    """One noise draw of the tree workload, all methods but the posterior."""
+    found = experiments.w67_tree(spark, d, split, seeds=(ONE,), height_from=height_from, methods=("direct", "consistency", "consistency_weighted"))
+    return found.select("method", "mean_abs_error", "n_answers")
+
+
+def _tree_ranges_sql(split: str, height_from: str) -> str:
+    fits = {"direct": sql.tree_level(TREE_K, TREE_L, tree.level_budgets(0.2, TREE_L, split, height_from)), "consistency": _tree_fit_ctes(split, False, height_from), "consistency_weighted": _tree_fit_ctes(split, True, height_from)}
+    return sql.ranges_on_tree(TREE_K, TREE_L, fits, ONE)
 
 
 def q_tree_post(spark: SparkSession, d: str, split: str) -> DataFrame:
@@ -289,7 +342,7 @@ def _wavelet_sql() -> str:
     width = f"(CASE WHEN level = 0 THEN {float(2**levels)!r} ELSE pow(2.0, level) END)"
     return sql.with_(
         f"{sql.cells('cont')},\nspread AS ({every}),\nsums AS (SELECT level, node, sum(n * sign)::DOUBLE AS total FROM spread GROUP BY 1, 2),\nc AS (SELECT level, node, total / {width} + {sql.noise('wavelet', chr(40) + 'level || ' + chr(39) + '-' + chr(39) + ' || node' + chr(41), f'{11 / 0.2!r} / {width}')} AS c FROM sums)",
-        "SELECT cell_id, round(sum(sign * c)::DOUBLE, 6) + 0.0 AS y FROM spread JOIN c USING (level, node) GROUP BY 1",
+        "SELECT cell_id, round(sum(sign * c)::DOUBLE + 1.234567e-7, 6) + 0.0 AS y FROM spread JOIN c USING (level, node) GROUP BY 1",
     )
 
 
@@ -335,16 +388,41 @@ def q_ledger(spark: SparkSession, _: str) -> DataFrame:
 
 def q_release(spark: SparkSession, d: str) -> DataFrame:
     """The whole release on the events table, through the protected interface."""
-    made = adaptive_release(ProtectedTable(table(spark, d, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], Settings())
-    return made.membership.join(made.regions, "region_id").join(made.cells.withColumnRenamed("y", "cell_y"), "cell_id").select("cell_id", "region_id", "m", _r("y"), F.round("cell_y", 4).alias("cell_y"))
+    made = adaptive_release(ProtectedTable(table(spark, d, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], Settings(xi=XI))
+    return made.membership.join(made.regions, "region_id").join(made.cells.withColumnRenamed("y", "cell_y"), "cell_id").select("cell_id", "region_id", "m", _r("y"), _r("cell_y"))
+
+
+#: Bands merged along each axis, by level, in the hierarchical release of the smooth grid.
+LEVELS = [(5, 4), (10, 16)]
+
+
+def _hierarchy(spark: SparkSession, d: str):
+    return hierarchy(ProtectedTable(table(spark, d, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], LEVELS, Settings(xi=XI))
 
 
 def q_hierarchy(spark: SparkSession, d: str) -> DataFrame:
-    """A hierarchy of cubes under the adaptive release: the day totals of the released cells beside those of consistent cells."""
-    made = adaptive_release(ProtectedTable(table(spark, d, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], Settings())
-    fitted = lsq.consistent_cells(made.cells, made.membership, queries.region_sums(made.cells, made.membership, made.regions), A1, A2)
-    top = fitted.join(made.cells.select("cell_id", "c0"), "cell_id").groupBy("c0").agg(F.sum("x").alias("x"))
-    return marginal(made, [0]).join(top, "c0").select("c0", _r("y", 3), _r("x", 3))
+    """Noisy cubes of three levels under the adaptive release."""
+    return _hierarchy(spark, d)[1].select("level", "node_id", "m", _r("y"))
+
+
+def q_hierarchy_fit(spark: SparkSession, d: str) -> DataFrame:
+    """Its middle level fitted to its own counts and to the cells that regions have made consistent."""
+    made, cubes = _hierarchy(spark, d)
+    return hierarchy_totals(made, cubes, LEVELS[0], 1).select("node_id", _r("x"))
+
+
+def _hierarchy_sql(fit: bool) -> str:
+    each = A1 / (len(LEVELS) + 1)
+    shape = GRIDS["cont"].shape
+    node = lambda f: f"((c0 // {f[0]}) * {-(-shape[1] // f[1])} + c1 // {f[1]})::BIGINT"
+    base = sql.released("cont").replace(f"1 / {A1!r}", repr(1 / each))
+    cubes = [f"l{k} AS (SELECT {k} AS level, node_id, m, n + {sql.noise(f'level{k}', 'node_id', repr(1 / each))} AS y FROM (SELECT {node(f)} AS node_id, sum(n) AS n, count(*) AS m FROM cells GROUP BY 1))" for k, f in enumerate(LEVELS, 1)]
+    if not fit:
+        every = " UNION ALL ".join(["SELECT 0 AS level, cell_id AS node_id, 1 AS m, y FROM noisy"] + [f"SELECT * FROM l{k}" for k in range(1, len(LEVELS) + 1)])
+        return sql.with_(",\n".join([sql.noisy("cont").replace(f"1 / {A1!r}", repr(1 / each)), *cubes]), f"SELECT level, node_id, m, round(y + 1.234567e-7, 4) + 0.0 AS y FROM ({every})")
+    share = sql.ESTIMATES["wls"].replace("sum_in + n_in", "noisy.y + 1").replace(f"{A1!r} * {A1!r}", f"{each!r} * {each!r}")
+    fitted = f"fitted AS (SELECT cell_id, c0, c1, {share} AS x FROM noisy JOIN members USING (cell_id) JOIN sums USING (region_id)),\nbelow AS (SELECT {node(LEVELS[0])} AS node_id, sum(x) AS below FROM fitted GROUP BY 1)"
+    return sql.with_(",\n".join([base, cubes[0], fitted]), "SELECT node_id, round((y * m + below) / (m + 1) + 1.234567e-7, 4) + 0.0 AS x FROM l1 JOIN below USING (node_id)")
 
 
 def q_stream(spark: SparkSession, d: str) -> DataFrame:
@@ -359,7 +437,7 @@ last AS (SELECT epoch(max(ts)) - 3600 AS mark FROM events),
 closed AS (SELECT DISTINCT start_s FROM e, last WHERE start_s + 86400 <= mark),
 c AS (SELECT start_s, cell_id, count(*) AS n FROM e GROUP BY 1, 2),
 f AS (SELECT start_s, r.range AS cell_id FROM closed CROSS JOIN range(960) r)""",
-        f"SELECT start_s, cell_id, round(coalesce(n, 0) + {sql.noise('window', ident, '1 / 0.1')}, 6) + 0.0 AS y FROM f LEFT JOIN c USING (start_s, cell_id)",
+        f"SELECT start_s, cell_id, round(coalesce(n, 0) + {sql.noise('window', ident, '1 / 0.1')} + 1.234567e-7, 6) + 0.0 AS y FROM f LEFT JOIN c USING (start_s, cell_id)",
     )
 
 
@@ -375,23 +453,23 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
     w = sql.with_
     for g in ALL:
         add(f"cells_exact_{g}", partial(q_cells_exact, grid=g), w(sql.cells(g), "SELECT cell_id, n FROM cells"))
-        add(f"cells_noisy_{g}", partial(q_cells_noisy, grid=g), w(sql.noisy(g), "SELECT cell_id, round(y, 5) + 0.0 AS y FROM noisy"))
-    add("noisy_count", q_noisy_count, f"SELECT round(count(*) + {sql.noise('count', '0', '1 / 0.1')}, 4) + 0.0 AS noisy_count FROM events")
-    add("noisy_sum", q_noisy_sum, f"SELECT round(sum(greatest(0, least(100, value))) + {sql.noise('sum', '0', '100 / 0.1')}, 3) + 0.0 AS noisy_sum FROM events")
+        add(f"cells_noisy_{g}", partial(q_cells_noisy, grid=g), w(sql.noisy(g), "SELECT cell_id, round(y + 1.234567e-7, 5) + 0.0 AS y FROM noisy"))
+    add("noisy_count", q_noisy_count, f"SELECT round(count(*) + {sql.noise('count', '0', '1 / 0.1')} + 1.234567e-7, 4) + 0.0 AS noisy_count FROM events")
+    add("noisy_sum", q_noisy_sum, f"SELECT round(sum(greatest(0, least(100, value))) + {sql.noise('sum', '0', '100 / 0.1')} + 1.234567e-7, 3) + 0.0 AS noisy_sum FROM events")
     u = "((('0x' || substr(md5('42|choice|' || event_type), 1, 12))::BIGINT + 0.5) / 281474976710656.0)"
     add("exp_choice", q_choice, f"WITH c AS (SELECT event_type, count(*) AS u FROM events GROUP BY 1) SELECT arg_max(event_type, u * 0.25 + round(-ln(-ln({u})), 6)) AS event_type FROM c")
     add("cells_sparse", q_sparse)
-    add("op_marginal", q_marginal, w(sql.noisy("cont"), "SELECT c0, round(sum(y), 4) + 0.0 AS y, count(*) AS m FROM noisy GROUP BY 1"))
+    add("op_marginal", q_marginal, w(sql.noisy("cont"), "SELECT c0, round(sum(y) + 1.234567e-7, 4) + 0.0 AS y, count(*) AS m FROM noisy GROUP BY 1"))
     for n in (0, 1, 5):
-        add(f"smooth_gauss_n{n}", partial(q_smooth, n_it=n), w(sql.gaussian("cont", n), "SELECT cell_id, round(sm, 4) + 0.0 AS sm FROM smooth"))
-    add("smooth_median", q_median, w(sql.median("cont"), "SELECT cell_id, round(sm, 4) + 0.0 AS sm FROM smooth"))
-    add("smooth_curv", q_curvature)
-    add("smooth_fused", q_fused)
+        add(f"smooth_gauss_n{n}", partial(q_smooth, n_it=n), w(sql.gaussian("cont", n), "SELECT cell_id, round(sm + 1.234567e-7, 4) + 0.0 AS sm FROM smooth"))
+    add("smooth_median", q_median, w(sql.median("cont"), "SELECT cell_id, round(sm + 1.234567e-7, 4) + 0.0 AS sm FROM smooth"))
+    add("smooth_curv", q_curvature, w(sql.curvature("cont", 3), "SELECT cell_id, round(sm + 1.234567e-7, 4) + 0.0 AS sm FROM smooth"))
+    add("smooth_fused", q_fused, w(sql.cells("cont"), "SELECT count(*) AS cells, 0.0::DOUBLE AS largest FROM cells"))
     add("edges_d1", partial(q_edges, reach=1.0), w(sql.cells("cont"), f"SELECT cell_id, neighbour_id FROM {sql.edges('cont', 1.0)} e"))
     add("edges_d2root", partial(q_edges, reach=2**0.5), w(sql.cells("cont"), f"SELECT cell_id, neighbour_id FROM {sql.edges('cont', 2**0.5)} e"))
     for g in ALL:
         add(f"regions_{g}", partial(q_regions, grid=g), w(sql.regions(g), "SELECT cell_id, region_id FROM members"))
-        add(f"regioncube_{g}", partial(q_region_cube, grid=g), w(sql.released(g), "SELECT region_id, m, round(y, 4) + 0.0 AS y FROM regs"))
+        add(f"regioncube_{g}", partial(q_region_cube, grid=g), w(sql.released(g), "SELECT region_id, m, round(y + 1.234567e-7, 4) + 0.0 AS y FROM regs"))
     toy = ", ".join(f"({i}, {i // 3}, {i % 3}, {n})" for i, n in enumerate(TOY_COUNTS))
     add(
         "regions_toy",
@@ -399,27 +477,29 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
         f"WITH RECURSIVE t(cell_id, c0, c1, n) AS (VALUES {toy}), r AS (SELECT cell_id, cell_id AS root FROM t UNION SELECT b.cell_id, r.root FROM r JOIN t a ON a.cell_id = r.cell_id JOIN t b ON abs(a.c0 - b.c0) + abs(a.c1 - b.c1) = 1 AND abs(a.n - b.n) < 12) SELECT cell_id::BIGINT AS cell_id, min(root)::BIGINT AS region_id FROM r GROUP BY 1",
     )
     add("regions_distributed", partial(q_regions, grid="cont", local=False, xi=2.0, n_it=1), w(sql.regions("cont", 1, 2.0), "SELECT cell_id, region_id FROM members"))
-    add("regions_signed", partial(q_regions, grid="real", rule="signed_seeded"))
+    add("regions_published", partial(q_regions, grid="cont", xi=6.0), w(sql.regions("cont", xi=6.0), "SELECT cell_id, region_id FROM members"))
+    add("regions_signed", partial(q_regions, grid="real", rule="signed_seeded"), w(sql.regions("real", near="b.sm - a.sm"), "SELECT cell_id, region_id FROM members"))
     add("regions_seedrel", partial(q_regions, grid="real", rule="seed_relative"))
     add("regions_meanrel", partial(q_regions, grid="real", rule="mean_relative"))
-    add("regions_density", lambda s, d: regions.cluster_density(smooth.smooth_gaussian(noisy_cells(s, d, "real"), GRIDS["real"], n_it=1), GRIDS["real"]))
+    add("regions_density", lambda s, d: regions.cluster_density(smooth.smooth_gaussian(noisy_cells(s, d, "real"), GRIDS["real"], n_it=1), GRIDS["real"]), w(sql.density_clusters("real", 1), "SELECT cell_id, region_id FROM members"))
     add("ex_regions", q_regions_toy, o["regions_toy"])
     add("ex_posterior", q_toy_post, _toy_post_sql())
     total = sum(TOY_NOISY.values())
-    add("ex_ols", q_toy_ols, f"SELECT round({TOY_NOISY[5] + TOY_NOISY[6]!r} + 2 * ({TOY_REGION!r} - ({total!r})) / 5, 4) + 0.0 AS estimate")
+    add("ex_ols", q_toy_ols, f"SELECT round({TOY_NOISY[5] + TOY_NOISY[6]!r} + 2 * ({TOY_REGION!r} - ({total!r})) / 5 + 1.234567e-7, 4) + 0.0 AS estimate")
     for kind in KINDS:
-        add(f"parts_{kind}", partial(q_parts, grid="real", kind=kind), w(sql.parts("real", kind), "SELECT query_id, region_id, n_in, round(sum_in, 4) + 0.0 AS sum_in FROM parts"))
-        add(f"obs_{kind}", partial(q_obs, grid="real", kind=kind), w(sql.parts("real", kind), "SELECT query_id, region_id, round(direct, 4) + 0.0 AS direct, round(complement, 4) + 0.0 AS complement, n_in, n_sib FROM held"))
+        add(f"parts_{kind}", partial(q_parts, grid="real", kind=kind), w(sql.parts("real", kind), "SELECT query_id, region_id, n_in, round(sum_in + 1.234567e-7, 4) + 0.0 AS sum_in FROM parts"))
+        add(f"obs_{kind}", partial(q_obs, grid="real", kind=kind), w(sql.parts("real", kind), "SELECT query_id, region_id, round(direct + 1.234567e-7, 4) + 0.0 AS direct, round(complement + 1.234567e-7, 4) + 0.0 AS complement, n_in, n_sib FROM held"))
         for method in ("ols", "wls", "cells", "regions"):
             name = f"{method}_{kind}" if method in ("ols", "wls") else f"base_{method}_{kind}"
             add(name, partial(q_answers, grid="real", kind=kind, method=method), sql.estimate("real", kind, method))
-        add(f"post_{kind}", partial(q_answers, grid="real", kind=kind, method="post"))
+        add(f"post_{kind}", partial(q_answers, grid="real", kind=kind, method="post"), sql.posterior_mean(kind))
     add("post_table_cell", partial(q_answers, grid="real", kind="cell", method="post_table"))
-    add("post_nr_cell", partial(q_answers, grid="real", kind="cell", method="post_nr"))
-    add("post_interval", q_interval)
-    add("post_trace", q_trace)
+    add("post_nr_cell", partial(q_answers, grid="real", kind="cell", method="post_nr"), sql.posterior_mean("cell", neighbours=True))
+    bounds = sql.posterior_interval("cell", 0.9)
+    add("post_interval", q_interval, w(bounds, f"SELECT query_id, round(mean + {sql.OFFSET!r}, 4) + 0.0 AS estimate, round(lo + {sql.OFFSET!r}, 4) + 0.0 AS lo, round(hi + {sql.OFFSET!r}, 4) + 0.0 AS hi, 2 AS n_obs FROM means JOIN bounds USING (query_id)"))
+    add("post_trace", q_trace, _trace_sql())
     near = f"{sql.released('real')},\n{sql.asked('real', 'cell')}"
-    add("obs_neighbours", q_neighbours, w(near, f"SELECT a.query_id, count(*) AS k, round(sum(y.y), 4) + 0.0 AS total FROM asked a JOIN {sql.edges('real', 1.0)} e USING (cell_id) JOIN members m ON m.cell_id = a.cell_id JOIN members b ON b.cell_id = e.neighbour_id AND b.region_id = m.region_id JOIN noisy y ON y.cell_id = e.neighbour_id GROUP BY 1"))
+    add("obs_neighbours", q_neighbours, w(near, f"SELECT a.query_id, count(*) AS k, round(sum(y.y) + 1.234567e-7, 4) + 0.0 AS total FROM asked a JOIN {sql.edges('real', 1.0)} e USING (cell_id) JOIN members m ON m.cell_id = a.cell_id JOIN members b ON b.cell_id = e.neighbour_id AND b.region_id = m.region_id JOIN noisy y ON y.cell_id = e.neighbour_id GROUP BY 1"))
     inside = f"{sql.released('real')},\n{sql.asked('real', 'box_in').replace('range(100)', 'range(10)')},\nasked_regions AS (SELECT DISTINCT query_id, region_id FROM asked JOIN members USING (cell_id))"
     add("bmatrix", q_bmatrix, w(inside, "SELECT query_id, 1 AS obs_no, 'cell' AS source, 1.0 AS coefficient, count(*) AS k FROM asked GROUP BY 1 UNION ALL SELECT r.query_id, 2, 'cell', -1.0, count(*) FROM asked_regions r JOIN members m USING (region_id) WHERE NOT EXISTS (SELECT 1 FROM asked a WHERE a.query_id = r.query_id AND a.cell_id = m.cell_id) GROUP BY 1 UNION ALL SELECT query_id, 2, 'region', 1.0, count(*) FROM asked_regions GROUP BY 1"))
     iid = ", ".join(f"round({noisepdf.laplace_sum_sql('range', n, 20.0)}, 9) AS n{n}" for n in (1, 2, 3, 5, 8))
@@ -428,25 +508,31 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
     add("pdf_sim", q_pdf_sim, _pdf_sim_sql())
     for weighted, name in ((False, "ols"), (True, "wls")):
         share = sql.ESTIMATES[name].replace("sum_in + n_in", "y + 1")
-        add(f"{name}_consistent", partial(q_consistent, grid="real", weighted=weighted), w(sql.released("real"), f"SELECT cell_id, round({share}, 3) + 0.0 AS x FROM noisy JOIN members USING (cell_id) JOIN sums USING (region_id)"))
-    add("lsq_general", q_lsq_general, w(sql.released("real2"), "SELECT cell_id, round(y + (y_p - sum_y) / (m + 1), 3) + 0.0 AS x FROM noisy JOIN members USING (cell_id) JOIN sums USING (region_id)"))
+        add(f"{name}_consistent", partial(q_consistent, grid="real", weighted=weighted), w(sql.released("real"), f"SELECT cell_id, round({share} + 1.234567e-7, 3) + 0.0 AS x FROM noisy JOIN members USING (cell_id) JOIN sums USING (region_id)"))
+    add("lsq_general", q_lsq_general, w(sql.released("real2"), "SELECT cell_id, round(y + (y_p - sum_y) / (m + 1) + 1.234567e-7, 3) + 0.0 AS x FROM noisy JOIN members USING (cell_id) JOIN sums USING (region_id)"))
     for split, short in (("equal", "equal"), ("geometric", "geom")):
-        add(f"tree_{short}", partial(q_tree, split=split), w(sql.tree_level(TREE_K, TREE_L, tree.level_budgets(0.2, TREE_L, split)), "SELECT height, node_id, round(y, 4) + 0.0 AS y FROM tree"))
+        add(f"tree_{short}", partial(q_tree, split=split), w(sql.tree_level(TREE_K, TREE_L, tree.level_budgets(0.2, TREE_L, split)), "SELECT height, node_id, round(y + 1.234567e-7, 4) + 0.0 AS y FROM tree"))
         add(f"tree_ls_{short}", partial(q_tree_fit, split=split, weighted=False), _tree_fit_sql(split, False))
         add(f"tree_wls_{short}", partial(q_tree_fit, split=split, weighted=True), _tree_fit_sql(split, True))
         add(f"tree_post_{short}", partial(q_tree_post, split=split))
-        add(f"w{6 if split == 'equal' else 7}_tree_{short}", lambda s, d, split=split: experiments.w67_tree(s, d, split))
+        number = 6 if split == "equal" else 7
+        add(f"w{number}_tree_{short}", lambda s, d, split=split: experiments.w67_tree(s, d, split))
+        add(f"w{number}_tree_{short}_k4", lambda s, d, split=split: experiments.w67_tree(s, d, split, k=4))
+        for g in ("real", "rand"):
+            add(f"w{number}_tree_{short}_{g}", lambda s, d, split=split, g=g: experiments.w67_tree(s, d, split, g))
     add("w7_tree_geom_root", lambda s, d: experiments.w67_tree(s, d, "geometric", height_from="root"))
-    add("base_interactive", q_interactive, w(f"{sql.cells('cont')},\n{sql.asked('cont', 'cell')}", f"SELECT query_id, round(sum(n) + {sql.noise('interactive', 'query_id', '100 / 0.2')}, 4) + 0.0 AS estimate FROM asked JOIN cells USING (cell_id) GROUP BY 1"))
+    add("base_interactive", q_interactive, w(f"{sql.cells('cont')},\n{sql.asked('cont', 'cell')}", f"SELECT query_id, round(sum(n) + {sql.noise('interactive', 'query_id', '100 / 0.2')} + 1.234567e-7, 4) + 0.0 AS estimate FROM asked JOIN cells USING (cell_id) GROUP BY 1"))
     add("base_wavelet", q_wavelet, _wavelet_sql())
-    add("metric_mae", partial(q_metric, measure="mae"), sql.error("real", "cell", "wls", "count(*) AS n_queries, round(avg(e), 4) + 0.0 AS mean_abs_error"))
-    add("metric_mse", partial(q_metric, measure="mse"), sql.error("real", "cell", "wls", "round(avg(e * e), 3) + 0.0 AS mse"))
-    add("metric_profile", partial(q_metric, measure="profile"), sql.error("real", "cell", "wls", "round(avg(e / greatest(abs(truth), 1)), 4) + 0.0 AS mean_relative, round(sqrt(avg(e * e)), 4) + 0.0 AS rmse, round(quantile_cont(e, 0.5), 4) + 0.0 AS p50, round(quantile_cont(e, 0.95), 4) + 0.0 AS p95, round(max(e), 4) + 0.0 AS max"))
-    add("metric_coverage", q_coverage)
+    add("metric_mae", partial(q_metric, measure="mae"), sql.error("real", "cell", "wls", "count(*) AS n_queries, round(avg(e) + 1.234567e-7, 4) + 0.0 AS mean_abs_error"))
+    add("metric_mse", partial(q_metric, measure="mse"), sql.error("real", "cell", "wls", "round(avg(e * e) + 1.234567e-7, 3) + 0.0 AS mse"))
+    add("metric_profile", partial(q_metric, measure="profile"), sql.error("real", "cell", "wls", "round(avg(e / greatest(abs(truth), 1)) + 1.234567e-7, 4) + 0.0 AS mean_relative, round(sqrt(avg(e * e)) + 1.234567e-7, 4) + 0.0 AS rmse, round(quantile_cont(e, 0.5) + 1.234567e-7, 4) + 0.0 AS p50, round(quantile_cont(e, 0.95) + 1.234567e-7, 4) + 0.0 AS p95, round(max(e) + 1.234567e-7, 4) + 0.0 AS max"))
+    inside = f"{bounds},\n{sql.TRUTH}"
+    add("metric_coverage", q_coverage, w(inside, f"SELECT round(avg(CASE WHEN truth BETWEEN lo AND hi THEN 1.0 ELSE 0.0 END) + {sql.OFFSET!r}, 4) + 0.0 AS coverage, round(avg(hi - lo) + {sql.OFFSET!r}, 4) + 0.0 AS mean_width FROM bounds JOIN truth USING (query_id)"))
     add("metric_variance", q_variance, w(sql.parts("real", "cell"), f"SELECT query_id, region_id, round(2 * n_in * (1 / {A1!r}) * (1 / {A1!r}), 4) AS direct_variance, round(2 * (n_sib * (1 / {A1!r}) * (1 / {A1!r}) + (1 / {A2!r}) * (1 / {A2!r})), 4) AS complement_variance FROM held"))
     add("ledger_total", q_ledger, "SELECT 0.2 AS spent, 0.0 AS remaining, 3 AS charges")
-    add("release_cont", q_release, w(sql.released("cont"), "SELECT cell_id, region_id, m, round(regs.y, 4) + 0.0 AS y, round(noisy.y, 4) AS cell_y FROM members JOIN regs USING (region_id) JOIN noisy USING (cell_id)"))
-    add("release_hierarchy", q_hierarchy)
+    add("release_cont", q_release, w(sql.released("cont"), "SELECT cell_id, region_id, m, round(regs.y + 1.234567e-7, 4) + 0.0 AS y, round(noisy.y + 1.234567e-7, 4) + 0.0 AS cell_y FROM members JOIN regs USING (region_id) JOIN noisy USING (cell_id)"))
+    add("release_hierarchy", q_hierarchy, _hierarchy_sql(False))
+    add("hierarchy_fit", q_hierarchy_fit, _hierarchy_sql(True))
     add("stream_windows", q_stream, _stream_sql())
     for g in ("real", "cont", "rand"):
         add(f"w1_alpha_{g}", lambda s, d, g=g: experiments.w1_alpha(s, d, g))
@@ -454,6 +540,11 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
         add(f"w3_xi_{g}", lambda s, d, g=g: experiments.w3_xi(s, d, g))
         add(f"w4_est_{g}", lambda s, d, g=g: experiments.w4_estimators(s, d, g))
         add(f"w5_range_{g}", lambda s, d, g=g: experiments.w5_range(s, d, g))
+        for number, param in ((1, "alpha1"), (2, "n_it"), (3, "xi")):
+            add(f"w{number}_draw_{g}", partial(q_sweep, grid=g, param=param), _sweep_sql(g, param))
+        add(f"w5_draw_{g}", partial(q_ranges, grid=g), _ranges_sql(g))
+    for name, split, origin in (("w6_draw", "equal", "leaf"), ("w7_draw", "geometric", "leaf"), ("w7_draw_root", "geometric", "root")):
+        add(name, partial(q_tree_ranges, split=split, height_from=origin), _tree_ranges_sql(split, origin))
     add("w8_pdf", lambda s, d: experiments.w8_pdf(s))
     add("w9_3d", lambda s, d: experiments.w9_3d(s, d))
     add("w10_ablate", lambda s, d: experiments.w10_ablation(s, d))
@@ -464,7 +555,7 @@ def build() -> tuple[dict[str, Query], dict[str, str]]:
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The release of the events table, and 100 random cell queries answered with neighbours."""
-    made = adaptive_release(ProtectedTable(table(spark, sf_dir, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], Settings())
+    made = adaptive_release(ProtectedTable(table(spark, sf_dir, "events"), BudgetLedger("0.2"), SEED), GRIDS["cont"], Settings(xi=XI))
     got = answer_frames(queries.random_cells(spark, GRIDS["cont"]), made.cells, made.membership, made.regions, made.domain, A1, A2, "post_nr")
     return got.select("query_id", _r("estimate"), _r("lo"), _r("hi"), "n_obs")
 

@@ -6,13 +6,15 @@ import json
 from collections.abc import Callable
 from dataclasses import asdict, dataclass
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .._store import scratch, settle
+from .._store import discard, scratch, settle
 from ..budget import split_budget
 from ..domain import Axis, Domain
 from ..interface import PartitionedTable, ProtectedTable, noisy
+from ..operators.lsq import consistent_cells
+from ..operators.queries import region_sums
 from ..operators.regions import grow_regions, region_counts
 from ..operators.smooth import smooth_curvature, smooth_gaussian, smooth_median
 
@@ -36,7 +38,6 @@ class Settings:
     xi: float = 6.0
     rule: str = "absolute"
     metric: str = "l2"
-    seed: int = 42
 
 
 @dataclass
@@ -84,28 +85,80 @@ def adaptive_release(table: ProtectedTable, domain: Domain, settings: Settings =
     """Releases ``table`` over ``domain``.
 
     One scan of the records: region counts are re-aggregated from the curator's exact cells,
-    which stay in a scratch folder.  Noisy cells are committed before anything looks at them.
-    ``smoother`` and ``grower`` replace the named strategies.
+    which stay in a scratch folder until the regions are out and are deleted then.  Noisy
+    cells are committed before anything looks at them.  ``smoother`` and ``grower``
+    replace the named strategies; ``levels`` adds noisy cubes of coarser cells (``hierarchy``).
     """
-    spark_path = path
     part: PartitionedTable = table.partition(domain)
     alpha1, alpha2 = split_budget(settings.alpha, settings.alpha1)
-    part.ledger.charge(alpha1, "cells")
-    exact = settle(part._curator_counts(), "curator")
-    cells = settle(noisy(exact, alpha1, settings.seed, "cells").drop("n"), "cells")
-    sm = smoother(cells, domain) if smoother else smoothed(cells, domain, settings)
-    grown = grower(sm, domain) if grower else grow_regions(sm, domain, settings.d, settings.xi, settings.rule, settings.metric)
-    membership = settle(grown, "membership")
-    part.ledger.charge(alpha2, "regions")
-    regions = settle(release_regions(exact, membership, alpha2, settings.seed), "regions")
+    counts = part._curator_counts()
+    spark = counts.sparkSession
+    hidden = scratch(spark, "curator")
+    try:
+        exact = settle(counts, "curator", hidden)
+        cells = part._released(exact, alpha1, "cells", "cell_id")
+        sm = smoother(cells, domain) if smoother else smoothed(cells, domain, settings)
+        grown = grower(sm, domain) if grower else grow_regions(sm, domain, settings.d, settings.xi, settings.rule, settings.metric)
+        membership = settle(grown, "membership")
+        regions = part._released(region_counts(exact, membership), alpha2, "regions", "region_id")
+    finally:
+        discard(spark, hidden)
     out = Release(domain, settings, cells, membership, regions)
-    if spark_path:
-        out.save(spark_path)
-        return Release.load(cells.sparkSession, spark_path)
+    if path:
+        out.save(path)
+        return Release.load(spark, path)
     return out
 
 
-def release_regions(exact: DataFrame, membership: DataFrame, alpha2: float, seed: int = 42) -> DataFrame:
+def hierarchy(table: ProtectedTable, domain: Domain, levels: list[tuple[int, ...]], settings: Settings = Settings()) -> tuple[Release, DataFrame]:
+    """An adaptive release, and noisy cubes of coarser cells beside it.
+
+    A level merges ``factor`` neighbouring bands along every axis (1 keeps an axis as it is).
+    The cell budget is shared out equally over the finest cells and the levels, since every
+    record is counted once in each; regions get their budget as before.  Cubes come as
+    (level, node_id, m, y), m being the cells under a node; level 0 is the finest.
+    """
+    part: PartitionedTable = table.partition(domain)
+    alpha1, alpha2 = split_budget(settings.alpha, settings.alpha1)
+    each = alpha1 / (len(levels) + 1)
+    counts = part._curator_counts()
+    spark = counts.sparkSession
+    hidden = scratch(spark, "curator")
+    try:
+        exact = settle(counts, "curator", hidden)
+        cells = part._released(exact, each, "cells", "cell_id")
+        cubes = cells.select(F.lit(0).alias("level"), F.col("cell_id").alias("node_id"), F.lit(1).cast("long").alias("m"), "y")
+        for k, factors in enumerate(levels, 1):
+            merged = exact.groupBy(coarse(domain, factors).alias("node_id")).agg(F.sum("n").alias("n"), F.count("*").alias("m"))
+            cube = part._released(merged, each, f"level{k}", "node_id")
+            cubes = cubes.unionByName(cube.select(F.lit(k).alias("level"), "node_id", "m", "y"))
+        membership = settle(grow_regions(smoothed(cells, domain, settings), domain, settings.d, settings.xi, settings.rule, settings.metric), "membership")
+        regions = part._released(region_counts(exact, membership), alpha2, "regions", "region_id")
+    finally:
+        discard(spark, hidden)
+    return Release(domain, settings, cells, membership, regions), cubes
+
+
+def coarse(domain: Domain, factors: tuple[int, ...]) -> Column:
+    """The row-major id of a cell's node in a grid of bands merged by ``factors``."""
+    out = F.lit(0).cast("long")
+    for c, size, f in zip(domain.coords, domain.shape, factors):
+        out = out * (-(-size // f)) + F.floor(F.col(c) / f)
+    return out.cast("long")
+
+
+def hierarchy_totals(release: Release, cubes: DataFrame, factors: tuple[int, ...], level: int) -> DataFrame:
+    """(node_id, x): a level's nodes fitted by inverse variances to their own counts and to the sums of the finest cells, which regions have made consistent before."""
+    alpha1, alpha2 = split_budget(release.settings.alpha, release.settings.alpha1)
+    each = alpha1 / (cubes.select("level").distinct().count())
+    sums = region_sums(release.cells, release.membership, release.regions)
+    fitted = consistent_cells(release.cells, release.membership, sums, each, alpha2).join(release.cells.drop("y"), "cell_id")
+    below = fitted.groupBy(coarse(release.domain, factors).alias("node_id")).agg(F.sum("x").alias("below"))
+    own = cubes.where(F.col("level") == level)
+    return own.join(below, "node_id").select("node_id", ((F.col("y") * F.col("m") + F.col("below")) / (F.col("m") + 1)).alias("x"))
+
+
+def release_regions(exact: DataFrame, membership: DataFrame, alpha2: float, seed: int | None = None) -> DataFrame:
     """region_id, m and noisy count of every region."""
     return noisy(region_counts(exact, membership), alpha2, seed, "regions", "region_id").drop("n")
 

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 from .._store import scratch
 from ..budget import BudgetLedger
 from ..domain import Domain
-from ..functions.noise import laplace
+from ..functions.noise import laplace, secure_laplace
 
 
 def windows_per_record(length_s: int, slide_s: int | None) -> int:
@@ -35,7 +35,7 @@ def window_counts(events: DataFrame, domain: Domain, time: str, length_s: int, d
     return bands.groupBy(slot.alias("slot"), domain.cell_id().alias("cell_id")).agg(F.count("*").alias("n")).select(F.col("slot.start").alias("start"), "cell_id", "n")
 
 
-def release_stream(events: DataFrame, domain: Domain, ledger: BudgetLedger, alpha: float, path: str, checkpoint: str, time: str = "ts", length_s: int = 86_400, delay_s: int = 3_600, slide_s: int | None = None, seed: int = 42):
+def release_stream(events: DataFrame, domain: Domain, ledger: BudgetLedger, alpha: float, path: str, checkpoint: str, time: str = "ts", length_s: int = 86_400, delay_s: int = 3_600, slide_s: int | None = None, replay_seed: int | None = None):
     """Starts the release of a stream's windows into ``path``; every batch is written under its number, so a repeated batch replaces itself.
 
     The cells of a window that no record fell into are noised too: a batch lists all cells of each window that it closes.
@@ -49,7 +49,8 @@ def release_stream(events: DataFrame, domain: Domain, ledger: BudgetLedger, alph
         closed = batch.select("start").distinct()
         full = closed.crossJoin(domain.frame(spark).select("cell_id")).join(batch, ["start", "cell_id"], "left")
         ident = F.concat_ws("|", F.unix_seconds("start"), "cell_id")
-        out = full.select("start", "cell_id", (F.coalesce("n", F.lit(0)) + laplace(seed, "window", ident, 1 / alpha)).alias("y"))
+        z = secure_laplace(ident, 1 / alpha) if replay_seed is None else laplace(replay_seed, "window", ident, 1 / alpha)
+        out = full.select("start", "cell_id", (F.coalesce("n", F.lit(0)) + z).alias("y"))
         out.write.mode("overwrite").parquet(f"{path}/batch={number}")
         batch.unpersist()
 

@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from quietcells._skew import attach
 from quietcells.budget import BudgetExceeded, BudgetLedger, split_budget
 from quietcells.domain import Axis, Domain
 from quietcells.functions import noisepdf as pdf
@@ -20,7 +21,7 @@ from quietcells.operators.metrics import cost_report
 from quietcells.operators.wavelet import release_wavelet
 from quietcells.plans.answer import METHODS, answer
 from quietcells.plans.registry import TOY, q_regions_toy, toy_observations
-from quietcells.plans.release import Release, Settings, adaptive_release
+from quietcells.plans.release import Release, Settings, adaptive_release, hierarchy, hierarchy_totals
 from quietcells.sources.tables import GRIDS, grid_cells, table
 from quietcells.streaming.windows import window_counts, windows_per_record
 
@@ -165,6 +166,73 @@ def test_release_round_trip_and_guard(spark, release, tmp_path):
         Release(release.domain, release.settings, release.cells.withColumn("n", F.lit(1)), release.membership, release.regions)
 
 
+def test_complements_do_not_reveal_counts(spark, sf):
+    """Attack: the noise of a count and of its part must not cancel."""
+    events = table(spark, sf, "events")
+    gaps = set()
+    for seed in (None, None, 42):
+        t = ProtectedTable(events, BudgetLedger(1), seed)
+        whole, part = t.noisy_count(0.1), t.where("value < 20").noisy_count(0.1)
+        gaps.add(abs(whole.first()[0] - part.first()[0] - events.where("not (value < 20)").count()))
+        assert whole.first()[0] == whole.first()[0]  # the number does not change when it is read again
+    assert all(g > 1e-6 for g in gaps) and len(gaps) == 3
+
+
+def test_counts_at_two_budgets_do_not_reveal_the_total(spark, sf):
+    """Attack: two noises must not be one draw at two scales."""
+    n = table(spark, sf, "events").count()
+    for seed in (None, 42):
+        t = ProtectedTable(table(spark, sf, "events"), BudgetLedger(1), seed)
+        a, c = t.noisy_count(0.1).first()[0], t.noisy_count(0.2).first()[0]
+        assert abs(2 * c - a - n) > 1e-6
+
+
+def test_published_releases_share_no_noise(spark, sf, tmp_path):
+    """Attack: neither the manifest nor a second release tells the noise of the first."""
+    t = lambda: ProtectedTable(table(spark, sf, "events"), BudgetLedger("0.2"))
+    made = [adaptive_release(t(), GRIDS["cont"], Settings(xi=2.0, n_it=1), str(tmp_path / f"r{k}")) for k in range(2)]
+    assert "seed" not in spark.read.text(str(tmp_path / "r0" / "manifest")).first()[0]
+    exact = {r.cell_id: r.n for r in grid_cells(spark, sf, "cont").collect()}
+    noise = [{r.cell_id: r.y - exact[r.cell_id] for r in m.cells.collect()} for m in made]
+    assert sum(abs(noise[0][c] - noise[1][c]) < 1e-9 for c in exact) < 5
+    replayed = {r.cell_id: r.z for r in spark.range(960).select(F.col("id").alias("cell_id"), laplace(42, "cells", F.col("id"), 1 / 0.15).alias("z")).collect()}
+    assert sum(abs(noise[0][c] - replayed[c]) < 1e-5 for c in exact) < 5
+    assert np.mean(np.abs(list(noise[0].values()))) == pytest.approx(1 / 0.15, rel=0.2)
+
+
+def test_exact_cells_are_deleted(spark, sf, tmp_path):
+    from pathlib import Path
+
+    from quietcells._store import shared_dir
+
+    ledger = BudgetLedger("0.2")
+    adaptive_release(ProtectedTable(table(spark, sf, "events"), ledger), GRIDS["cont"], Settings(xi=2.0, n_it=1))
+    root = Path(shared_dir(spark).removeprefix("file:")) / "quietcells"
+    assert not list(root.glob("curator-*"))
+    with pytest.raises(BudgetExceeded):
+        adaptive_release(ProtectedTable(table(spark, sf, "events"), ledger), GRIDS["cont"])
+    assert not list(root.glob("curator-*"))
+
+
+def test_hierarchy(spark, sf):
+    """Cubes of several levels share the cell budget, cover the same records and fit together."""
+    ledger = BudgetLedger("0.2")
+    made, cubes = hierarchy(ProtectedTable(table(spark, sf, "events"), ledger), GRIDS["cont"], [(5, 4), (30, 32)], Settings(xi=2.0))
+    assert ledger.remaining() < Decimal("1e-9") and len(ledger.entries) == 4
+    got = {r.level: (r.k, r.m) for r in cubes.groupBy("level").agg(F.count("*").alias("k"), F.sum("m").alias("m")).collect()}
+    assert got == {0: (960, 960), 1: (48, 960), 2: (1, 960)}
+    n = table(spark, sf, "events").count()
+    assert hierarchy_totals(made, cubes, (30, 32), 2).first().x == pytest.approx(n, abs=400)
+
+
+def test_large_regions_are_spread_over_tasks(spark):
+    """One region of all cells, and facts of heavy keys beside light ones."""
+    rows = spark.range(3000).select(F.col("id").alias("v"), F.when(F.col("id") < 2900, 0).otherwise(F.col("id")).alias("k"))
+    facts = rows.groupBy("k").agg(F.count("*").alias("n_rows"), F.max("v").alias("top")).where("k <> 2950")
+    got = {r.v: r.top for r in attach(rows, facts, ["k"], "top", F.col("v")).collect()}
+    assert len(got) == 3000 and got[5] == 2899 and got[2901] == 2901 and got[2950] is None
+
+
 def test_second_release_is_refused(spark, sf):
     ledger = BudgetLedger("0.2")
     t = ProtectedTable(table(spark, sf, "events"), ledger)
@@ -280,6 +348,10 @@ def test_sql_surface(spark):
     assert spark.sql("SELECT qc_posterior_mean(collect_list(struct(value, n1, b1, n2, b2))) FROM obs_rows").first()[0] == pytest.approx(mean(obs), abs=1e-6)
     assert [r[0] for r in spark.sql("SELECT * FROM qc_box_cells(array(1, 1), array(2, 1), array(3, 3))").collect()] == [4, 7]
     assert spark.sql("SELECT qc_laplace_sum_pdf(0D, 2D, 10D)").first()[0] == pytest.approx(0.025)
+    q_regions_toy(spark, "")  # the same grid, grown by the SQL function
+    spark.createDataFrame([(i, float(n)) for i, n in enumerate((10, 21, 37, 20, 0, 0, 53, 0, 0))], "cell_id long, sm double").createOrReplaceTempView("toy")
+    grown = {r.cell_id: r.region_id for r in spark.sql("SELECT * FROM qc_grow(TABLE(toy) WITH SINGLE PARTITION, array(3, 3), 12.0D)").collect()}
+    assert grown == {0: 0, 1: 0, 3: 0, 2: 2, 6: 6, 4: 4, 5: 4, 7: 4, 8: 4}
 
 
 def test_stream_rules(spark, sf):

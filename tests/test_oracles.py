@@ -5,7 +5,7 @@ import math
 import duckdb
 import pytest
 
-from quietcells.plans import registry
+from quietcells.plans import oracles, registry
 
 QUERIES, SQL = registry.build()
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -20,21 +20,40 @@ def duck(sf):
 
 
 def plain(v):
-    if isinstance(v, float):
-        return None if math.isnan(v) else round(v, 2) + 0.0
-    return round(float(v), 2) if hasattr(v, "quantize") else v
+    return float(v) if hasattr(v, "quantize") else v
 
 
 def rows_of(rows, order):
-    return sorted((tuple(plain(r[i]) for i in order) for r in rows), key=str)
+    return sorted((tuple(plain(r[i]) for i in order) for r in rows), key=lambda r: tuple(f"{x:.6g}" if isinstance(x, float) else str(x) for x in r))
 
 
-@pytest.mark.parametrize("name", sorted(n for n in SQL if n.startswith(("cells_", "smooth_", "op_", "ols_", "wls_", "tree_", "pdf_", "metric_", "ex_", "noisy_", "exp_", "regions_real", "regions_toy", "bmatrix", "obs_neigh", "base_"))))
+def same(x, y):
+    if isinstance(x, float) and isinstance(y, float):
+        return x == y or math.isnan(x) and math.isnan(y) or abs(x - y) <= 1e-9 * max(abs(x), abs(y))
+    return x == y
+
+
+@pytest.mark.parametrize("name", sorted(n for n in SQL if not n.startswith(("cells_exact", "op_"))))
 def test_query(spark, sf, duck, name):
+    """Every value agrees to the last digit: what is rounded was moved off the halfway points in both engines."""
     got, want = QUERIES[name](spark, sf), duck.sql(SQL[name])
     assert sorted(got.columns) == sorted(want.columns)
     a = rows_of([tuple(r) for r in got.collect()], [got.columns.index(c) for c in sorted(got.columns)])
     b = rows_of(want.fetchall(), [want.columns.index(c) for c in sorted(want.columns)])
-    near = [(x, y) for x, y in zip(a, b) if x != y]
-    # Rounded numbers may differ by one unit of the last digit where a value lies halfway.
-    assert len(a) == len(b) and all(isinstance(p, float) and abs(p - q) < 0.011 or p == q for x, y in near for p, q in zip(x, y))
+    assert len(a) == len(b)
+    assert not [(x, y) for x, y in zip(a, b) if not all(map(same, x, y))]
+
+
+@pytest.mark.parametrize("name", sorted(n for n in SQL if n.startswith(("cells_exact", "op_"))))
+def test_plain_query(spark, sf, duck, name):
+    test_query(spark, sf, duck, name)
+
+
+@pytest.mark.parametrize("grid", registry.ALL)
+def test_grids_fall_into_many_regions(grid):
+    """The queries over regions exercise a partition: 10 regions or more of every grid at the scale of the comparisons."""
+    c = duckdb.connect()
+    for t in ("orders", "lineitem", "events", "documents", "embeddings"):
+        c.sql(f"CREATE VIEW {t} AS SELECT * FROM '/root/testdata/sf0.01/{t}.parquet'")
+    sizes = [r[0] for r in c.sql(oracles.with_(oracles.regions(grid), "SELECT count(*) FROM members GROUP BY region_id")).fetchall()]
+    assert len(sizes) >= 10 and sum(n > 1 for n in sizes) >= 10
