@@ -244,7 +244,8 @@ def at_setting(text: str, seed: int, alpha1: float, alpha2: float) -> str:
     for cube in ("cells", "regions"):
         text = text.replace(f"'{SEED}|{cube}|'", f"'{seed}|{cube}|'")
     text = text.replace(f"1 / {ALPHA1!r}", f"1 / §{alpha1!r}").replace(f"1 / {ALPHA2!r}", f"1 / §{alpha2!r}")
-    return text.replace(f"{ALPHA1!r} * {ALPHA1!r}", f"{alpha1!r} * {alpha1!r}").replace(f"{ALPHA2!r} * {ALPHA2!r}", f"{alpha2!r} * {alpha2!r}").replace("§", "")
+    text = text.replace(f"{ALPHA1!r} * {ALPHA1!r}", f"§{alpha1!r} * §{alpha1!r}").replace(f"{ALPHA2!r} * {ALPHA2!r}", f"§{alpha2!r} * §{alpha2!r}")
+    return text.replace("§", "")  # the sign keeps a value that was put in from being replaced again
 
 
 def sweep(grid: str, settings: list[tuple[float, dict]], seed: int, kind: str = "cell", estimated: bool = True) -> str:
