@@ -4,7 +4,8 @@ Noise comes from the operating system's secure source and is drawn when a count
 for, once: the frame that comes back holds the number, however often it is read.
 ``replay_seed`` makes the noise a digest of seed, label and id instead, for tests and
 comparisons with other engines only: whoever knows the seed can subtract it.  Even then,
-every further charge of a label draws anew.
+every further charge of a label draws anew.  ``grid`` snaps secure noise to multiples of a
+public number, against leaks through the last bits of doubles.
 
 The frame behind a ``ProtectedTable`` is not reachable through its public surface.  That
 guards against mistakes; it is no security boundary against code in the same session.
@@ -25,10 +26,11 @@ from .functions.noise import DIGITS, gumbel, laplace, secure_laplace, sensitivit
 from .operators.cells import exact_cells
 
 
-def drawn(scale: float) -> float:
-    """One noise from the secure source."""
+def drawn(scale: float, grid: float | None = None) -> float:
+    """One noise from the secure source, optionally snapped to a public grid."""
     u = ((int.from_bytes(os.urandom(8), "big") >> 12) + 0.5) / (1 << 52)
-    return round(-scale * copysign(1.0, u - 0.5) * log(1 - 2 * abs(u - 0.5)), DIGITS)
+    z = -scale * copysign(1.0, u - 0.5) * log(1 - 2 * abs(u - 0.5))
+    return round(z / grid) * grid if grid else round(z, DIGITS)
 
 
 def labelled(label: str, earlier: int) -> str:
@@ -37,19 +39,19 @@ def labelled(label: str, earlier: int) -> str:
 
 
 class ProtectedTable:
-    def __init__(self, df: DataFrame, ledger: BudgetLedger, replay_seed: int | None = None) -> None:
-        self.__df, self.ledger, self.replay_seed = df, ledger, replay_seed
+    def __init__(self, df: DataFrame, ledger: BudgetLedger, replay_seed: int | None = None, grid: float | None = None) -> None:
+        self.__df, self.ledger, self.replay_seed, self.grid = df, ledger, replay_seed, grid
 
     def where(self, predicate: str | Column) -> ProtectedTable:
         """A row-wise filter; neighbouring tables stay neighbours."""
-        return ProtectedTable(self.__df.where(predicate), self.ledger, self.replay_seed)
+        return ProtectedTable(self.__df.where(predicate), self.ledger, self.replay_seed, self.grid)
 
     def _released(self, exact: Column, alpha: float, scale: float, label: str, name: str) -> DataFrame:
         earlier = self.ledger.charge(alpha, label)
         found = self.__df.agg(exact.alias("n"))
         if self.replay_seed is not None:
             return found.select((F.col("n") + laplace(self.replay_seed, labelled(label, earlier), F.lit(0), scale)).alias(name))
-        return found.sparkSession.createDataFrame([(float(found.first()["n"]) + drawn(scale),)], f"{name} double")
+        return found.sparkSession.createDataFrame([(float(found.first()["n"]) + drawn(scale, self.grid),)], f"{name} double")
 
     def noisy_count(self, alpha: float, label: str = "count") -> DataFrame:
         return self._released(F.count("*"), alpha, sensitivity("count") / alpha, label, "noisy_count")
@@ -61,12 +63,12 @@ class ProtectedTable:
 
     def partition(self, domain: Domain) -> PartitionedTable:
         """Disjoint subsets by the cells of a public domain."""
-        return PartitionedTable(self.__df, domain, self.ledger, self.replay_seed)
+        return PartitionedTable(self.__df, domain, self.ledger, self.replay_seed, self.grid)
 
 
 class PartitionedTable:
-    def __init__(self, df: DataFrame, domain: Domain, ledger: BudgetLedger, replay_seed: int | None) -> None:
-        self.__df, self.domain, self.ledger, self.replay_seed = df, domain, ledger, replay_seed
+    def __init__(self, df: DataFrame, domain: Domain, ledger: BudgetLedger, replay_seed: int | None, grid: float | None = None) -> None:
+        self.__df, self.domain, self.ledger, self.replay_seed, self.grid = df, domain, ledger, replay_seed, grid
 
     def noisy_count(self, alpha: float, label: str = "cells") -> DataFrame:
         """cell_id, coordinates and y of every cell; one charge, since the subsets are disjoint."""
@@ -75,17 +77,17 @@ class PartitionedTable:
     def _released(self, exact: DataFrame, alpha: float, label: str, ident: str) -> DataFrame:
         """``exact`` with y instead of n: charged, drawn and written before it is handed out."""
         earlier = self.ledger.charge(alpha, label)
-        return settle(noisy(exact, alpha, self.replay_seed, labelled(label, earlier), ident).drop("n"), label)
+        return settle(noisy(exact, alpha, self.replay_seed, labelled(label, earlier), ident, self.grid).drop("n"), label)
 
     def _curator_counts(self) -> DataFrame:
         """Exact counts, for the release plan's own re-aggregation; never published."""
         return exact_cells(self.__df, self.domain)
 
 
-def noisy(cells: DataFrame, alpha: float, seed: int | Column | None, cube: str, ident: str = "cell_id") -> DataFrame:
+def noisy(cells: DataFrame, alpha: float, seed: int | Column | None, cube: str, ident: str = "cell_id", grid: float | None = None) -> DataFrame:
     """``cells`` with y = n + Laplace noise, replayed from a seed or, without one, drawn from the secure source."""
     scale = sensitivity("count") / alpha
-    z = secure_laplace(F.col(ident), scale) if seed is None else laplace(seed, cube, F.col(ident), scale)
+    z = secure_laplace(F.col(ident), scale, grid) if seed is None else laplace(seed, cube, F.col(ident), scale)
     return cells.withColumn("y", F.col("n") + z)
 
 

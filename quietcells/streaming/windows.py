@@ -23,11 +23,16 @@ def windows_per_record(length_s: int, slide_s: int | None) -> int:
     return 1 if slide_s is None else ceil(length_s / slide_s)
 
 
-def window_counts(events: DataFrame, domain: Domain, time: str, length_s: int, delay_s: int, slide_s: int | None = None, kind: str = "time") -> DataFrame:
-    """(start, cell_id, n) of a stream or a table; a stream emits a window once the watermark has passed its end."""
+def window_counts(events: DataFrame, domain: Domain, time: str, length_s: int, delay_s: int, slide_s: int | None = None, kind: str = "time", unique: str | None = None) -> DataFrame:
+    """(start, cell_id, n) of a stream or a table; a stream emits a window once the watermark has passed its end.
+
+    ``unique`` names a key whose repeats, at most the watermark's delay apart in a stream, count once.
+    """
     if kind != "time":
         raise ValueError("only windows with declared bounds can be released")
     stamped = events.withColumn("__time", F.col(time).cast("timestamp")).withWatermark("__time", f"{delay_s} seconds")
+    if unique:
+        stamped = stamped.dropDuplicatesWithinWatermark([unique]) if events.isStreaming else stamped.dropDuplicates([unique])
     bands = stamped.select("__time", *[a.column().alias(c) for a, c in zip(domain.axes, domain.coords)])
     for a, c in zip(domain.axes, domain.coords):
         bands = bands.where(F.col(c).isNotNull() if a.outside == "clamp" else F.col(c).between(0, a.size - 1))
@@ -35,13 +40,13 @@ def window_counts(events: DataFrame, domain: Domain, time: str, length_s: int, d
     return bands.groupBy(slot.alias("slot"), domain.cell_id().alias("cell_id")).agg(F.count("*").alias("n")).select(F.col("slot.start").alias("start"), "cell_id", "n")
 
 
-def release_stream(events: DataFrame, domain: Domain, ledger: BudgetLedger, alpha: float, path: str, checkpoint: str, time: str = "ts", length_s: int = 86_400, delay_s: int = 3_600, slide_s: int | None = None, replay_seed: int | None = None):
+def release_stream(events: DataFrame, domain: Domain, ledger: BudgetLedger, alpha: float, path: str, checkpoint: str, time: str = "ts", length_s: int = 86_400, delay_s: int = 3_600, slide_s: int | None = None, replay_seed: int | None = None, unique: str | None = None):
     """Starts the release of a stream's windows into ``path``; every batch is written under its number, so a repeated batch replaces itself.
 
     The cells of a window that no record fell into are noised too: a batch lists all cells of each window that it closes.
     """
     ledger.charge(alpha * windows_per_record(length_s, slide_s), f"windows of {length_s} s")
-    counts = window_counts(events, domain, time, length_s, delay_s, slide_s)
+    counts = window_counts(events, domain, time, length_s, delay_s, slide_s, unique=unique)
 
     def write(batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession

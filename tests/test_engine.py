@@ -354,6 +354,26 @@ def test_sql_surface(spark):
     assert grown == {0: 0, 1: 0, 3: 0, 2: 2, 6: 6, 4: 4, 5: 4, 7: 4, 8: 4}
 
 
+def test_noise_on_a_public_grid(spark, sf):
+    t = ProtectedTable(table(spark, sf, "events"), BudgetLedger(1), grid=0.25)
+    values = [t.noisy_count(0.1).first()[0], *(r.y for r in t.partition(GRIDS["cont"]).noisy_count(0.1).collect())]
+    assert all(v * 4 == round(v * 4) for v in values) and any(v != round(v) for v in values)
+
+
+def test_repeated_events_of_a_stream_count_once(spark, sf, tmp_path):
+    events = table(spark, sf, "events").where("event_id < 200")
+    events.union(events).coalesce(1).write.parquet(str(tmp_path / "in"))
+    source = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+    out = window_counts(source, GRIDS["cont"], "ts", 86_400, 40 * 86_400, unique="event_id")
+    run = out.writeStream.outputMode("append").format("memory").queryName("once").trigger(availableNow=True).start()
+    run.awaitTermination()
+    late = {(r.start, r.cell_id): r.n for r in spark.table("once").collect()}
+    want = {(r.start, r.cell_id): r.n for r in window_counts(events, GRIDS["cont"], "ts", 86_400, 3_600).collect()}
+    assert all(want[k] == n for k, n in late.items())
+    both = window_counts(events.union(events), GRIDS["cont"], "ts", 86_400, 3_600, unique="event_id")
+    assert {(r.start, r.cell_id): r.n for r in both.collect()} == want
+
+
 def test_stream_rules(spark, sf):
     assert windows_per_record(3600, None) == 1 and windows_per_record(3600, 1200) == 3
     with pytest.raises(ValueError):
