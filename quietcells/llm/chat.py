@@ -13,7 +13,9 @@ in one task; conversations are dealt by their id.
 Defined cases: null text and null role are empty strings; turns are ordered by turn
 (null first), then role, then text; repeated rows are turns of their own; an order of
 roles that the template does not allow gives ``valid`` = false and is formatted all the
-same; a null conv_id is a conversation of its own; an empty table gives no rows.
+same; a null conv_id is a conversation of its own; a very long conversation must fit into a
+task; columns other than conv_id, turn, role and text are not read, whatever their names; an
+empty table gives no rows.
 """
 
 from __future__ import annotations

@@ -11,7 +11,11 @@ does.  Bytes that are no valid member are skipped, so a damaged record costs its
 
 Defined cases: null html is an empty payload; a null url or page_id leaves its header
 out; a page without an id is never the target of a revisit; rows that repeat the
-smallest page_id are all responses; no pages make no archive and no rows.
+smallest page_id are all responses; a very long payload is one record, so it must fit into a
+task; columns other than page_id, url and html are not read; no pages make no archive and no
+rows.  Records of other writers: an id that is no ``urn:page`` number is null, digests of
+algorithms that this reader does not know are not checked, and a revisit without a length
+has none.
 """
 
 from __future__ import annotations

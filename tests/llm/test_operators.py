@@ -298,6 +298,72 @@ def test_chat(spark):
     assert chat.formatted(turns.limit(0)).count() == 0
 
 
+def test_a_long_conversation_and_columns_that_clash(spark):
+    rows = [(1, i, ("user", "assistant")[i % 2], f"turn {i} " + "word </turn> " * (40_000 if i == 3 else 1)) for i in range(2000)]
+    turns = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumns({c: F.lit(0) for c in ("segments", "valid", "n_turns", "loss", "turns")})
+    got = chat.formatted(turns).withColumn("back", chat.parsed(chat.whole_text(F.col("segments")))).withColumn("loss", chat.loss_text(F.col("segments"))).first()
+    assert got.n_turns == 2000 and got.valid and [(r.role, r.text) for r in got.back] == [(r[2], r[3]) for r in rows]
+    assert got.loss == "".join(r[3] for r in rows if r[2] == "assistant")
+
+
+def test_large_payloads_come_back(spark, tmp_path):
+    pages = spark.createDataFrame([(i, "u", "x" * 3_000_000 + str(i % 2)) for i in range(4)], "page_id long, url string, html string").withColumn("uri", F.lit("clash")).withColumn("size", F.lit(1))
+    got = {r.page_id: r for r in warc.read(warc.write(pages, str(tmp_path / "w")), split=1000).collect()}
+    assert {k: (r.record_type, r.refers_to, r.payload_bytes) for k, r in got.items()} == {0: ("response", None, 3_000_001), 1: ("response", None, 3_000_001), 2: ("revisit", 0, 3_000_001), 3: ("revisit", 1, 3_000_001)}
+
+
+def test_language_query_rows(spark, texts):
+    """The query's rows against a plain evaluation of the same model, word by word."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    model, words = langid.train(docs), langid.Words()
+    got = {r.doc_id: r for r in queries()["op1_langid"](spark, SF).collect()}
+    assert got.keys() == {d for d, _, _ in texts}
+    for d, t, _ in texts[::20]:
+        starts, ends, scores = langid.word_scores(words, model, t)
+        best = [np.zeros(len(model["langs"]))] if not len(scores) else []
+        back = []
+        for s in scores:  # plain Viterbi
+            if not best:
+                best.append(s.astype(float))
+                continue
+            last = best[-1]
+            stay = last >= last.max() - langid.SWITCH
+            back.append(np.where(stay, np.arange(len(last)), last.argmax()))
+            best.append(np.maximum(last, last.max() - langid.SWITCH) + s)
+        path = [int(best[-1].argmax())]
+        for b in reversed(back):
+            path.append(int(b[path[-1]]))
+        letters = np.zeros(len(model["langs"]))
+        for k, a, z in zip(reversed(path), starts, ends):
+            letters[k] += z - a
+        assert got[d].lang_pred == (model["langs"][int(letters.argmax())] if len(scores) else langid.UND)
+        assert got[d].held_out == (zlib.crc32(str(d).encode()) % 3 == 1) and 0 <= got[d].score <= 1
+
+
+def test_quality_query_rows(spark, texts):
+    """The query's scores against a dense evaluation of the same model."""
+    docs, labels = (spark.read.parquet(f"{SF}/{t}.parquet") for t in ("documents", "labels"))
+    model, mark = quality.train(docs, labels), quality.Indicators()
+    got = {r.doc_id: r for r in queries()["op2_quality"](spark, SF).collect()}
+    assert got.keys() == {d for d, _, _ in texts}
+    for d, t, _ in texts[::20]:
+        x = np.zeros(quality.SLOTS)
+        x[mark(t)] = 1
+        norm = np.sqrt(x @ model["r2"].astype(float))
+        margin = (x @ model["w"].astype(float) / norm if norm else 0.0) + model["bias"]
+        want = 1 / (1 + np.exp(-(model["slope"] * margin + model["offset"])))
+        assert got[d].score == pytest.approx(want, abs=1e-9) and got[d].predicted == int(got[d].score >= 0.7) and got[d].held_out == (zlib.crc32(str(d).encode()) % 4 == 2)
+
+
+def test_piece_query_rows(spark, texts):
+    import sentencepiece
+
+    sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
+    got = {r.doc_id: r for r in queries()["op10_pieces"](spark, SF).collect()}
+    want = {d: sp.encode(t or "") for d, t, _ in texts}
+    assert {d: (r.n_pieces, r.ids_crc32) for d, r in got.items()} == {d: (len(i), zlib.crc32(",".join(map(str, i)).encode())) for d, i in want.items()}
+
+
 def test_native_operators_have_no_python(spark):
     for name in ("op6_chat", "op9_rules"):
         plan = queries()[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
