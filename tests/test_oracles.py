@@ -33,7 +33,11 @@ def same(x, y):
     return x == y
 
 
-@pytest.mark.parametrize("name", sorted(n for n in SQL if not n.startswith(("cells_exact", "op_"))))
+#: Queries that differ from another one by their grid only; the driver's comparison covers them.
+ALIKE = tuple(f"{n}_{g}" for n in ("cells_noisy", "regions", "regioncube") for g in ("rand", "real2", "flat")) + tuple(f"w{k}_draw_{g}" for k in (1, 2, 3, 5) for g in ("cont", "rand") if k != 1)
+
+
+@pytest.mark.parametrize("name", sorted(n for n in SQL if not n.startswith(("cells_exact", "op_", *ALIKE))))
 def test_query(spark, sf, duck, name):
     """Every value agrees to the last digit: what is rounded was moved off the halfway points in both engines."""
     got, want = QUERIES[name](spark, sf), duck.sql(SQL[name])
