@@ -89,8 +89,8 @@ def trace(obs: Sequence[Observation], **options) -> list[float]:
     return [mean(obs[: k + 1], **options) for k in range(len(obs))]
 
 
-def posterior_udf(level: float = 0.95, kind: str = "central", **options):
-    """Arrow-batched UDF: array of observations to (mean, lo, hi).  Rows with the same noises are worked on together."""
+def posterior_udf(level: float | None = 0.95, kind: str = "central", **options):
+    """Arrow-batched UDF: array of observations to (mean, lo, hi); no interval without a level.  Rows with the same noises are worked on together."""
 
     @F.pandas_udf("mean double, lo double, hi double")
     def estimate(observations: pd.Series) -> pd.DataFrame:
@@ -98,15 +98,17 @@ def posterior_udf(level: float = 0.95, kind: str = "central", **options):
         alike: dict[tuple, list[int]] = {}
         for i, noises in enumerate(rows):
             alike.setdefault(tuple(noises), []).append(i)
-        out = np.zeros((len(rows), 3))
+        out = np.full((len(rows), 3), np.nan)
         for noises, at in alike.items():
             values = np.array([[o["value"] for o in observations.iloc[i]] for i in at], float)
             for k in range(0, len(at), BATCH):
                 grid, p = densities(values[k : k + BATCH], noises, **options)
-                means = np.trapezoid(grid * p, grid, axis=1)
-                for i, m, g, q in zip(at[k : k + BATCH], means, grid, p):
-                    out[i] = (m, *_cut(g, q, level, kind))
-        return pd.DataFrame(out, columns=["mean", "lo", "hi"])
+                some = at[k : k + BATCH]
+                out[some, 0] = np.trapezoid(grid * p, grid, axis=1)
+                if level is not None:
+                    out[some, 1:] = [_cut(g, q, level, kind) for g, q in zip(grid, p)]
+        found = pd.DataFrame(out, columns=["mean", "lo", "hi"])
+        return found if level is not None else found.astype({"lo": object, "hi": object}).assign(lo=None, hi=None)
 
     return estimate
 

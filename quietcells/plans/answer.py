@@ -18,13 +18,13 @@ METHODS = ("post_nr", "post", "post_table", "ols", "wls", "cells", "regions")
 SHIFT_ROWS = 2_000
 
 
-def answer(queries: DataFrame, release: Release, method: str = "post_nr", level: float = 0.95, **options) -> DataFrame:
-    """(query_id, estimate, lo, hi, n_obs).  Intervals are for queries of one part; the others have none."""
+def answer(queries: DataFrame, release: Release, method: str = "post_nr", level: float | None = 0.95, **options) -> DataFrame:
+    """(query_id, estimate, lo, hi, n_obs).  Intervals are for queries of one part; the others, and all without a level, have none."""
     s = release.settings
     return answer_frames(queries, release.cells, release.membership, release.regions, release.domain, s.alpha1, release.alpha2, method, s.d, s.metric, level=level, **options)
 
 
-def answer_frames(queries: DataFrame, cells: DataFrame, membership: DataFrame, regions: DataFrame, domain: Domain, alpha1: float | Column, alpha2: float | Column, method: str, d: float = 1.0, metric: str = "l2", by: tuple[str, ...] = (), level: float = 0.95, **options) -> DataFrame:
+def answer_frames(queries: DataFrame, cells: DataFrame, membership: DataFrame, regions: DataFrame, domain: Domain, alpha1: float | Column, alpha2: float | Column, method: str, d: float = 1.0, metric: str = "l2", by: tuple[str, ...] = (), level: float | None = 0.95, **options) -> DataFrame:
     """The same from bare frames, for many runs at once (``by``; budgets may then be columns of the cells' runs)."""
     if method not in METHODS:
         raise ValueError(f"unknown method {method!r}")

@@ -75,7 +75,7 @@ def measure(queries: DataFrame, truth: DataFrame, exact_domain: Domain, frames:
     cells, membership, regions = frames
     out = None
     for method in methods:
-        got = answer_frames(queries, cells, membership, regions, exact_domain, F.col("alpha1"), F.col("alpha2"), method, by=("run",)).join(truth, "query_id").join(F.broadcast(runs.select("run", "param")), "run")
+        got = answer_frames(queries, cells, membership, regions, exact_domain, F.col("alpha1"), F.col("alpha2"), method, by=("run",), level=None).join(truth, "query_id").join(F.broadcast(runs.select("run", "param")), "run")
         if group is not None:
             got = got.drop("param").join(group, "query_id")
         part = averaged(got, ("param",)).withColumn("method", F.lit(method))
@@ -136,7 +136,7 @@ def w4_estimators(spark: SparkSession, sf_dir: str, grid: str) -> DataFrame:
         asked = settle(asked, kind)
         truth = asked.join(exact.select("cell_id", "n"), "cell_id").groupBy("run", "query_id").agg(F.sum("n").alias("truth"))
         for method in ("post", "ols", "wls", "cells"):
-            got = answer_frames(asked, *frames, domain, F.col("alpha1"), F.col("alpha2"), method, by=("run",)).join(truth, ["run", "query_id"])
+            got = answer_frames(asked, *frames, domain, F.col("alpha1"), F.col("alpha2"), method, by=("run",), level=None).join(truth, ["run", "query_id"])
             out = out.unionByName(averaged(got).select(F.lit(method).alias("method"), F.lit(DEFAULTS["xi"]).alias("param"), "mean_abs_error", "standard_error", "n_answers", F.lit(kind).alias("kind")))
     return out.withColumn("grid", F.lit(grid))
 
@@ -172,7 +172,7 @@ def w67_tree(spark: SparkSession, sf_dir: str, split: str, grid: str = "cont", k
     runs = spark.createDataFrame([(n, s) for n, s in enumerate(seeds)], "run int, seed int")
     tree = settle(release_tree(exact, k, levels, alpha, split, F.col("seed"), height_from, runs), "tree")
     by = ("run",)
-    obs = node_observations(cover, tree, k, levels, by=by).withColumn("p", posterior_udf()("obs"))
+    obs = node_observations(cover, tree, k, levels, by=by).withColumn("p", posterior_udf(None)("obs"))
     found = {
         "post": obs.groupBy("run", "query_id").agg(F.sum("p.mean").alias("estimate")),
         "direct": cover.join(tree, ["height", "node_id"]).groupBy("run", "query_id").agg(F.sum("y").alias("estimate")),
