@@ -38,8 +38,12 @@ def work_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/quietcells-llm/{label}-{uuid.uuid4().hex}"
 
 
-def materialise(df: DataFrame, label: str, compression: str | None = None) -> DataFrame:
-    """Write once to the shared folder and read back: cuts lineage and survives lost executors."""
+def materialise(df: DataFrame, label: str, compression: str = "uncompressed") -> DataFrame:
+    """Write once to the shared folder and read back: cuts lineage and survives lost executors.
+
+    Frames without texts are narrow and stay uncompressed: Snappy's buffers lie outside the
+    heap and pile up there over many small files.  Texts are written with ``compression="zstd"``.
+    """
     spark = df.sparkSession
     path = work_path(spark, label)
     df.write.parquet(path, compression=compression)

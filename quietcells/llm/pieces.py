@@ -57,8 +57,10 @@ MOVE = 64
 #: Whole words are scanned in runs of about this many characters, lanes of chunks in runs of so many lanes.
 RUN_CHARS = 1 << 16
 RUN_LANES = 1 << 12
+#: Bytes of text whose words are looked up at once.
+BLOCK_BYTES = 2 << 20
 #: Bytes of words and their ids that a worker remembers, twice; WORD_BYTES is what Python adds to each.
-CACHED_BYTES = 40 << 20
+CACHED_BYTES = 24 << 20
 WORD_BYTES = 180
 LETTERS = "A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff"
 RESULTS = ("ids", "n_pieces", "exact")
@@ -591,7 +593,7 @@ def _whole(rows: DataFrame, model: str) -> DataFrame:
         encoder, decoder = held_encoder(model)
         for b in batches:
             at = 0
-            for texts in blocks(b.column("__text")):
+            for texts in blocks(b.column("__text"), BLOCK_BYTES):
                 flat, ends = encoder(texts)
                 cuts = ends.tolist()
                 exact = [decoder(flat[x:y]) == (t.as_py() or b"") for x, y, t in zip(cuts, cuts[1:], texts.cast(pa.binary()))]
@@ -606,7 +608,7 @@ def _spread_out(rows: DataFrame, model: str) -> DataFrame:
     spark = rows.sparkSession
     keep = [c for c in rows.columns if c != "__text"]
     tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = materialise(rows.withColumn("uid", F.monotonically_increasing_id()), "pieces-long")
+    rows = materialise(rows.withColumn("uid", F.monotonically_increasing_id()), "pieces-long", "zstd")
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scanner = held_encoder(model)[0].scanner
@@ -646,7 +648,7 @@ def _spread_out(rows: DataFrame, model: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*(b.column(c).slice(k, 1) for c in keep), _lists(ids, np.array([0, len(ids)])), pa.array([len(ids)], pa.int64()), pa.array([exact])], [*keep, *RESULTS])
 
     chunks = rows.select("uid", "__text").mapInArrow(cut, "uid long, no int, core string, before string, after string")
-    chunks = materialise(chunks.repartition(tasks, "uid", "no"), "pieces-chunks")
+    chunks = materialise(chunks.repartition(tasks, "uid", "no"), "pieces-chunks", "zstd")
     matrices = chunks.mapInArrow(measure, "uid long, no int, n_in int, matrix binary")
     gather = lambda *columns: F.sort_array(F.collect_list(F.struct(*columns)))
     held = matrices.groupBy("uid").agg(gather("no", "n_in", "matrix").alias("held"))
