@@ -173,14 +173,15 @@ def _concentrated(rows: DataFrame, params: DataFrame, total: int) -> DataFrame:
     nearer = F.coalesce(F.sum("n").over(whole.orderBy("step").rowsBetween(W.unboundedPreceding, -1)), F.lit(0))
     core = bins.withColumn("nearer", nearer).withColumn("all", F.sum("n").over(whole)).where(F.col("nearer") < CORE * F.col("all"))
     sums = core.groupBy("g").agg(*[F.sum(c).alias(c) for c in MOMENTS])
-    return _factor(params.select("g", "n_rows").join(sums, "g"))
+    return _factor(params.select("g", "n_rows", F.least("was", "logdet").alias("was")).join(sums, "g"))
 
 
-PARAMS = ["df", "logdet", *[f"m{i}" for i in range(DIMS)], *[f"w{i}{k}" for i in range(DIMS) for k in range(i + 1)]]
+#: was: the smallest logarithm of a determinant before these parameters.
+PARAMS = ["df", "was", "logdet", *[f"m{i}" for i in range(DIMS)], *[f"w{i}{k}" for i in range(DIMS) for k in range(i + 1)]]
 
 
 def _factor(sums: DataFrame) -> DataFrame:
-    """Mean, inverse Cholesky factor and determinant per group (g, n_rows) from its moments; floors take effect only where a variance lies below them."""
+    """Mean, inverse Cholesky factor and determinant per group (g, n_rows, was) from its moments; floors take effect only where a variance lies below them."""
     out, varies, logdet = sums, [], F.lit(0.0)
     for i in range(DIMS):
         out = out.withColumn(f"m{i}", F.col(f"s{i}") / F.col("n"))
@@ -205,11 +206,11 @@ def _starts(base: DataFrame, middle: DataFrame) -> DataFrame:
     """Parameters of every start of every group; g is the start's number before the group's name."""
     mads = lookup(base, middle, ["g"], _spread()).groupBy("g").agg(*[_median(F.abs(F.col(c) - F.col(f"m{i}"))).alias(f"a{i}") for i, c in enumerate(X)])
     scale = [(F.lit(1.0) / F.greatest(F.col(f"a{i}") * 1.4826, F.lit(FLOORS[i]))).alias(f"w{i}{i}") if i == k else F.lit(0.0).alias(f"w{i}{k}") for i in range(DIMS) for k in range(i + 1)]
-    plain = middle.join(mads, "g").select(_tried("g", F.lit(0)).alias("g"), "n_rows", F.lit(DIMS).alias("df"), F.lit(float("inf")).alias("logdet"), *[f"m{i}" for i in range(DIMS)], *scale)
+    plain = middle.join(mads, "g").select(_tried("g", F.lit(0)).alias("g"), "n_rows", F.lit(DIMS).alias("df"), F.lit(float("inf")).alias("was"), F.lit(float("inf")).alias("logdet"), *[f"m{i}" for i in range(DIMS)], *scale)
     known = lookup(base, middle.select("g", "n_rows", "n"), ["g"], _spread())
     drawn = known.withColumn("start", F.explode(F.array(*[F.lit(k) for k in range(1, STARTS)])))
     drawn = drawn.where(F.pmod(F.xxhash64("start", _spread()), F.lit(1 << 30)) * F.col("n") < F.lit(SUBSET << 30)).withColumn("g", _tried("g", F.col("start")))
-    sizes = middle.select(F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(1, STARTS)])).alias("g"), "n_rows")
+    sizes = middle.select(F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(1, STARTS)])).alias("g"), "n_rows", F.lit(float("inf")).alias("was"))
     # What a start begins with is no core yet, so its determinant does not count.
     return plain.unionByName(_factor(_moments(drawn, "g").join(sizes, "g")).withColumn("logdet", F.lit(float("inf"))))
 
@@ -225,19 +226,18 @@ def estimates(rows: DataFrame, most_steps: int = MOST_STEPS) -> DataFrame:
     sizes = rows.groupBy("g").agg(F.count("*").alias("n_rows"))
     medians = base.groupBy("g").agg(F.count("*").alias("n"), *[_median(F.col(c)).alias(f"m{i}") for i, c in enumerate(X)])
     middle = materialise(sizes.join(medians, "g"), "rules-median")
-    best = params = materialise(_starts(base, middle), "rules-starts")
+    params = materialise(_starts(base, middle), "rules-starts")
     tries = base.withColumn("g", F.explode(F.array(*[_tried("g", F.lit(k)) for k in range(STARTS)])))
-    total = params.agg(F.sum("n_rows")).first()[0] or 0
-    least = lambda rows: rows.groupBy("g").agg(F.min_by(F.struct("n_rows", *PARAMS), "logdet").alias("p")).select("g", "p.*")
+    total, found = params.agg(F.sum("n_rows")).first()[0] or 0, None
     for n in range(most_steps):
         params = materialise(_concentrated(tries, params, total), f"rules-step-{n}")
-        fell = best.select("g", F.col("logdet").alias("was")).join(params, "g").agg(F.max(F.col("was") - F.col("logdet"))).first()[0]
-        best = materialise(least(best.unionByName(params)), f"rules-least-{n}")
+        found = params if found is None else found.unionByName(params)
+        fell = params.agg(F.max(F.col("was") - F.col("logdet"))).first()[0]
         if fell is None or fell <= SETTLED:
             break
     name = F.expr("substr(g, length(substring_index(g, '#', 1)) + 2)")
     chosen = F.min_by(F.struct("n_rows", *PARAMS), F.struct(F.round("logdet", 6), F.substring_index("g", "#", 1)))
-    params = materialise(best.groupBy(name.alias("name")).agg(chosen.alias("p")).select(F.col("name").alias("g"), "p.*"), "rules-best")
+    params = materialise(found.groupBy(name.alias("name")).agg(chosen.alias("p")).select(F.col("name").alias("g"), "p.*"), "rules-best")
     halves = _with_distance(base, params).groupBy("g").agg(F.percentile("step", 0.5).alias("half"))
     df = F.greatest(F.lit(1), F.col("df"))
     of = lambda values: F.get(F.array(*[F.lit(v) for v in values]), df - 1)
