@@ -2,6 +2,7 @@
 
 from decimal import Decimal
 
+import duckdb
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
@@ -20,12 +21,15 @@ from quietcells.operators.cells import exact_cells, sparse_release
 from quietcells.operators.metrics import cost_report
 from quietcells.operators.wavelet import release_wavelet
 from quietcells.plans.answer import METHODS, answer
-from quietcells.plans.registry import TOY, q_regions_toy, toy_observations
+from quietcells.plans.registry import TOY, build, q_regions_toy, toy_observations
 from quietcells.plans.release import Release, Settings, adaptive_release, hierarchy, hierarchy_totals
 from quietcells.sources.tables import GRIDS, grid_cells, table
 from quietcells.streaming.windows import window_counts, windows_per_record
 
 
+QUERIES, SQL = build()
+
+
 def test_worked_example_regions(spark):
     got = {r.cell_id: r.region_id for r in q_regions_toy(spark, "").collect()}
     assert got == {0: 0, 1: 0, 3: 0, 2: 2, 6: 6, 4: 4, 5: 4, 7: 4, 8: 4}
@@ -374,6 +378,18 @@ def test_repeated_events_of_a_stream_count_once(spark, sf, tmp_path):
     assert {(r.start, r.cell_id): r.n for r in both.collect()} == want
 
 
+def test_stream_windows_beyond_the_declared_days(spark, tmp_path):
+    """The 31st has no cell but its window closes, and a time half a second before midnight is the next day's."""
+    times = ["2024-01-30 12:00:00", "2024-01-30 23:59:59.4", "2024-01-30 23:59:59.5", "2024-01-31 08:00:00", "2024-02-01 10:00:00", "2024-02-03 00:59:59.9"]
+    made = spark.createDataFrame([(i, t, 5.0) for i, t in enumerate(times)], "event_id long, ts string, value double").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    made.coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    got = {(r.start_s, r.cell_id): r.y for r in QUERIES["stream_windows"](spark, str(tmp_path)).collect()}
+    c = duckdb.connect()
+    c.sql(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    assert len(got) == 3 * 960
+    assert got == {(s, i): y for s, i, y in c.sql(SQL["stream_windows"]).fetchall()}
+
+
 def test_stream_rules(spark, sf):
     assert windows_per_record(3600, None) == 1 and windows_per_record(3600, 1200) == 3
     with pytest.raises(ValueError):
