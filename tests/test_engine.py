@@ -390,6 +390,26 @@ def test_stream_windows_beyond_the_declared_days(spark, tmp_path):
     assert got == {(s, i): y for s, i, y in c.sql(SQL["stream_windows"]).fetchall()}
 
 
+MOVED = "edges_d1 edges_d2root ex_ols ex_posterior ex_regions ledger_total op_recursive pdf_iid pdf_mixed pdf_sim".split()
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_query_reads_the_events(spark, sf, tmp_path, name):
+    """Spark scans the table, and fewer events give another result that still agrees with the SQL."""
+    few = table(spark, sf, "events").where("event_id < 400")
+    few.coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
+    c, got = duckdb.connect(), []
+    for path, files in ((sf, "events.parquet"), (str(tmp_path), "events.parquet/*.parquet")):
+        c.sql(f"CREATE OR REPLACE VIEW events AS SELECT * FROM '{path}/{files}'")
+        found = QUERIES[name](spark, path)
+        assert any("events.parquet" in f for f in found.inputFiles())
+        want = c.sql(SQL[name])
+        assert sorted(found.columns) == sorted(want.columns)
+        got.append(sorted(tuple(map(float, r)) for r in found.select(want.columns).collect()))
+        assert got[-1] == sorted(tuple(map(float, r)) for r in want.fetchall())
+    assert got[0] != got[1] or name == "ex_regions"
+
+
 def test_stream_rules(spark, sf):
     assert windows_per_record(3600, None) == 1 and windows_per_record(3600, 1200) == 3
     with pytest.raises(ValueError):
