@@ -379,9 +379,9 @@ def test_repeated_events_of_a_stream_count_once(spark, sf, tmp_path):
 
 
 def test_stream_windows_beyond_the_declared_days(spark, tmp_path):
-    """The 31st has no cell but its window closes, and a time half a second before midnight is the next day's."""
+    """The 31st has no cell but its window closes, a time half a second before midnight is the next day's, and a null value is in the last band."""
     times = ["2024-01-30 12:00:00", "2024-01-30 23:59:59.4", "2024-01-30 23:59:59.5", "2024-01-31 08:00:00", "2024-02-01 10:00:00", "2024-02-03 00:59:59.9"]
-    made = spark.createDataFrame([(i, t, 5.0) for i, t in enumerate(times)], "event_id long, ts string, value double").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+    made = spark.createDataFrame([(i, t, None if i == 0 else 5.0) for i, t in enumerate(times)], "event_id long, ts string, value double").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
     made.coalesce(1).write.parquet(str(tmp_path / "events.parquet"))
     got = {(r.start_s, r.cell_id): r.y for r in QUERIES["stream_windows"](spark, str(tmp_path)).collect()}
     c = duckdb.connect()
